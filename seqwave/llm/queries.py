@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from seqwave.llm import mixing, packing, quality_rules, token_counts
+from seqwave.llm import minhash, mixing, packing, pii, quality_rules, token_counts
 from seqwave.llm.common import documents
 
 
@@ -14,6 +14,10 @@ def _tokenizer(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(documents(spark, sf_dir))
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(documents(spark, sf_dir))
 
@@ -26,9 +30,13 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(documents(spark, sf_dir), _tokenizer("byte_bpe_50k.json"), limit=1024)
 
 
+def op9_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(documents(spark, sf_dir), width=3, percent=85)
+
+
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op4_quality_rules, op7_packing, op8_token_counts, op10_mixing)}
-SQL: dict[str, str] = {}
+QUERIES = {f.__name__: f for f in (op1_pii, op4_quality_rules, op7_packing, op8_token_counts, op9_minhash, op10_mixing)}
+SQL: dict[str, str] = {"op1_pii": pii.sql(), "op9_minhash": minhash.sql(3, 85)}
