@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from seqwave.llm import minhash, mixing, packing, pii, quality_rules, token_counts
-from seqwave.llm.common import documents
+from seqwave.llm import minhash, mixing, packing, pii, quality_classifier, quality_rules, token_counts
+from seqwave.llm.common import documents, labels
 
 
 def _tokenizer(name: str) -> str:
@@ -22,6 +22,10 @@ def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(documents(spark, sf_dir))
 
 
+def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_classifier.score(documents(spark, sf_dir), labels(spark, sf_dir), target="quality")
+
+
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir), _tokenizer("word_bpe_49k.json"), width=2048, end_id=1)
 
@@ -38,5 +42,5 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_pii, op4_quality_rules, op7_packing, op8_token_counts, op9_minhash, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op1_pii, op4_quality_rules, op5_quality_classifier, op7_packing, op8_token_counts, op9_minhash, op10_mixing)}
 SQL: dict[str, str] = {"op1_pii": pii.sql(), "op9_minhash": minhash.sql(3, 85)}
