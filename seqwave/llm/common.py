@@ -53,13 +53,11 @@ def slices(batch: pa.RecordBatch, name: str = "text", most: int = 4 << 20) -> It
         lo = hi
 
 
-def split_words(texts: pa.Array, lower: bool = False) -> tuple[pa.Array, np.ndarray]:
+def split_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
     """Words of each text: the flat words and, per text, the offset of its first word.
 
     The ASCII splitter leaves empty strings at the ends of padded texts; they are dropped.
     """
-    if lower:
-        texts = pc.ascii_lower(texts)
     lists = pc.ascii_split_whitespace(texts)
     flat, offsets = lists.values, lists.offsets.to_numpy(zero_copy_only=False).astype(np.int64)
     flat = flat.slice(offsets[0], offsets[-1] - offsets[0])

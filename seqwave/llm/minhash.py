@@ -47,9 +47,9 @@ _K = _rng.integers(1, 1 << 63, 16, dtype=np.uint64) * np.uint64(2) + np.uint64(1
 
 def shingle_hashes(texts: pa.Array, width: int) -> list[np.ndarray]:
     """The sorted distinct 64-bit shingle hashes of each text."""
-    flat, offsets = split_words(texts, lower=True)
+    flat, offsets = split_words(texts)
     words, code = word_codes(flat)
-    each = pd.util.hash_array(np.array(words.to_pylist(), dtype=object), categorize=False) if len(words) else np.zeros(0, np.uint64)
+    each = pd.util.hash_array(np.array([w.encode().lower() for w in words.to_pylist()], dtype=object), categorize=False) if len(words) else np.zeros(0, np.uint64)
     h = each[code]
     n = max(0, len(h) - width + 1)
     acc = np.zeros(n, dtype=np.uint64)
