@@ -27,7 +27,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from seqwave.llm.common import mixed, settle, slices, split_words, texts_of, word_codes
@@ -76,6 +76,11 @@ def minima(s: np.ndarray) -> np.ndarray:
     return least
 
 
+def _lists(rows: list[np.ndarray], kind: pa.DataType) -> pa.Array:
+    ends = np.concatenate([[0], np.cumsum([len(x) for x in rows])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([*rows, np.zeros(0, rows[0].dtype if rows else np.int64)]), kind))
+
+
 def _signer(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -89,10 +94,10 @@ def _signer(width: int):
                 key = np.zeros((len(sets), BANDS), np.uint64) + _K[8] * np.arange(1, BANDS + 1, dtype=np.uint64)
                 for r in range(ROWS):
                     key = mixed(key + low[:, :, r])
-                sig = (low >> np.uint64(48)).astype(np.uint16).reshape(len(sets), -1)
+                sig = (low >> np.uint64(48)).astype(np.uint16).view(np.int16).reshape(len(sets), -1)
                 bands = pa.ListArray.from_arrays(pa.array(np.arange(len(sets) + 1, dtype=np.int32) * BANDS), pa.array(key.view(np.int64).ravel()))
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id").cast(pa.int64()), pa.array(size), pa.array(d1.view(np.int64)), pa.array(d2.view(np.int64)), bands, pa.array([x.tobytes() for x in sig], pa.binary())],
+                    [part.column("doc_id").cast(pa.int64()), pa.array(size), pa.array(d1.view(np.int64)), pa.array(d2.view(np.int64)), bands, _lists(list(sig), pa.int16())],
                     names=["doc_id", "n_shingles", "d1", "d2", "bands", "sig"],
                 )
 
@@ -104,42 +109,19 @@ def _setter(width: int):
         for whole in batches:
             for part in slices(whole):
                 sets = shingle_hashes(texts_of(part), width)
-                yield pa.RecordBatch.from_arrays([part.column("head"), pa.array([s.tobytes() for s in sets], pa.binary())], names=["head", "members"])
+                yield pa.RecordBatch.from_arrays([part.column("head"), _lists([s.view(np.int64) for s in sets], pa.int64())], names=["head", "members"])
 
     return run
 
 
-def _shingle_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for whole in batches:
-        for part in slices(whole, "members"):
-            sets = [np.frombuffer(x, np.int64) for x in part.column("members").to_pylist()]
-            head = np.repeat(part.column("head").to_numpy(), [len(s) for s in sets])
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(sets)), pa.array(head)], names=["shingle", "head"])
-
-
-def _linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
-    if 100 * min(len(x), len(y)) < percent * max(len(x), len(y)):
-        return False
-    both = len(np.intersect1d(x, y, assume_unique=True))
-    return 100 * both >= percent * (len(x) + len(y) - both)
-
-
-def _verifier(percent: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, pivot = None, None
-        for b in batches:
-            keep = []
-            for row in zip(*(b.column(c).to_pylist() for c in ("u", "v", "u_sig", "v_sig", "u_set", "v_set")), strict=True):
-                u, _, us, vs, uset, vset = row
-                if (np.frombuffer(us, np.uint16) == np.frombuffer(vs, np.uint16)).mean() < SIGNATURE_LEAST:
-                    keep.append(False)
-                    continue
-                if u != last:
-                    last, pivot = u, np.frombuffer(uset, np.uint64)
-                keep.append(_linked(pivot, np.frombuffer(vset, np.uint64), percent))
-            yield pa.RecordBatch.from_arrays([b.column("u"), b.column("v"), pa.array(keep, pa.bool_())], names=["u", "v", "linked"])
-
-    return run
+def linked(percent: int) -> Column:
+    """Whether two heads link: by size, then by signature, then on full sets."""
+    n, m = F.size("u_set"), F.size("v_set")
+    alike = F.aggregate(F.zip_with("u_sig", "v_sig", lambda a, b: (a == b).cast("int")), F.lit(0), lambda acc, x: acc + x)
+    both = F.size(F.array_intersect("u_set", "v_set"))
+    enough = 100 * both >= percent * (n + m - both)
+    likely = (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (alike >= SIGNATURE_LEAST * BANDS * ROWS)
+    return F.when(likely, enough).otherwise(False)
 
 
 def _block_links(rows: list[tuple], percent: int) -> list[tuple[int, int]]:
@@ -148,7 +130,7 @@ def _block_links(rows: list[tuple], percent: int) -> list[tuple[int, int]]:
     other = [r for r in rows if not r[1]]
     if not ask or not other:
         return []
-    sets = {h: np.frombuffer(s, np.uint64) for h, _, _, s in rows}
+    sets = {h: s.view(np.uint64) for h, _, _, s in rows}
     part = {h: h for h in sets}
 
     def root(h):
@@ -190,12 +172,14 @@ def _block_runner(percent: int):
 
         key, rows = None, []
         for b in batches:
-            for g, i, j, head, ask, comp, members in zip(*(b.column(c).to_pylist() for c in ("grp", "i", "j", "head", "asks", "comp", "members")), strict=True):
+            sets = b.column("members")
+            ends, flat = sets.offsets.to_numpy(), sets.values.to_numpy(zero_copy_only=False)
+            for k, (g, i, j, head, ask, comp) in enumerate(zip(*(b.column(c).to_pylist() for c in ("grp", "i", "j", "head", "asks", "comp")), strict=True)):
                 if (g, i, j) != key and rows:
                     yield flush(rows)
                     rows = []
                 key = (g, i, j)
-                rows.append((head, ask, comp, members))
+                rows.append((head, ask, comp, flat[ends[k] : ends[k + 1]].copy()))
         if rows:
             yield flush(rows)
 
@@ -203,14 +187,14 @@ def _block_runner(percent: int):
 
 
 def sign(docs: DataFrame, width: int) -> DataFrame:
-    return docs.select("doc_id", "text").mapInArrow(_signer(width), "doc_id long, n_shingles long, d1 long, d2 long, bands array<long>, sig binary")
+    return docs.select("doc_id", "text").mapInArrow(_signer(width), "doc_id long, n_shingles long, d1 long, d2 long, bands array<long>, sig array<short>")
 
 
 def _candidate_sets(docs: DataFrame, heads: DataFrame, n: int, width: int) -> DataFrame:
     """Full sets of the candidate heads; their ids are sent to the scan if they are few enough."""
     wanted = F.broadcast(heads) if n <= BROADCAST_MOST else heads
     texts = docs.select(F.col("doc_id").cast("long").alias("head"), "text").join(wanted, "head", "left_semi")
-    return texts.mapInArrow(_setter(width), "head long, members binary").dropDuplicates(["head"])
+    return texts.mapInArrow(_setter(width), "head long, members array<long>")
 
 
 def links(docs: DataFrame, heads: DataFrame, width: int, percent: int) -> DataFrame:
@@ -224,7 +208,7 @@ def links(docs: DataFrame, heads: DataFrame, width: int, percent: int) -> DataFr
     few = settle(members.select("head").distinct())
     sets = settle(_candidate_sets(docs, few, few.count(), width))
     # shingles that no other candidate has bound what a head can share with any other
-    single = sets.mapInArrow(_shingle_rows, "shingle long, head long").groupBy("shingle").agg(F.count("*").alias("k"), F.min("head").alias("head")).where("k = 1")
+    single = sets.select("head", F.explode("members").alias("shingle")).groupBy("shingle").agg(F.count("*").alias("k"), F.min("head").alias("head")).where("k = 1")
     own = single.groupBy("head").agg(F.count("*").alias("own"))
     bound = settle(few.join(own, "head", "left").select("head", F.coalesce("own", F.lit(0)).alias("own")))
     members = members.join(bound, "head").where(100 * (F.col("n_shingles") - F.col("own")) >= percent * F.col("n_shingles"))
@@ -234,7 +218,7 @@ def links(docs: DataFrame, heads: DataFrame, width: int, percent: int) -> DataFr
     facts = heads.select("head", "sig").join(sets, "head")
     ends = lambda c: facts.select(F.col("head").alias(c), F.col("sig").alias(f"{c}_sig"), F.col("members").alias(f"{c}_set"))
     tested = stars.join(ends("v"), "v").join(ends("u"), "u").select("u", "v", "u_sig", "v_sig", "u_set", "v_set")
-    tested = settle(tested.mapInArrow(_verifier(percent), "u long, v long, linked boolean"))
+    tested = settle(tested.select("u", "v", linked(percent).alias("linked")))
     sure = tested.where("linked").select("u", "v")
     return sure.unionByName(_rest(tested, sure, sets, percent))
 
