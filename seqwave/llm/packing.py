@@ -129,7 +129,7 @@ def packer(path: str, width: int, end_id: int, block_tokens: int):
 
         held = 0
         for whole in batches:
-            for part in slices(whole, most=12 << 20):
+            for part in slices(whole, most=20 << 20):
                 ids, offsets = token_ids(tok, texts_of(part), end_id)
                 keys.append(part.column("doc_id").cast(pa.int64()))
                 parts.append(ids)
