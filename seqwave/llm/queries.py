@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from seqwave.llm import minhash, mixing, packing, pii, quality_classifier, quality_rules, token_counts
+from seqwave.llm import minhash, mixing, packing, pii, quality_classifier, quality_rules, token_counts, toxicity
 from seqwave.llm.common import documents, labels
 
 
@@ -18,6 +18,10 @@ def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(documents(spark, sf_dir))
 
 
+def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score(documents(spark, sf_dir), labels(spark, sf_dir))
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(documents(spark, sf_dir))
 
@@ -42,5 +46,5 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_pii, op4_quality_rules, op5_quality_classifier, op7_packing, op8_token_counts, op9_minhash, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op1_pii, op2_toxicity, op4_quality_rules, op5_quality_classifier, op7_packing, op8_token_counts, op9_minhash, op10_mixing)}
 SQL: dict[str, str] = {"op1_pii": pii.sql(), "op9_minhash": minhash.sql(3, 85)}

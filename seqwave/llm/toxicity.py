@@ -8,7 +8,8 @@ dictionaries hold the same ordinary content at the same distance, so that only w
 training text makes a difference.
 
 How often each gain occurs among toxic and among ordinary training windows gives its evidence: the
-log likelihood ratio of a text with ``TOXIC_SHARE`` toxic windows to one without.  The summed evidence
+log likelihood ratio of a text with a small share of toxic windows (the likeliest of
+``TOXIC_SHARES``) to one without.  The summed evidence
 of all windows of a text is calibrated to a probability by isotonic regression on labelled rows, which
 also sets the threshold.
 
@@ -40,8 +41,8 @@ WINDOWS_MOST = 20_000
 #: Fixed frame of a window, and the compression level: it looks for all matches of three bytes.
 LEAD, TAIL = b" the of and to in die der und la de le les que ", bytes(range(128, 140))
 COMPRESSION = 12
-#: Share of windows expected to be toxic in a toxic text.
-TOXIC_SHARE = 0.03
+#: Shares of windows that may be toxic in a toxic text; the likeliest counts.
+TOXIC_SHARES = (0.001, 0.003, 0.01, 0.03, 0.1)
 GAIN_MOST = 12
 LEVELS, EVIDENCE_LEAST = 128, -8
 COPY_KEYS = 4
@@ -56,9 +57,17 @@ def trained(windows: list[str], counts: list[int], size: int) -> bytes:
     scale = max(1.0, sum(counts) / 60_000)
     samples = [f" {w} ".encode("utf-8", "surrogatepass") * 3 for w, c in zip(windows, counts, strict=True) for _ in range(max(1, round(c / scale)))]
     try:
-        return zstandard.train_dictionary(size, samples).as_bytes()
+        content = zstandard.train_dictionary(size, samples).as_bytes()
     except (zstandard.ZstdError, ValueError):
-        return b"".join(dict.fromkeys(samples))[:size]  # too few samples for the trainer: they are the dictionary
+        content = b""  # too few samples for the trainer
+    # room that the trainer left goes to the windows it left out, the most frequent nearest
+    seen, rest, room = content, [], size - len(content)
+    for w in windows:
+        x = f" {w} ".encode("utf-8", "surrogatepass")
+        if len(x) <= room and x not in seen:
+            rest.append(x)
+            room -= len(x)
+    return b"".join(reversed(rest)) + content
 
 
 class Dictionaries:
@@ -88,8 +97,12 @@ def batch_evidence(dictionaries: Dictionaries, weights: np.ndarray, texts: pa.Ar
     """Windows and evidence of each text; equal windows of a batch are compressed once."""
     flat, offsets = split_words(texts)
     words, code = word_codes(flat)
-    sums = np.concatenate([[0.0], np.cumsum(weights[clipped(dictionaries.gains([w.lower() for w in words.to_pylist()]))][code])])
-    return np.diff(offsets), sums[offsets[1:]] - sums[offsets[:-1]]
+    gain = clipped(dictionaries.gains([w.lower() for w in words.to_pylist()]))[code]
+    best = np.full(len(offsets) - 1, -np.inf)
+    for row in weights:
+        sums = np.concatenate([[0.0], np.cumsum(row[gain])])
+        best = np.maximum(best, sums[offsets[1:]] - sums[offsets[:-1]])
+    return np.diff(offsets), best
 
 
 def clipped(gains: np.ndarray) -> np.ndarray:
@@ -158,7 +171,7 @@ def train(docs: DataFrame, labels: DataFrame):
     for r in made:
         counts[r["kind"], r["gain"]] = r["n"]
     shares = (counts + 0.5) / (counts + 0.5).sum(axis=1, keepdims=True)
-    return both, np.log1p(TOXIC_SHARE * (shares[1] / shares[0] - 1))
+    return both, np.array([np.log1p(t * (shares[1] / shares[0] - 1)) for t in TOXIC_SHARES])
 
 
 def _gain_counter(both: Dictionaries):
