@@ -257,6 +257,23 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
+def drop_copies(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """``docs`` with one document of each group of near-duplicates, all columns kept.
+
+    Texts are not shuffled: ids to drop go to the scan if they are few enough, and only ids that occur
+    more than once are reduced to distinct (id, text) pairs.
+    """
+    judged = settle(near_duplicates(docs, width, percent).select("doc_id", "kept"))
+    gone = settle(judged.where("not kept").select("doc_id").distinct())
+    again = settle(judged.where("kept and doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"))
+    sent = lambda ids: F.broadcast(ids) if ids.count() <= BROADCAST_MOST else ids
+    left = docs.join(sent(gone), "doc_id", "left_anti")
+    if again.isEmpty():
+        return left.select(*docs.columns)
+    single = left.join(sent(again), "doc_id", "left_anti")
+    return single.unionByName(left.join(sent(again), "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])).select(*docs.columns)
+
+
 def sql(width: int = 5, percent: int = 80) -> str:
     """DuckDB: the same rows by comparing all pairs that share a shingle."""
     upper = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"

@@ -134,12 +134,12 @@ def placed(sizes: DataFrame, sources: list[dict]) -> DataFrame:
     return run.join(before, ["code", "cell"]).withColumn("start", F.col("before") + F.col("run")).drop("before", "run", "pos")
 
 
-def mix(docs: DataFrame, block: int = 512) -> DataFrame:
-    """doc_id, size, source_size, target, taken (words of the row that the mix takes, repeats counted)."""
+def taken_rows(docs: DataFrame, block: int) -> tuple[DataFrame | None, list[dict]]:
+    """Every row with its place, its source's figures and the words that the mix takes of it."""
     sizes = settle(sized(docs))
     sources = plan(sizes)
     if not sources:
-        return docs.sparkSession.createDataFrame([], "doc_id long, size long, source_size long, target double, taken long")
+        return None, sources
     at = settle(placed(sizes, sources))
     slots = schedule(docs, sources, block)
     served = slots.groupBy("code", "block_no").agg(F.sort_array(F.collect_list("words")).alias("served"))  # one per round
@@ -150,6 +150,51 @@ def mix(docs: DataFrame, block: int = 512) -> DataFrame:
     lo, hi = F.greatest(F.col("start") - F.col("block_no") * block, F.lit(0)), F.least(F.col("start") + F.col("size") - F.col("block_no") * block, F.lit(block))
     hit = F.aggregate("served", F.lit(0).cast("long"), lambda acc, w: acc + F.greatest(F.lit(0).cast("long"), F.least(hi, w) - lo))
     taken = parts.join(served, ["code", "block_no"]).groupBy("code", "cell", "nth").agg(F.sum(hit).alias("taken"))
-    return at.join(taken, ["code", "cell", "nth"], "left").select(
-        "doc_id", "size", F.col("n").alias("source_size"), "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken")
-    )
+    return at.join(taken, ["code", "cell", "nth"], "left").withColumn("taken", F.coalesce("taken", F.lit(0)).cast("long")), sources
+
+
+def mix(docs: DataFrame, block: int = 512) -> DataFrame:
+    """doc_id, size, source_size, target, taken (words of the row that the mix takes, repeats counted)."""
+    rows, _ = taken_rows(docs, block)
+    if rows is None:
+        return docs.sparkSession.createDataFrame([], "doc_id long, size long, source_size long, target double, taken long")
+    return rows.select("doc_id", "size", F.col("n").alias("source_size"), "target", "taken")
+
+
+def mix_documents(docs: DataFrame, block: int = 512) -> DataFrame:
+    """The mixed documents, columns as given: a row for each time a document is taken.
+
+    A source's last round ends inside one document, whose text is cut to the words taken (joined by
+    single spaces); ``n_chars``, if there is such a column, follows the text.  Rows are chosen where they
+    are read, by one border for each source; texts are not shuffled.
+    """
+    rows, sources = taken_rows(docs, block)
+    if rows is None:
+        return docs
+    whole = F.floor(F.col("take") / F.col("n"))
+    short = rows.where("size > 0").withColumn("whole", whole).where("taken < (whole + 1) * size")
+    key = F.struct(F.shiftrightunsigned("shuffle", 33).alias("pos"), F.col("shuffle"), F.col("doc_id"))
+    border = short.groupBy("code").agg(F.min(F.struct(key.alias("key"), (F.col("taken") - F.col("whole") * F.col("size")).alias("part"))).alias("b"))
+    found = {r["code"]: r["b"] for r in border.collect()}  # one row a source; their number was checked
+    table = []
+    for s in sources:
+        b = found.get(s["code"])
+        if s["n"]:
+            table.append((s["source"], s["take"] // s["n"], *((None,) * 4 if b is None else (b["key"]["pos"], b["key"]["shuffle"], b["key"]["doc_id"], b["part"]))))
+    mark = "__mix_"
+    borders = F.broadcast(docs.sparkSession.createDataFrame(table, f"{mark}source string, {mark}whole long, {mark}pos long, {mark}hash long, {mark}id long, {mark}part long"))
+    at = docs.join(borders, F.col("source").cast("string").eqNullSafe(F.col(f"{mark}source")))
+    h = F.xxhash64("doc_id", "text")
+    own = F.struct(F.shiftrightunsigned(h, 33).alias("a"), h.alias("b"), F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("c"))
+    edge = F.struct(F.col(f"{mark}pos").alias("a"), F.col(f"{mark}hash").alias("b"), F.coalesce(F.col(f"{mark}id"), F.lit(-(1 << 63))).alias("c"))
+    words = F.regexp_extract_all("text", F.lit(WORD), F.lit(0))
+    ended = F.when(F.col(f"{mark}pos").isNull() | (own < edge), F.lit(-1)).when(own == edge, F.col(f"{mark}part")).otherwise(F.lit(0))
+    # pieces of a row: whole copies, then -1 for one more whole copy or the words of a cut one
+    copies = F.concat(F.array_repeat(F.lit(-1).cast("long"), F.col(f"{mark}whole").cast("int")), F.when(ended == 0, F.array().cast("array<long>")).otherwise(F.array(ended.cast("long"))))
+    some = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)) > 0
+    out = at.where(some).withColumn(f"{mark}take", F.explode(copies))
+    text = F.when(F.col(f"{mark}take") < 0, F.col("text")).otherwise(F.array_join(F.slice(words, 1, F.greatest(F.col(f"{mark}take"), F.lit(1)).cast("int")), " "))
+    out = out.withColumn("text", text)
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return out.select(*docs.columns)
