@@ -21,6 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
@@ -35,37 +36,50 @@ def cost(n):
     return LINEAR * n + QUADRATIC * n * n
 
 
-def word_ids(tok, words: list[str], mark: str = "0") -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+#: Words of letters with ASCII punctuation behind: one pre-token, or two.
+SIMPLE, TAIL = r"^\pL+[!-/:-@\[-`{-~]*$", r"[!-/:-@\[-`{-~]$"
+
+
+def closing_ids(tok) -> np.ndarray:
+    """For each id, whether its token closes a pre-token."""
+    vocabulary = tok.get_vocab()
+    out = np.zeros(max(vocabulary.values()) + 1, bool)
+    out[[i for t, i in vocabulary.items() if t.endswith("</w>")]] = True
+    return out
+
+
+def word_ids(tok, words: pa.Array, closes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """A pool of ids, and where in it the ids of each word begin and how many they are.
 
-    A call for each word costs more than the encoding itself, so words are encoded in lines with
-    ``mark`` after each, whose single id is found again; words that hold it go one by one.
+    A call for each word costs more than the encoding itself, so simple words are encoded in lines and
+    told apart by the tokens that close their pre-tokens; others go one by one.
     """
-    (mark_id,) = tok.encode(mark, add_special_tokens=False).ids
-    marked = np.fromiter((mark in w for w in words), bool, len(words))
-    plain, rest = np.flatnonzero(~marked), np.flatnonzero(marked)
-    lines = [f" {mark} ".join(part) + f" {mark}" for part in by_bytes([words[i] for i in plain], 1 << 13)]
+    simple = pc.match_substring_regex(words, SIMPLE).to_numpy(zero_copy_only=False).astype(bool)
+    parts = 1 + pc.match_substring_regex(words, TAIL).to_numpy(zero_copy_only=False).astype(np.int64)
+    plain, rest = np.flatnonzero(simple), np.flatnonzero(~simple)
+    lines = [" ".join(part) for part in by_bytes(words.take(pa.array(plain)).to_pylist(), 1 << 13)]
     row = np.array([i for e in tok.encode_batch_fast(lines, add_special_tokens=False) for i in e.ids], dtype=np.uint32)
-    ends = np.flatnonzero(row == mark_id)
-    if len(ends) != len(plain):
-        raise ValueError(f"the tokenizer does not keep {mark!r} as one token of its own")
+    ends = np.flatnonzero(closes[row])
+    if len(ends) != parts[plain].sum():
+        raise ValueError("the tokenizer does not close one token for each run of letters or signs")
     begin, size = np.zeros(len(words), np.int64), np.zeros(len(words), np.int64)
-    begin[plain] = np.concatenate([[0], ends[:-1] + 1]) if len(ends) else 0
-    size[plain] = ends - begin[plain]
-    own = [e.ids for part in by_bytes([words[i] for i in rest]) for e in tok.encode_batch_fast(part, add_special_tokens=False)]
+    last = ends[np.cumsum(parts[plain]) - 1] + 1 if len(plain) else ends
+    begin[plain] = np.concatenate([[0], last[:-1]]) if len(plain) else 0
+    size[plain] = last - begin[plain]
+    own = [e.ids for part in by_bytes(words.take(pa.array(rest)).to_pylist()) for e in tok.encode_batch_fast(part, add_special_tokens=False)]
     size[rest] = [len(x) for x in own]
     begin[rest] = len(row) + np.cumsum(size[rest]) - size[rest]
     return np.concatenate([row, np.array([i for x in own for i in x], dtype=np.uint32)]), begin, size
 
 
-def token_ids(tok, texts: pa.Array, end_id: int) -> tuple[np.ndarray, np.ndarray]:
+def token_ids(tok, texts: pa.Array, end_id: int, closes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Ids of all texts, each closed by ``end_id``, and the offsets of the texts.
 
     Only for tokenizers that drop white space: words are encoded once per batch of texts.
     """
     flat, offsets = split_words(texts)
     words, code = word_codes(flat)
-    pool, begin, size = word_ids(tok, words.to_pylist())
+    pool, begin, size = word_ids(tok, words, closes)
     n = size[code]
     ends = np.concatenate([[0], np.cumsum(n)])
     total = ends[offsets]
@@ -108,6 +122,7 @@ def assign(lengths: np.ndarray, width: int) -> list[tuple[int, int, int, int, in
 def packer(path: str, width: int, end_id: int, block_tokens: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok = load_tokenizer(path)
+        closes = closing_ids(tok)
         context = TaskContext.get()
         first = (context.partitionId() if context else 0) << 36
         keys: list[pa.Array] = []
@@ -130,7 +145,7 @@ def packer(path: str, width: int, end_id: int, block_tokens: int):
         held = 0
         for whole in batches:
             for part in slices(whole, most=20 << 20):
-                ids, offsets = token_ids(tok, texts_of(part), end_id)
+                ids, offsets = token_ids(tok, texts_of(part), end_id, closes)
                 keys.append(part.column("doc_id").cast(pa.int64()))
                 parts.append(ids)
                 sizes.append(np.diff(offsets))
