@@ -8,7 +8,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: A word is a run of characters other than these (fixed pattern).
 WORD = r"[^\x20\x09-\x0D]+"
@@ -102,3 +103,21 @@ def shared_weights(counts: np.ndarray, sums: np.ndarray) -> np.ndarray:
             n1, s1, k1 = blocks.pop()
             blocks[-1] = [blocks[-1][0] + n1, blocks[-1][1] + s1, blocks[-1][2] + k1]
     return np.concatenate([np.full(int(k), s / n if n else 0.5) for n, s, k in blocks]) if blocks else np.zeros(0)
+
+
+def reached(marks: list[int], value: Column) -> Column:
+    """How many of the rising ``marks`` are not above the value: binary search in a literal array.
+
+    The steps are folded over, so the expression stays small for many marks.
+    """
+    n = len(marks)
+    if not n:
+        return F.lit(0)
+    table = F.lit(marks).cast("array<long>")
+    steps = F.lit([1 << b for b in range(n.bit_length() - 1, -1, -1)]).cast("array<int>")
+
+    def step(low: Column, width: Column) -> Column:
+        probe = low + width
+        return F.when((probe <= n) & (F.element_at(table, F.least(probe, F.lit(n))) <= value), probe).otherwise(low)
+
+    return F.aggregate(steps, F.lit(0), step)

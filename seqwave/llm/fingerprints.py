@@ -25,10 +25,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from seqwave.llm.common import settle, slices, texts_of
+from seqwave.llm.common import reached, settle, slices, texts_of
 
 SAMPLES = 128
 PERIOD = 4096
@@ -186,7 +186,7 @@ def in_cells(docs: DataFrame) -> DataFrame:
     marks = sorted({int(x) for x in found})
     # an id's cell is how many borders it has reached; null ids come first
     keyed = rows.withColumn("k_id", F.coalesce("doc_id", F.lit(FIRST))).withColumn("k_hash", F.xxhash64("text"))
-    cell = reached(marks, F.col("k_id")) if marks else F.lit(0)
+    cell = reached(marks, F.col("k_id"))
     keyed = keyed.withColumn("cell", cell)
     firsts = sorted((r["cell"], r["key"][0], r["key"][1]) for r in keyed.groupBy("cell").agg(F.min(F.struct("k_id", "k_hash")).alias("key")).collect())
     guards = [(*firsts[(k + 1) % len(firsts)][1:], firsts[k][0]) for k in range(len(firsts))]
@@ -196,18 +196,6 @@ def in_cells(docs: DataFrame) -> DataFrame:
     return keyed.withColumn("guard", F.lit(False)).select(columns).unionByName(guard.withColumn("guard", F.lit(True)).select(columns))
 
 
-def reached(marks: list[int], value: Column) -> Column:
-    """How many of the rising ``marks`` are not above the value: binary search in a literal array."""
-    table, n = F.array(*[F.lit(m) for m in marks]), len(marks)
-    low = F.lit(0)
-    step = 1 << n.bit_length()
-    while step > 1:
-        step //= 2
-        probe = low + step
-        low = F.when((probe <= n) & (F.element_at(table, F.least(probe, F.lit(n))) <= value), probe).otherwise(low)
-    return low
-
-
 def compare_edited(docs: DataFrame) -> DataFrame:
     """Fingerprints of every text and of its edited form, and their likeness to each other and the next text.
 
