@@ -20,10 +20,10 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from seqwave.llm.common import WORD, settle
+from seqwave.llm.common import WORD, reached, settle
 
 WEIGHTS = (5, 2, 1)
 #: The fractional part of the golden ratio as 32 bits: points are exact integers, alike everywhere.
@@ -85,8 +85,7 @@ def schedule(docs: DataFrame, sources: list[dict], block: int) -> DataFrame:
     table = [(s["code"], edges[i], w, s["n"], s["take"], -(-s["n"] // block)) for i, (s, w) in enumerate(zip(sources, want, strict=True))]
     stretch = F.broadcast(spark.createDataFrame(table, "code int, edge long, want long, n long, take long, blocks long"))
     point = F.pmod((F.col("slot") + 1) * F.lit(PHI32), F.lit(1 << 32))
-    marks = F.array(*[F.lit(e) for e in edges]) if edges else F.array().cast("array<long>")
-    code = source_at(marks, point, len(edges))
+    code = F.least(reached(edges, point), F.lit(len(edges) - 1))  # the first stretch whose end lies beyond the point
     drawn = spark.range(total).select(F.col("id").alias("slot")).select("slot", code.cast("int").alias("code"), F.floor(F.col("slot") / GROUP).alias("part"))
     counted = drawn.groupBy("code", "part").agg(F.count("*").alias("k"))
     before = counted.select("code", "part", (F.sum("k").over(Window.partitionBy("code").orderBy("part")) - F.col("k")).alias("before"))
@@ -106,17 +105,6 @@ def schedule(docs: DataFrame, sources: list[dict], block: int) -> DataFrame:
     return every.select("slot", "code", "rank", no.alias("block_no"), words.alias("words"))
 
 
-def source_at(marks: Column, point: Column, n: int) -> Column:
-    """First stretch whose end lies beyond the point: binary search in a literal array."""
-    lo = F.lit(0)
-    step = 1 << max(0, n - 1).bit_length()
-    while step > 1:
-        step //= 2
-        probe = lo + F.lit(step)
-        lo = F.when((probe <= n) & (F.element_at(marks, F.least(probe, F.lit(n))) <= point), probe).otherwise(lo)
-    return F.least(lo, F.lit(max(n - 1, 0)))
-
-
 def placed(sizes: DataFrame, sources: list[dict]) -> DataFrame:
     """Every row with its start in its source's shuffled text (a two-level running sum)."""
     spark = sizes.sparkSession
