@@ -94,13 +94,18 @@ def _trace(a: str, b: str, move: np.ndarray) -> tuple[str, str, str]:
     return "".join(reversed(top)), "".join(reversed(ops)), "".join(reversed(bottom))
 
 
-@F.pandas_udf("struct<top:string,ops:string,bottom:string,cost:int>")
-def edit_script(a: pd.Series, b: pd.Series) -> pd.DataFrame:
-    rows = []
-    for x, y in zip(a, b, strict=True):
-        cost, move = _table(x, y, 1, 1, lambda p, q: float(p != q))
-        rows.append((*_trace(x, y, move), int(cost[-1, -1])))
-    return pd.DataFrame(rows, columns=["top", "ops", "bottom", "cost"])
+def edit_script():
+    """A function of two columns: struct(top, ops, bottom, cost), gaps as dashes."""
+
+    @F.pandas_udf("struct<top:string,ops:string,bottom:string,cost:int>")
+    def run(a: pd.Series, b: pd.Series) -> pd.DataFrame:
+        rows = []
+        for x, y in zip(a, b, strict=True):
+            cost, move = _table(x, y, 1, 1, lambda p, q: float(p != q))
+            rows.append((*_trace(x, y, move), int(cost[-1, -1])))
+        return pd.DataFrame(rows, columns=["top", "ops", "bottom", "cost"])
+
+    return run
 
 
 def weighted_edit_distance(w_ins: float = 1.0, w_del: float = 1.0, replace: dict[tuple[str, str], float] | None = None):
