@@ -11,33 +11,38 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from seqwave.llm import minhash, mixing, packing, pii, quality_classifier
-from seqwave.llm.common import documents, labels, settle
+from seqwave.llm.common import documents, labels, settle, small_batches
 from seqwave.llm.queries import _tokenizer
 
 
 def classify(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality classifier scores at 0.5 or more."""
+    small_batches(spark)
     return quality_classifier.keep_good(docs, labels(spark, sf_dir))
 
 
 def deduplicate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates (five words, 0.8)."""
+    small_batches(spark)
     return minhash.drop_copies(docs, width=5, percent=80)
 
 
 def redact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data replaced by the kind in brackets; ``n_chars`` follows."""
+    small_batches(spark)
     return pii.redact(docs).withColumn("n_chars", F.length("text").cast("long"))
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix takes them."""
+    small_batches(spark)
     return mixing.mix_documents(docs)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of sequences of 2048 tokens."""
-    return packing.pack(docs, _tokenizer("word_bpe_49k.json"), width=2048, end_id=1)
+    small_batches(spark)
+    return packing.pack(docs, _tokenizer("word_bpe_49k.json"), width=2048, end_id=1, batch_bytes=4 << 20)
 
 
 STAGES = [

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 from collections.abc import Iterator
 
@@ -23,6 +24,18 @@ def labels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/labels.parquet")
 
 
+def small_batches(spark: SparkSession, rows: int = 2000) -> None:
+    """Let Arrow batches hold at most ``rows`` rows (a runtime setting; a smaller one is kept).
+
+    A batch of 10,000 long texts takes tens of megabytes several times over: in the JVM's vectors, in the
+    stream, and in Python.  Chains of stages in one executor have no such room to spare.
+    """
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(key))
+    if now <= 0 or now > rows:
+        spark.conf.set(key, rows)
+
+
 def settle(df: DataFrame) -> DataFrame:
     """Cut the lineage with a reliable checkpoint in the cluster's shared folder.
 
@@ -40,6 +53,21 @@ def texts_of(batch: pa.RecordBatch, name: str = "text") -> pa.Array:
     return pc.fill_null(batch.column(name).cast(pa.large_string()), "")
 
 
+def gathered(batches: Iterator[pa.RecordBatch], most: int, name: str = "text") -> Iterator[pa.RecordBatch]:
+    """Small batches put together to about ``most`` bytes of text."""
+    held: list[pa.RecordBatch] = []
+    size = 0
+    for b in batches:
+        n = pc.sum(pc.binary_length(b.column(name))).as_py() or 0
+        if held and size + n > most:
+            yield pa.concat_batches(held)
+            held, size = [], 0
+        held.append(b)
+        size += n
+    if held:
+        yield pa.concat_batches(held)
+
+
 def slices(batch: pa.RecordBatch, name: str = "text", most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
     """Cut a batch into runs of rows of about ``most`` bytes of text (one row at least)."""
     if not batch.num_rows:
@@ -52,6 +80,19 @@ def slices(batch: pa.RecordBatch, name: str = "text", most: int = 4 << 20) -> It
         hi = max(lo + 1, int(np.searchsorted(ends, limit, side="right")))
         yield batch.slice(lo, hi - lo)
         lo = hi
+    give_back()
+
+
+def give_back() -> None:
+    """Hand memory that Python and Arrow no longer use back to the system.
+
+    Python workers are kept between tasks; what they hold on to is missing to the next task's JVM.
+    """
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass  # not glibc
 
 
 def split_words(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:

@@ -25,7 +25,7 @@ import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from seqwave.llm.common import slices, split_words, texts_of, word_codes
+from seqwave.llm.common import gathered, slices, split_words, texts_of, word_codes
 from seqwave.llm.token_counts import by_bytes, load_tokenizer
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -58,7 +58,10 @@ def word_ids(tok, words: pa.Array, closes: np.ndarray) -> tuple[np.ndarray, np.n
     parts = 1 + pc.match_substring_regex(words, TAIL).to_numpy(zero_copy_only=False).astype(np.int64)
     plain, rest = np.flatnonzero(simple), np.flatnonzero(~simple)
     lines = [" ".join(part) for part in by_bytes(words.take(pa.array(plain)).to_pylist(), 1 << 13)]
-    row = np.array([i for e in tok.encode_batch_fast(lines, add_special_tokens=False) for i in e.ids], dtype=np.uint32)
+    parts_of_row = [np.zeros(0, np.uint32)]
+    for k in range(0, len(lines), 32):  # encodings take far more room than their ids
+        parts_of_row += [np.array(e.ids, dtype=np.uint32) for e in tok.encode_batch_fast(lines[k : k + 32], add_special_tokens=False)]
+    row = np.concatenate(parts_of_row)
     ends = np.flatnonzero(closes[row])
     if len(ends) != parts[plain].sum():
         raise ValueError("the tokenizer does not close one token for each run of letters or signs")
@@ -72,19 +75,26 @@ def word_ids(tok, words: pa.Array, closes: np.ndarray) -> tuple[np.ndarray, np.n
     return np.concatenate([row, np.array([i for x in own for i in x], dtype=np.uint32)]), begin, size
 
 
-def token_ids(tok, texts: pa.Array, end_id: int, closes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Ids of all texts, each closed by ``end_id``, and the offsets of the texts.
+def token_ids(tok, texts: pa.Array, end_id: int, closes: np.ndarray, step: int = 1 << 19) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Ids and lengths of runs of texts, each text closed by ``end_id``.
 
-    Only for tokenizers that drop white space: words are encoded once per batch of texts.
+    Only for tokenizers that drop white space: words are encoded once for all texts given, and put
+    together for about ``step`` words at a time.
     """
     flat, offsets = split_words(texts)
     words, code = word_codes(flat)
+    del flat
     pool, begin, size = word_ids(tok, words, closes)
-    n = size[code]
-    ends = np.concatenate([[0], np.cumsum(n)])
-    total = ends[offsets]
-    ids = pool[np.repeat(begin[code] - ends[:-1], n) + np.arange(ends[-1])]
-    return np.insert(ids, total[1:], np.uint32(end_id)), total + np.arange(len(total))
+    lo = 0
+    while lo < len(texts):
+        hi = max(lo + 1, int(np.searchsorted(offsets, offsets[lo] + step, side="right")) - 1)
+        own = code[offsets[lo] : offsets[hi]]
+        n = size[own]
+        ends = np.concatenate([[0], np.cumsum(n)])
+        total = ends[offsets[lo : hi + 1] - offsets[lo]]
+        ids = pool[np.repeat(begin[own] - ends[:-1], n) + np.arange(ends[-1])]
+        yield np.insert(ids, total[1:], np.uint32(end_id)), np.diff(total) + 1
+        lo = hi
 
 
 def capacities(tokens: int, width: int) -> list[int]:
@@ -119,7 +129,7 @@ def assign(lengths: np.ndarray, width: int) -> list[tuple[int, int, int, int, in
     return out
 
 
-def packer(path: str, width: int, end_id: int, block_tokens: int):
+def packer(path: str, width: int, end_id: int, block_tokens: int, batch_bytes: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok = load_tokenizer(path)
         closes = closing_ids(tok)
@@ -143,22 +153,27 @@ def packer(path: str, width: int, end_id: int, block_tokens: int):
             return pa.RecordBatch.from_arrays(out, names=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"])
 
         held = 0
-        for whole in batches:
-            for part in slices(whole, most=20 << 20):
-                ids, offsets = token_ids(tok, texts_of(part), end_id, closes)
-                keys.append(part.column("doc_id").cast(pa.int64()))
-                parts.append(ids)
-                sizes.append(np.diff(offsets))
-                held += len(ids)
-                if held >= block_tokens:
-                    yield packed()
-                    held = 0
+        for whole in gathered(batches, batch_bytes):
+            for part in slices(whole, most=batch_bytes):
+                doc_id, at = part.column("doc_id").cast(pa.int64()), 0
+                for ids, n in token_ids(tok, texts_of(part), end_id, closes):
+                    keys.append(doc_id.slice(at, len(n)))
+                    parts.append(ids)
+                    sizes.append(n)
+                    at += len(n)
+                    held += len(ids)
+                    if held >= block_tokens:
+                        yield packed()
+                        held = 0
         if held:
             yield packed()
 
     return run
 
 
-def pack(docs: DataFrame, tokenizer_file: str, width: int = 2048, end_id: int = 1, block_tokens: int = 1 << 20) -> DataFrame:
-    """One row per piece; sequences are padded to ``width`` unless their length is a power of two."""
-    return docs.select("doc_id", "text").mapInArrow(packer(tokenizer_file, width, end_id, block_tokens), SCHEMA)
+def pack(docs: DataFrame, tokenizer_file: str, width: int = 2048, end_id: int = 1, block_tokens: int = 1 << 20, batch_bytes: int = 20 << 20) -> DataFrame:
+    """One row per piece; sequences are padded to ``width`` unless their length is a power of two.
+
+    ``batch_bytes`` of text are tokenized at a time: more finds more equal words, and takes more memory.
+    """
+    return docs.select("doc_id", "text").mapInArrow(packer(tokenizer_file, width, end_id, block_tokens, batch_bytes), SCHEMA)
