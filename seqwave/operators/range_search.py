@@ -8,8 +8,11 @@ cannot be centred, so boxes there use counts alone.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -19,6 +22,9 @@ from seqwave.plans.pieces import Query, pieces_table, query_table
 
 CELL = ["query_id", "seq_id", "cell"]
 PAGE = 1024
+BOUNDS = ["query_id", "piece_no", "n_pieces", "offset", "m", "radius", "shift", "w", "seq_id", "box_no", "start_lo", "start_hi", "seq_len", "fd"]
+#: Dimensions from which bounds are computed on Arrow batches.
+WIDE_FROM = 16
 
 
 def _sum(parts: list[Column]) -> Column:
@@ -40,14 +46,14 @@ def box_distance(alphabet: Alphabet, coefs: int, reach: Column | None = None) ->
     it takes to a string's end use counts only.
     """
     n = len(alphabet)
-    pa = F.greatest(*_gaps("a", n)).cast("double")
+    counts = F.greatest(*_gaps("a", n)).cast("double")
     if coefs == 1:
-        return pa
-    both = F.greatest(pa, (pa + F.greatest(*_gaps("b", n))) / 2)
+        return counts
+    both = F.greatest(counts, (counts + F.greatest(*_gaps("b", n))) / 2)
     if reach is None:
         return both
     edge = (F.col("start_lo") <= reach) | (F.col("start_hi") >= F.col("seq_len") - F.col("w") - reach)
-    return F.when(edge, pa).otherwise(both)
+    return F.when(edge, counts).otherwise(both)
 
 
 def box_distance_loose(alphabet: Alphabet) -> Column:
@@ -75,6 +81,45 @@ def _envelope(boxes: DataFrame, queries: list[Query], pieces: list[tuple], alpha
     return boxes.where(reduce(lambda x, y: x | y, parts)) if parts else boxes.where(F.lit(False))
 
 
+def _wide_bounds(pieces: list[dict], letters: int, coefs: int, capacity: int):
+    """Bounds of boxes to pieces with vectors, for wide alphabets: sums over dozens of columns make one
+    generated method that is too long for the JVM to compile."""
+    by_w: dict[int, list[dict]] = {}
+    for p in pieces:
+        by_w.setdefault(p["w"], []).append(p)
+
+    def gap(u: list[int], cols: list[np.ndarray], v: str) -> np.ndarray:
+        x = np.array(u)
+        over = np.maximum(x - cols[f"{v}_hi"], 0).sum(axis=1)
+        under = np.maximum(cols[f"{v}_lo"] - x, 0).sum(axis=1)
+        return np.maximum(over, under).astype(float)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            cols = {f"{v}_{s}": np.stack([b.column(f"{v}_{s}_{i}").to_numpy() for i in range(letters)], axis=1) for v in "ab"[:coefs] for s in ("lo", "hi")}
+            w, lo, hi, n = (b.column(x).to_numpy() for x in ("w", "start_lo", "start_hi", "seq_len"))
+            for width, own in by_w.items():
+                at = np.flatnonzero(w == width)
+                some = {k: v[at] for k, v in cols.items()}
+                for p in own if len(at) else []:
+                    fd = gap(p["a"], some, "a")
+                    if coefs == 2:
+                        reach = p["radius"] if p["radius"] >= 0 else capacity
+                        edge = (lo[at] <= reach) | (hi[at] >= n[at] - width - reach)
+                        fd = np.where(edge, fd, np.maximum(fd, (fd + gap(p["b"], some, "b")) / 2))
+                    k = np.flatnonzero(fd <= p["radius"]) if p["radius"] >= 0 else np.arange(len(at))
+                    if len(k):
+                        rows = b.take(pa.array(at[k]))
+                        same = {x: pa.array([p[x]] * len(k), t) for x, t in (("query_id", pa.string()), ("piece_no", pa.int32()), ("n_pieces", pa.int32()), ("offset", pa.int32()), ("m", pa.int32()), ("radius", pa.int32()))}
+                        out = same | {x: rows.column(x) for x in ("w", "seq_id", "box_no", "start_lo", "start_hi", "seq_len")} | {"fd": pa.array(fd[k])}
+                        yield pa.RecordBatch.from_arrays(list(out.values()), names=list(out))
+
+    return run
+
+
+WIDE = "query_id string, piece_no int, n_pieces int, offset int, m int, radius int, w int, seq_id string, box_no long, start_lo long, start_hi long, seq_len long, fd double"
+
+
 def piece_bounds(index: BoxIndex, queries: list[Query], coefs: int | None = None, mode: str = "window", shift: int | None = None) -> DataFrame:
     """Every (piece, box) in reach with its bound ``fd``: the partial range queries, by boxes alone.
 
@@ -86,14 +131,15 @@ def piece_bounds(index: BoxIndex, queries: list[Query], coefs: int | None = None
     table = pieces_table(spark, queries, index.alphabet, index.min_exp, index.levels)
     kept = _envelope(index.boxes, queries, table.collect() if queries else [], index.alphabet)
     far = F.lit(shift) if shift is not None else F.floor(F.col("radius") / 2) if mode == "window" else F.col("radius")
+    if coefs * len(index.alphabet) > WIDE_FROM:
+        made = kept.mapInArrow(_wide_bounds([r.asDict() for r in table.collect()], len(index.alphabet), coefs, index.capacity), WIDE)
+        return made.withColumn("shift", far.cast("int")).select(*BOUNDS)
     p = table.withColumnRenamed("a", "u_a").withColumnRenamed("b", "u_b").withColumnRenamed("w", "piece_w").withColumn("shift", far.cast("int"))
     near = kept.join(F.broadcast(p), F.col("w") == F.col("piece_w"))
     # a seed ranking (no radius) uses counts at ends within one box
     reach = F.when(F.col("radius") >= 0, F.col("radius")).otherwise(F.lit(index.capacity))
     out = near.withColumn("fd", box_distance(index.alphabet, coefs, reach))
-    return out.where((F.col("radius") < 0) | (F.col("fd") <= F.col("radius"))).select(
-        "query_id", "piece_no", "n_pieces", "offset", "m", "radius", "shift", "w", "seq_id", "box_no", "start_lo", "start_hi", "seq_len", "fd"
-    )
+    return out.where((F.col("radius") < 0) | (F.col("fd") <= F.col("radius"))).select(*BOUNDS)
 
 
 def _last_cell(mode: str, capacity: int) -> Column:

@@ -5,17 +5,19 @@ Queries are cut from the data at closed-form places, so both engines and all run
 
 from __future__ import annotations
 
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from seqwave.operators import cost, knn
-from seqwave.operators.index import BoxIndex
+from seqwave.operators.index import BoxIndex, build_index
 from seqwave.operators.range_search import candidate_cells, regions
 from seqwave.plans.methods import cut_queries, index_of, range_sql
 from seqwave.plans.pieces import Query
 from seqwave.plans.registry import query
+from seqwave.plans.settling import settle
 from seqwave.sources import adapters as src
 
 
@@ -31,9 +33,17 @@ def cut_many(spark: SparkSession, d: str, name: str, n: int, least: int, most: i
     return [Query(f"q{r['i']:03d}", r["q"], None, k) for r in sorted(rows, key=lambda r: r["i"])]
 
 
+def kept_index(spark: SparkSession, *args) -> BoxIndex:
+    """An index whose boxes and chunks are settled: many searches read them again."""
+    ix = index_of(spark, *args)
+    n = spark.sparkContext.defaultParallelism  # a small table is one file and would be one task
+    chunks = settle(ix.chunks.repartition(n, "seq_id", "chunk_no"))
+    return replace(ix, boxes=settle(build_index(chunks, ix.alphabet, ix.min_exp, ix.levels, ix.capacity, ix.coefs, ix.chunk_len).boxes), chunks=chunks)
+
+
 def page_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None, seeds: DataFrame | None = None) -> DataFrame:
     """queries, pages (mean over all queries), total_pages, pruned, speedup, cells_kept: the page model, without verification."""
-    cells = candidate_cells(index, queries, coefs=coefs).select("query_id", "seq_id", "cell", "m", "seq_len")
+    cells = settle(candidate_cells(index, queries, coefs=coefs).select("query_id", "seq_id", "cell", "m", "seq_len"))
     every = cells if seeds is None else cells.unionByName(seeds.select("query_id", "seq_id", "cell", "m", "seq_len"))
     read = cost.pages(regions(every, index.capacity, F.lit(0))).agg(F.count("*").alias("read"))
     kept = cells.agg(F.count("*").alias("cells_kept"))
@@ -67,7 +77,7 @@ def w1_capacity(spark, d):
     q = cut_many(spark, d, "line_flags", N, LEAST, MOST, "0", 10)
     for c in (64, 256, 1024):
         for coefs in (1, 2):
-            out.append(knn_cost(index_of(spark, d, "line_flags", 7, 4, c, coefs, 16384, 16384), q).withColumn("capacity", F.lit(c)).withColumn("coefs", F.lit(coefs)))
+            out.append(knn_cost(kept_index(spark, d, "line_flags", 7, 4, c, coefs, 16384, 16384), q).withColumn("capacity", F.lit(c)).withColumn("coefs", F.lit(coefs)))
     return stacked(out)
 
 
@@ -78,7 +88,7 @@ def w1_equal_memory(spark, d):
     out = []
     for c in (64, 256):
         for coefs in (1, 2):
-            out.append(knn_cost(index_of(spark, d, "line_flags", 7, 4, c * coefs, coefs, 16384, 16384), q).withColumn("capacity", F.lit(c * coefs)).withColumn("coefs", F.lit(coefs)))
+            out.append(knn_cost(kept_index(spark, d, "line_flags", 7, 4, c * coefs, coefs, 16384, 16384), q).withColumn("capacity", F.lit(c * coefs)).withColumn("coefs", F.lit(coefs)))
     return stacked(out)
 
 
@@ -86,27 +96,27 @@ def w1_equal_memory(spark, d):
 def w2_window(spark, d):
     """10-NN with a single row of one window length."""
     q = cut_many(spark, d, "line_flags", N, 1024, MOST, "0", 10)
-    return stacked([knn_cost(index_of(spark, d, "line_flags", e, 1, 256, 1, 16384, 16384), q).withColumn("window", F.lit(1 << e)) for e in (7, 8, 9, 10)])
+    return stacked([knn_cost(kept_index(spark, d, "line_flags", e, 1, 256, 1, 16384, 16384), q).withColumn("window", F.lit(1 << e)) for e in (7, 8, 9, 10)])
 
 
 @query("w3_neighbors")
 def w3_neighbors(spark, d):
     """Cost by the number of neighbours."""
-    ix = index_of(spark, d, "line_flags", 7, 4, 256, 1, 16384, 16384)
+    ix = kept_index(spark, d, "line_flags", 7, 4, 256, 1, 16384, 16384)
     return stacked([knn_cost(ix, cut_many(spark, d, "line_flags", N, LEAST, MOST, "0", k)).withColumn("k", F.lit(k)) for k in (10, 50, 200, 500)])
 
 
 @query("w3_other_data")
 def w3_other_data(spark, d):
-    ix = index_of(spark, d, "order_priority", 7, 4, 256, 1, 16384, 16384)
+    ix = kept_index(spark, d, "order_priority", 7, 4, 256, 1, 16384, 16384)
     return stacked([knn_cost(ix, cut_many(spark, d, "order_priority", N, LEAST, MOST, "O", k)).withColumn("k", F.lit(k)) for k in (10, 50)])
 
 
 def _rates(spark, d, data: str, source: str) -> DataFrame:
     """Range queries of one string against all, by error rate."""
-    ix = index_of(spark, d, "line_flags", 7, 4, 256, 1, 16384, 16384)
+    ix = kept_index(spark, d, "line_flags", 7, 4, 256, 1, 16384, 16384)
     ix = ix.with_boxes(ix.column(data))
-    ix = type(ix)(**{**ix.__dict__, "chunks": ix.chunks.where(F.col("seq_id") == data)})
+    ix = replace(ix, chunks=ix.chunks.where(F.col("seq_id") == data))
     base = cut_many(spark, d, "line_flags", N, LEAST, MOST, source)
     out = []
     for rate in (0.01, 0.025, 0.05, 0.075, 0.1):
@@ -128,7 +138,7 @@ def w4_self(spark, d):
 @query("w7_phrases")
 def w7_phrases(spark, d):
     """Benchmark passages against all documents, exactly and with typing errors: pages read of all pages."""
-    ix = index_of(spark, d, "doc_fold28", 6, 1, 64, 1, 16384, 1024)
+    ix = kept_index(spark, d, "doc_fold28", 6, 1, 64, 1, 16384, 1024)
     texts = [Query(str(r["item_id"]), r["q"]) for r in src.read_table(spark, d, "benchmark").select("item_id", src.fold28(F.col("text")).alias("q")).where("length(q) >= 64").collect()]  # a fixed, small table
     return stacked([page_cost(ix, [Query.at_rate(x.query_id, x.q, e) for x in texts]).withColumn("error_rate", F.lit(e)) for e in (0.0, 0.01, 0.05)])
 
@@ -138,7 +148,7 @@ def w7_phrase_hits(spark, d):
     """Documents with a benchmark passage, at most one letter in a hundred wrong."""
     from seqwave.operators.range_search import range_search
 
-    ix = index_of(spark, d, "doc_fold28", 6, 1, 64, 1, 16384, 1024)
+    ix = kept_index(spark, d, "doc_fold28", 6, 1, 64, 1, 16384, 1024)
     texts = [Query.at_rate(str(r["item_id"]), r["q"], 0.01) for r in src.read_table(spark, d, "benchmark").select("item_id", src.fold28(F.col("text")).alias("q")).where("length(q) >= 64").collect()]
     return range_search(ix, texts).groupBy("query_id", "seq_id").agg(F.min("distance").alias("distance"))
 

@@ -130,6 +130,18 @@ def test_append_extend_and_files(spark, data, index, tmp_path):
     assert "PartitionFilters: [level" in plan.replace("PartitionFilters: [((", "PartitionFilters: [").replace("PartitionFilters: [(", "PartitionFilters: [") and "a_hi_0" in plan[plan.index("PushedFilters") :]
 
 
+@pytest.mark.parametrize("coefs", [1, 2])
+def test_wide_bounds_equal_columns(data, index, coefs, monkeypatch):
+    from seqwave.operators import range_search as rs
+
+    for q in ([Query("two", data[1], 2), Query("five", data[1][:40], 5)], [Query("free", data[1])]):
+        monkeypatch.setattr(rs, "WIDE_FROM", 99)
+        plain = rs.piece_bounds(index, q, coefs)
+        monkeypatch.setattr(rs, "WIDE_FROM", 0)
+        wide = rs.piece_bounds(index, q, coefs)
+        assert plain.dtypes == wide.dtypes and plain.exceptAll(wide).count() == wide.exceptAll(plain).count() == 0
+
+
 def test_planner_and_loose_bound(data, index):
     q = [Query("two", data[1], 2)]
     assert choose(index, q, 1.0).plan in ("index", "scan")
