@@ -26,9 +26,9 @@ from seqwave.plans.settling import settle
 
 
 def rank_cells(index: BoxIndex, queries: list[Query], coefs: int | None = None) -> DataFrame:
-    """Cells with the summed bounds of the boxes aligned with them and their neighbours (a ranking only)."""
+    """Cells with the summed bounds of the boxes aligned with them: a ranking only, which must not stop a search."""
     free = [Query(x.query_id, x.q) for x in queries]
-    bounds = piece_bounds(index, free, coefs, "window", shift=index.capacity)
+    bounds = piece_bounds(index, free, coefs, "window", shift=0)
     return chain(to_cells(bounds, index.capacity, "window").unionByName(_short(index, free, "window")))
 
 

@@ -58,7 +58,7 @@ def page_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None, s
 def knn_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None) -> DataFrame:
     """Pages of both phases of k-NN, and the mean radius that the seeds gave."""
     seeds = knn.seed_cells(index, queries, "enough", coefs)
-    r1 = knn.radii(index, queries, "two_phase", "enough", coefs, False)
+    r1 = knn.radii(index, queries, "two_phase", "enough", coefs, True)
     ranged = [Query(x.query_id, x.q, r1[x.query_id], x.k) for x in queries]
     return page_cost(index, ranged, coefs, seeds).withColumn("mean_radius", F.lit(sum(r1.values()) / len(r1)))
 
