@@ -29,10 +29,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from seqwave.llm.common import reached, settle, slices, texts_of
+from seqwave.llm.components import components
 
 SAMPLES = 128
 PERIOD = 4096
 PER_CELL, CELLS_MOST = 1000, 10_000
+#: Documents in one side of a block of the exhaustive comparison.
+BLOCK = 256
 _rng = np.random.default_rng(20240305)
 #: Shared bits of (step, character), both taken modulo a table size.
 _BITS = _rng.integers(0, 2, (PERIOD, 256), dtype=np.uint8)
@@ -218,47 +221,130 @@ def fingerprint(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(_printed, "doc_id long, fingerprint string")
 
 
-def band_keys(mark: str, bands: int = 16, width: int = 4) -> list[str]:
+_PICKS: dict[tuple[int, int, int], tuple[np.ndarray, list[np.ndarray]]] = {}
+
+
+def band_steps(scale: int, bands: int, width: int) -> tuple[np.ndarray, list[np.ndarray]]:
+    """The sampled steps in the first half of a scale, and which of them each band takes.
+
+    These steps are walked by texts of this scale and of the next finer one alike.
+    """
+    if (scale, bands, width) not in _PICKS:
+        steps = sampled_steps(scale)
+        steps = steps[steps < 1 << (scale - 1)]
+        pick = np.random.default_rng(scale)
+        size = min(width, max(1, len(steps) // 8))  # short texts have few steps
+        _PICKS[scale, bands, width] = steps, [np.sort(pick.choice(len(steps), size, replace=False)) for _ in range(bands)] if len(steps) else []
+    return _PICKS[scale, bands, width]
+
+
+def bands_for(least: float, width: int = 4, missed: float = 1e-3) -> int:
+    """How many bands a pair of likeness ``least`` needs to be missed by all with chance ``missed``."""
+    return math.ceil(math.log(missed) / math.log1p(-(least**width))) if 0 < least < 1 else 1
+
+
+def band_keys(mark: str, bands: int = 50, width: int = 4) -> list[str]:
     """Keys of bands of sampled steps, at the text's own scale and at the next coarser one."""
     s, x = int(mark.split(":")[0]), bytes.fromhex(mark.split(":")[1])
     if not s:
         return []
     keys = []
     for scale in (s, s + 1):
-        steps = sampled_steps(scale)
-        inside = steps[steps < 1 << s]
+        inside, picks = band_steps(scale, bands, width)
         values = np.frombuffer(x, np.uint8)[np.searchsorted(sampled_steps(s), inside)]
-        pick = np.random.default_rng(scale)
-        for b in range(bands):
-            at = np.sort(pick.choice(len(steps), min(width, len(steps)), replace=False))
-            if len(at) and at.max() < len(inside) and (values[at] != 0).all():
+        for b, at in enumerate(picks):
+            if (values[at] != 0).all():
                 keys.append(f"{scale}.{b}.{values[at].tobytes().hex()}")
     return keys
 
 
-def _banded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        keys = [band_keys(m) for m in b.column("fingerprint").to_pylist()]
-        yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("fingerprint"), pa.array(keys, pa.list_(pa.string()))], names=["doc_id", "fingerprint", "keys"])
+def _banded(bands: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            keys = [band_keys(m, bands) for m in b.column("fingerprint").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(keys, pa.list_(pa.string()))], names=["doc_id", "keys"])
+
+    return run
 
 
 def _verified(least: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             like = np.array([likeness(x, y) for x, y in zip(b.column("u_print").to_pylist(), b.column("v_print").to_pylist(), strict=True)])
-            yield pa.RecordBatch.from_arrays([b.column("u"), b.column("v"), pa.array(like)], names=["u", "v", "likeness"]).filter(pa.array(like >= least))
+            yield pa.RecordBatch.from_arrays([b.column("u"), b.column("v"), pa.array(like), pa.array(like >= least)], names=["u", "v", "likeness", "linked"])
 
     return run
 
 
+def _block_links(rows: list[tuple], least: float) -> list[tuple[int, int, float]]:
+    """Links between the asking and the other documents (doc_id, asks, comp, fingerprint) of one block, as a forest."""
+    part = {r[2]: r[2] for r in rows}
+
+    def root(c):
+        while part[c] != c:
+            part[c] = part[part[c]]
+            c = part[c]
+        return c
+
+    out = []
+    for d, _, c, mark in (r for r in rows if r[1]):
+        for e, _, f, other in (r for r in rows if not r[1]):
+            if root(c) != root(f) and (like := likeness(mark, other)) >= least:
+                part[root(f)] = root(c)
+                out.append((min(d, e), max(d, e), like))
+    return out
+
+
+def _block_runner(least: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def flush(rows):
+            links = _block_links(rows, least)
+            return pa.RecordBatch.from_arrays([pa.array([x[k] for x in links], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.float64()))], names=["u", "v", "likeness"])
+
+        key, rows = None, []
+        for b in batches:
+            for *at, d, ask, comp, mark in zip(*(b.column(c).to_pylist() for c in ("grp", "i", "j", "doc_id", "asks", "comp", "fingerprint")), strict=True):
+                if at != key and rows:
+                    yield flush(rows)
+                    rows = []
+                key = at
+                rows.append((d, ask, comp, mark))
+        if rows:
+            yield flush(rows)
+
+    return run
+
+
+def _rest(tested: DataFrame, prints: DataFrame, least: float) -> DataFrame:
+    """Links of documents outside their group's main component, by comparison with the whole group in blocks."""
+    groups = components(tested).select(F.col("node").alias("doc_id"), F.col("component").alias("grp"))
+    parts = components(tested.where("linked")).select(F.col("node").alias("doc_id"), F.col("component").alias("comp"))
+    placed = settle(groups.join(parts, "doc_id", "left").withColumn("comp", F.coalesce("comp", "doc_id")))
+    by_part = placed.groupBy("grp", "comp").agg(F.count("*").alias("k"))
+    main = by_part.groupBy("grp").agg(F.max(F.struct("k", "comp"))["comp"].alias("main"), F.sum("k").alias("n"), F.max("k").alias("most")).where("n > 2 and n > most")
+    cut = lambda n: F.ceil(n / BLOCK).cast("int")
+    full = placed.join(main, "grp").withColumn("asks", F.col("comp") != F.col("main")).withColumn("rows_i", cut(F.col("n") - F.col("most"))).withColumn("rows_j", cut(F.col("n"))).join(prints, "doc_id")
+    place = lambda salt, n: F.pmod(F.xxhash64("doc_id", F.lit(salt)), n).cast("int")
+    asking = full.where("asks").withColumn("i", place(1, F.col("rows_i"))).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("rows_j") - 1)))
+    others = full.withColumn("asks", F.lit(False)).withColumn("j", place(2, F.col("rows_j"))).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("rows_i") - 1)))
+    cells = asking.unionByName(others.select(asking.columns)).select("grp", "i", "j", "doc_id", "asks", "comp", "fingerprint")
+    cells = cells.repartition("grp", "i", "j").sortWithinPartitions("grp", "i", "j", "asks", "doc_id")
+    return cells.mapInArrow(_block_runner(least), "u long, v long, likeness double").distinct()
+
+
 def similar_pairs(docs: DataFrame, least: float = 0.6) -> DataFrame:
-    """u, v, likeness: verified links of each bucket's first document to its other documents.
+    """u, v, likeness: verified links that join all documents which share a band and are alike, directly or in steps.
 
-    Equal fingerprints are one class with its smallest id, so copies give no pairs of their own.
+    Each bucket's first document is compared with its other documents; documents that this leaves
+    outside their group's main component are compared with the whole group.  The bands miss a pair of
+    likeness ``least`` with a chance of about 0.001, more alike ones less.  Equal fingerprints are one
+    class with its smallest id, so copies give no pairs of their own.
     """
     prints = settle(fingerprint(docs).where("doc_id is not null").groupBy("fingerprint").agg(F.min("doc_id").alias("doc_id")))
-    banded = prints.mapInArrow(_banded, "doc_id long, fingerprint string, keys array<string>").select("doc_id", F.explode("keys").alias("key"))
+    banded = settle(prints.mapInArrow(_banded(bands_for(least)), "doc_id long, keys array<string>").select("doc_id", F.explode("keys").alias("key")))
     first = banded.groupBy("key").agg(F.min("doc_id").alias("u"), F.count("*").alias("k")).where("k > 1").select("key", "u")
     pairs = banded.join(first, "key").where("doc_id <> u").select("u", F.col("doc_id").alias("v")).distinct()
     ends = lambda c: prints.select(F.col("doc_id").alias(c), F.col("fingerprint").alias(f"{c}_print"))
-    return pairs.join(ends("v"), "v").join(ends("u"), "u").select("u", "v", "u_print", "v_print").mapInArrow(_verified(least), "u long, v long, likeness double")
+    asked = pairs.join(ends("v"), "v").join(ends("u"), "u").select("u", "v", "u_print", "v_print")
+    tested = settle(asked.mapInArrow(_verified(least), "u long, v long, likeness double, linked boolean"))
+    return tested.where("linked").drop("linked").unionByName(_rest(tested, prints, least))

@@ -229,6 +229,39 @@ def test_similar_pairs(spark):
     assert got and all(3 not in p for p in got) and all(1 not in p for p in got)
 
 
+def test_similar_pairs_join_what_all_pairs_join(spark):
+    """Near copies on either side of a scale's border, and members that are alike but not like their bucket's first."""
+    r = random.Random(13)
+    texts, copies = [], []
+    for n in (2048, 8192, 16384):
+        base = prose(r, n // 4)
+        copies.append((len(texts), len(texts) + 1))
+        texts += [base[: n - 3], base[: n - 3] + "qqqqqq"]
+    for _ in range(6):  # two halves: alike by the first, by the second, or in a chain of small changes
+        a, b = prose(r, 60)[:300], prose(r, 60)[:300]
+        for _ in range(6):
+            at = r.randrange(280)
+            texts += [a[:at] + "zz" + a[at:] + b, a + prose(r, 60)[:300], a + b[:at] + "yy" + b[at:]]
+    texts += ["x", "xy", "xyz", "", " "]
+    rows = [(i * 37 % 211, t) for i, t in enumerate(texts)]
+    prints = dict(zip((i for i, _ in rows), fingerprints.fingerprints([t for _, t in rows]), strict=True))
+    for least in (0.6, 0.5):
+        got = fingerprints.similar_pairs(spark.createDataFrame(rows, "doc_id long, text string"), least).collect()
+        assert all(x["likeness"] == fingerprints.likeness(prints[x["u"]], prints[x["v"]]) >= least for x in got)
+        root = {m: m for m in prints.values()}
+
+        def find(m):
+            while root[m] != m:
+                m = root[m]
+            return m
+
+        for x in got:
+            root[find(prints[x["u"]])] = find(prints[x["v"]])
+        alike = [(m, o) for m in root for o in root if m < o and fingerprints.likeness(m, o) >= least]
+        assert len(alike) > 60 and all(find(m) == find(o) for m, o in alike)
+        assert all(find(prints[rows[a][0]]) == find(prints[rows[b][0]]) for a, b in copies)
+
+
 def test_reached(spark):
     marks = [3, 7, 7, 20]
     got = [r[0] for r in spark.range(0, 25).select(reached(marks, F.col("id"))).collect()]
