@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from seqwave.functions.alphabet import Alphabet
@@ -19,6 +19,18 @@ def _rows(b: pa.RecordBatch) -> Iterator[tuple]:
     yield from zip(*(b.column(x).to_pylist() for x in ("seq_id", "chunk_no", "start", "body", "halo", "seq_len")), strict=True)
 
 
+def covered(t: Column, least: Column) -> Column:
+    """The text ``t``, which must hold ``least`` letters: an answer across a chunk's border may not be lost."""
+    message = F.concat(F.lit("chunks need a longer halo for this query: "), (least - F.length(t)).cast("string"), F.lit(" letters are missing"))
+    return F.when(F.length(t) >= least, t).otherwise(F.raise_error(message).cast("string"))
+
+
+def check_cover(text: str, own: int, m: int, rest: int) -> None:
+    """The same for a text whose first ``own`` letters start windows of ``m``; ``rest``: letters up to the string's end."""
+    if len(text) < min(own + m - 1, rest):
+        raise ValueError(f"chunks need a halo of {m - 1} letters for this query")
+
+
 def automaton_ends(q: str, r: int, text: str) -> Iterator[tuple[int, int]]:
     """(end, distance) of every position where the automaton of ``q`` with up to ``r`` edits accepts.
 
@@ -93,9 +105,14 @@ def nfa_knn(chunks: DataFrame, query: Query, first: int = 4) -> tuple[DataFrame,
 
 
 def scan_range(chunks: DataFrame, queries: list[Query], mode: str = "window") -> DataFrame:
-    """Every start (and length) tested by bounded edit distance: the ground truth."""
+    """Every start (and length) tested by bounded edit distance: the ground truth.
+
+    Raises if the chunks' halo does not cover a query.
+    """
     q = F.broadcast(query_table(chunks.sparkSession, queries).select("query_id", "q", "m", "radius"))
-    at = chunks.select("seq_id", F.col("start").alias("lo"), F.length("body").alias("own"), F.concat("body", "halo").alias("t")).crossJoin(q)
+    at = chunks.select("seq_id", F.col("start").alias("lo"), F.length("body").alias("own"), F.concat("body", "halo").alias("t"), "seq_len").crossJoin(q)
+    most = F.col("m") if mode == "window" else F.col("m") + F.col("radius")
+    at = at.withColumn("t", covered(F.col("t"), F.least(F.col("own") - 1 + most, F.col("seq_len") - F.col("lo"))))
     lengths = F.array(F.col("m")) if mode == "window" else F.sequence(F.greatest(F.lit(1), F.col("m") - F.col("radius")), F.col("m") + F.col("radius"))
     starts = F.when(F.col("own") > 0, F.sequence(F.lit(0), F.col("own") - 1)).otherwise(F.array().cast("array<int>"))
     tried = at.select("query_id", "seq_id", "lo", "q", "radius", "t", F.explode(starts).alias("i"), lengths.alias("lengths"))
@@ -123,6 +140,7 @@ def _point_filter(queries: list[Query], letters: str):
                 c = cumulative(text, letters)
                 for x in queries:
                     m = len(x.q)
+                    check_cover(text, len(body), m, seq_len - start)
                     n = min(len(body), seq_len - start - m + 1)
                     if n <= 0:
                         continue

@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from seqwave.functions.alphabet import Alphabet
 from seqwave.functions.editing import myers
-from seqwave.operators.baselines import _rows, scan_knn
+from seqwave.operators.baselines import _rows, check_cover, scan_knn
 from seqwave.operators.index import BoxIndex, cumulative
 from seqwave.operators.range_search import CELL, _short, candidate_cells, chain, piece_bounds, to_cells, verify
 from seqwave.plans.pieces import Query, query_table
@@ -70,7 +70,8 @@ def _closest(queries: list[Query], letters: str, coefs: int, limit: int):
                 out = []
                 for x in [by_id[only]] if only is not None else queries:
                     m = len(x.q)
-                    n = min(len(body), seq_len - start - m + 1, len(text) - m + 1)
+                    check_cover(text, len(body), m, seq_len - start)
+                    n = min(len(body), seq_len - start - m + 1)
                     if n <= 0:
                         continue
                     h = m // 2

@@ -219,8 +219,10 @@ def verify(cells: DataFrame, index: BoxIndex, queries: list[Query], mode: str =
     """query_id, seq_id, start, len, distance: answers in the cells, by bounded edit distance.
 
     Each cell fetches its text from one chunk (an equi-join); the windows of a cell are tested inside
-    one row, so nothing is multiplied.
+    one row, so nothing is multiplied.  Raises if the chunks' halo does not cover a query.
     """
+    from seqwave.operators.baselines import covered
+
     spark = index.boxes.sparkSession
     c = index.capacity
     q = F.broadcast(query_table(spark, queries).select("query_id", "q", "radius"))
@@ -229,6 +231,7 @@ def verify(cells: DataFrame, index: BoxIndex, queries: list[Query], mode: str =
     got = at.join(text, ["seq_id", "chunk_no"]).join(q, "query_id")
     room = F.when(F.lit(mode == "window"), F.col("m")).otherwise(F.col("m") + F.col("radius"))
     got = got.select("query_id", "seq_id", (F.col("cell") * c).alias("lo"), "q", "m", "radius", "seq_len", F.substring("chunk", F.col("cell") * c - F.col("chunk_start") + 1, (c - 1 + room).cast("int")).alias("t"))
+    got = got.withColumn("t", covered(F.col("t"), F.least(c - 1 + room, F.col("seq_len") - F.col("lo"))))
     starts = F.sequence(F.lit(0), F.lit(c - 1))
     if mode == "window":
         span = lambda i, n: F.array(F.struct(i.alias("i"), F.col("m").alias("n")))  # noqa: E731, ARG005

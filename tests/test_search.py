@@ -84,6 +84,28 @@ def test_random_cases_lose_nothing(spark, seed):
     assert rows(range_search(ix, queries, "all")) == rows(baselines.scan_range(ix.chunks, queries, "all"))
 
 
+@pytest.mark.parametrize("halo", [42, 43, 46])
+def test_queries_beyond_the_halo_are_refused(data, halo):
+    """Answers across a chunk's border are found, or the search says that it cannot."""
+    ix = build_index(chunk(data[0], 256, halo), AL, 3, 3, 16, 2, 256)
+    full = build_index(chunk(data[0], 256, 128), AL, 3, 3, 16, 2, 256)
+    at, near = [Query("two", data[1], 3)], [Query("a", data[1], None, 7)]
+    for mode, need in (("window", 43), ("all", 46)):
+        for f in (lambda i: range_search(i, at, mode), lambda i: baselines.scan_range(i.chunks, at, mode)):  # noqa: B023
+            if halo < need:
+                with pytest.raises(Exception, match="halo"):
+                    f(ix).collect()
+            else:
+                assert rows(f(ix)) == rows(f(full))
+    key = ["seq_id", "start", "distance", "rank"]
+    for f in (lambda i: knn.knn_search(i, near), lambda i: knn.knn_search(i, near, "points"), lambda i: baselines.scan_knn(i.chunks, near)):
+        if halo < 43:
+            with pytest.raises(Exception, match="halo"):
+                f(ix).collect()
+        else:
+            assert sorted(f(ix).select(*key).collect()) == sorted(f(full).select(*key).collect())
+
+
 def test_automata(data, index):
     queries = [Query("two", data[1], 2), Query("brief", data[1][:6], 1)]
     n, d = (sorted(map(tuple, f(index.chunks, queries).collect())) for f in (baselines.nfa_scan, baselines.dp_scan))
