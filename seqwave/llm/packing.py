@@ -61,10 +61,14 @@ def word_ids(tok, words: pa.Array, closes: np.ndarray) -> tuple[np.ndarray, np.n
     parts_of_row = [np.zeros(0, np.uint32)]
     for k in range(0, len(lines), 32):  # encodings take far more room than their ids
         parts_of_row += [np.array(e.ids, dtype=np.uint32) for e in tok.encode_batch_fast(lines[k : k + 32], add_special_tokens=False)]
-    row = np.concatenate(parts_of_row)
+    # a letter that normalises to several pre-tokens ("İ") closes more than its word's parts: such lines' words go one by one
+    held = np.cumsum([0] + [line.count(" ") + 1 for line in lines])
+    due = np.diff(np.concatenate([[0], np.cumsum(parts[plain])])[held])
+    fits = np.array([int(closes[x].sum()) == n for x, n in zip(parts_of_row[1:], due.tolist(), strict=True)], dtype=bool)
+    rest = np.concatenate([rest, plain[~np.repeat(fits, np.diff(held))]])
+    plain = plain[np.repeat(fits, np.diff(held))]
+    row = np.concatenate([parts_of_row[0], *(x for x, ok in zip(parts_of_row[1:], fits, strict=True) if ok)])
     ends = np.flatnonzero(closes[row])
-    if len(ends) != parts[plain].sum():
-        raise ValueError("the tokenizer does not close one token for each run of letters or signs")
     begin, size = np.zeros(len(words), np.int64), np.zeros(len(words), np.int64)
     last = ends[np.cumsum(parts[plain]) - 1] + 1 if len(plain) else ends
     begin[plain] = np.concatenate([[0], last[:-1]]) if len(plain) else 0

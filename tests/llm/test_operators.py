@@ -123,6 +123,19 @@ def test_packing(docs):
     assert padded == 0
 
 
+def test_packing_of_letters_that_normalise_to_several():
+    import numpy as np
+    import pyarrow as pa
+
+    tok = token_counts.load_tokenizer(P.path("word_bpe_49k.json"))
+    r = random.Random(5)
+    texts = ["İstanbul river", "\u0958\u0932\u092e, stone", "", " ".join(prose(r, 3000).split() + ["DİŞİ!"]), "k\u0301 İİ İ?! \ufb1d"]
+    texts += [" ".join(f"{a}{b}{c}" for a in "abcdefgh" for b in "ijklmnop" for c in range(60)), " ".join("".join(r.choice("abcdeİ\u0958é") for _ in range(7)) for _ in range(4000))]
+    ids, n = zip(*packing.token_ids(tok, pa.array(texts, pa.large_string()), 1, packing.closing_ids(tok), step=100), strict=True)
+    got = np.split(np.concatenate(ids), np.cumsum(np.concatenate(n))[:-1])
+    assert [x.tolist() for x in got] == [tok.encode(t, add_special_tokens=False).ids + [1] for t in texts]
+
+
 def test_packing_balances_cost():
     r = random.Random(6)
     import numpy as np
