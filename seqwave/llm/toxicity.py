@@ -15,7 +15,10 @@ also sets the threshold.
 
 Training samples are bounded (``TOXIC_MOST`` and ``ORDINARY_MOST`` labelled documents, those with the
 smallest hash of their id; near copies among them count once) and so are the windows that the trainer
-sees; every window of every text is scored.
+sees; every window of every text is scored.  The toxic dictionary is filtered: it is trained on words that
+are ten times as frequent among sampled toxic documents as among ordinary ones and occur in at least
+``max(3, 0.8 %)`` of the toxic ones.  Words that pass the first test alone go to neither dictionary and to
+neither histogram, so a text whose toxic words are all rarer is not found (README gives the loss).
 
 Defined cases: null text is empty and scores as a text without evidence; null ``doc_id`` and repeated
 rows are scored row by row; without usable labels of both classes every score is 0.0; an empty table
