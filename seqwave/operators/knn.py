@@ -58,7 +58,7 @@ def seed_cells(index: BoxIndex, queries: list[Query], seed_boxes: str | int = "k
 
 def _closest(queries: list[Query], letters: str, coefs: int, limit: int):
     """Arrow function over (seq_id, chunk_no, start, body, halo, seq_len[, query_id]): per row, the windows
-    with the least bounds, with their true distances."""
+    with the least bounds, with their true distances (those that the counts show to be beyond the row's k best are left out)."""
     by_id = {x.query_id: x for x in queries}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -77,13 +77,17 @@ def _closest(queries: list[Query], letters: str, coefs: int, limit: int):
                     h = m // 2
                     left, u = (np.array([s.count(z) for z in letters]) for s in (x.q[:h], x.q))
                     a = u - (c[m : m + n] - c[:n])
-                    bound = np.maximum(np.maximum(a, 0).sum(1), np.maximum(-a, 0).sum(1)).astype(float)
+                    bound = sure = np.maximum(np.maximum(a, 0).sum(1), np.maximum(-a, 0).sum(1)).astype(float)
                     if coefs == 2:
                         d = 2 * (left - (c[h : h + n] - c[:n])) - a
                         pos, neg = np.maximum(a, 0).sum(1) + np.maximum(d, 0).sum(1), np.maximum(-a, 0).sum(1) + np.maximum(-d, 0).sum(1)
                         bound = np.maximum(bound, np.maximum(2 * np.abs(pos - neg), pos + neg) / 4)
+                    best: list[int] = []  # the k least distances so far, negated; windows that cannot be among them are passed over
                     for i in np.argsort(bound, kind="stable")[: limit or x.k]:
+                        if len(best) == x.k and sure[i] >= -best[0]:
+                            continue
                         out.append((x.query_id, seq_id, start + int(i), float(bound[i]), myers(x.q, text[i : i + m])[-1]))
+                        (heapq.heappushpop if len(best) == x.k else heapq.heappush)(best, -out[-1][4])
                 cols = list(zip(*out, strict=True)) or [()] * 5
                 yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(cols, (pa.string(), pa.string(), pa.int64(), pa.float64(), pa.int32()), strict=True)], names=["query_id", "seq_id", "start", "bound", "distance"])
 
@@ -122,6 +126,8 @@ def radii(index: BoxIndex, queries: list[Query], strategy: str, seed_boxes: str
         return seed_radius(near, queries)
     texts = _cell_texts(seed_cells(index, queries, seed_boxes, coefs), index)
     limit = index.capacity if verify_all else 0
+    # few rows, much work in each: they may not be gathered in one task
+    texts = texts.repartition(4 * texts.sparkSession.sparkContext.defaultParallelism, "query_id", "seq_id", "start")
     return seed_radius(texts.mapInArrow(_closest(queries, letters, n, limit), POINTS), queries)
 
 

@@ -23,7 +23,7 @@ from seqwave.sources import adapters as src
 
 def cut_many(spark: SparkSession, d: str, name: str, n: int, least: int, most: int, seq_id: str, k: int | None = None) -> list[Query]:
     """``n`` queries of ``least`` to ``most`` letters, cut at fixed places of one sequence."""
-    body = src.ADAPTERS[name][0](spark, d).where(F.col("seq_id") == seq_id)
+    body = settle(src.ADAPTERS[name][0](spark, d).where(F.col("seq_id") == seq_id))  # else put together once a query
     size = body.select(F.length("body")).first()[0]
     most = min(most, size // 2)
     least = min(least, most)
@@ -67,7 +67,19 @@ def stacked(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-N, LEAST, MOST = 5, 512, 2048
+#: As published: 100 queries of 512 to 10,000 letters (half a string at most, see ``cut_many``), capacity 1000.
+N, LEAST, MOST = 100, 512, 10_000
+CAPACITIES = (100, 500, 1000, 2000, 3000, 4000)
+CAPACITY = 1000
+NEIGHBORS = (10, 20, 50, 100, 150, 200, 300, 400, 500)
+RATES = (0.01, 0.025, 0.05, 0.075, 0.1)
+#: A multiple of every capacity, and of twice those up to 2000.
+CHUNK, HALO = 12_000, 16_384
+
+
+def both_coefs(run, index: BoxIndex) -> list[DataFrame]:
+    """``run`` with one and with two coefficients of the same index: the first needs the counts alone."""
+    return [run(coefs).withColumn("capacity", F.lit(index.capacity)).withColumn("coefs", F.lit(coefs)) for coefs in (1, 2)]
 
 
 @query("w1_capacity")
@@ -75,9 +87,9 @@ def w1_capacity(spark, d):
     """10-NN by box capacity, one and two coefficients."""
     out = []
     q = cut_many(spark, d, "line_flags", N, LEAST, MOST, "0", 10)
-    for c in (64, 256, 1024):
-        for coefs in (1, 2):
-            out.append(knn_cost(kept_index(spark, d, "line_flags", 7, 4, c, coefs, 16384, 16384), q).withColumn("capacity", F.lit(c)).withColumn("coefs", F.lit(coefs)))
+    for c in CAPACITIES:
+        ix = kept_index(spark, d, "line_flags", 7, 4, c, 2, CHUNK, HALO)
+        out += both_coefs(lambda coefs: knn_cost(ix, q, coefs), ix)  # noqa: B023
     return stacked(out)
 
 
@@ -86,9 +98,9 @@ def w1_equal_memory(spark, d):
     """One coefficient at capacity c against two at 2c: the same memory."""
     q = cut_many(spark, d, "line_flags", N, LEAST, MOST, "0", 10)
     out = []
-    for c in (64, 256):
+    for c in (x for x in CAPACITIES if 2 * x <= max(CAPACITIES)):
         for coefs in (1, 2):
-            out.append(knn_cost(kept_index(spark, d, "line_flags", 7, 4, c * coefs, coefs, 16384, 16384), q).withColumn("capacity", F.lit(c * coefs)).withColumn("coefs", F.lit(coefs)))
+            out.append(knn_cost(kept_index(spark, d, "line_flags", 7, 4, c * coefs, coefs, CHUNK, HALO), q).withColumn("capacity", F.lit(c * coefs)).withColumn("coefs", F.lit(coefs)))
     return stacked(out)
 
 
@@ -96,31 +108,43 @@ def w1_equal_memory(spark, d):
 def w2_window(spark, d):
     """10-NN with a single row of one window length."""
     q = cut_many(spark, d, "line_flags", N, 1024, MOST, "0", 10)
-    return stacked([knn_cost(kept_index(spark, d, "line_flags", e, 1, 256, 1, 16384, 16384), q).withColumn("window", F.lit(1 << e)) for e in (7, 8, 9, 10)])
+    out = []
+    for e in (7, 8, 9, 10):
+        ix = kept_index(spark, d, "line_flags", e, 1, CAPACITY, 2, CHUNK, HALO)
+        out += [x.withColumn("window", F.lit(1 << e)) for x in both_coefs(lambda coefs: knn_cost(ix, q, coefs), ix)]  # noqa: B023
+    return stacked(out)
+
+
+def _neighbors(spark, d, name: str, source: str) -> DataFrame:
+    ix = kept_index(spark, d, name, 7, 4, CAPACITY, 2, CHUNK, HALO)
+    out = []
+    for k in NEIGHBORS:
+        q = cut_many(spark, d, name, N, LEAST, MOST, source, k)
+        out += [x.withColumn("k", F.lit(k)) for x in both_coefs(lambda coefs: knn_cost(ix, q, coefs), ix)]  # noqa: B023
+    return stacked(out)
 
 
 @query("w3_neighbors")
 def w3_neighbors(spark, d):
     """Cost by the number of neighbours."""
-    ix = kept_index(spark, d, "line_flags", 7, 4, 256, 1, 16384, 16384)
-    return stacked([knn_cost(ix, cut_many(spark, d, "line_flags", N, LEAST, MOST, "0", k)).withColumn("k", F.lit(k)) for k in (10, 50, 200, 500)])
+    return _neighbors(spark, d, "line_flags", "0")
 
 
 @query("w3_other_data")
 def w3_other_data(spark, d):
-    ix = kept_index(spark, d, "order_priority", 7, 4, 256, 1, 16384, 16384)
-    return stacked([knn_cost(ix, cut_many(spark, d, "order_priority", N, LEAST, MOST, "O", k)).withColumn("k", F.lit(k)) for k in (10, 50)])
+    return _neighbors(spark, d, "order_priority", "O")
 
 
 def _rates(spark, d, data: str, source: str) -> DataFrame:
     """Range queries of one string against all, by error rate."""
-    ix = kept_index(spark, d, "line_flags", 7, 4, 256, 1, 16384, 16384)
+    ix = kept_index(spark, d, "line_flags", 7, 4, CAPACITY, 2, CHUNK, HALO)
     ix = ix.with_boxes(ix.column(data))
     ix = replace(ix, chunks=ix.chunks.where(F.col("seq_id") == data))
     base = cut_many(spark, d, "line_flags", N, LEAST, MOST, source)
     out = []
-    for rate in (0.01, 0.025, 0.05, 0.075, 0.1):
-        out.append(page_cost(ix, [Query.at_rate(x.query_id, x.q, rate) for x in base]).withColumn("error_rate", F.lit(rate)))
+    for rate in RATES:
+        q = [Query.at_rate(x.query_id, x.q, rate) for x in base]
+        out += [x.withColumn("error_rate", F.lit(rate)) for x in both_coefs(lambda coefs: page_cost(ix, q, coefs), ix)]  # noqa: B023
     return stacked(out)
 
 

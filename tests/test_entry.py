@@ -33,6 +33,15 @@ def test_queries_against_sql(spark):
         assert sorted(map(repr, map(tuple, got.select(cols).collect()))) == sorted(map(repr, want)), n
 
 
+def test_workloads_have_the_published_size(spark):
+    from seqwave.plans import workloads as w
+
+    q = w.cut_many(spark, SF, "line_flags", w.N, w.LEAST, w.MOST, "0", 10)
+    assert len(q) == 100 and max(len(x.q) for x in q) > 512
+    got = w.w4_cross(spark, SF).select("queries", "error_rate", "coefs", "capacity").collect()
+    assert sorted(map(tuple, got)) == sorted((100, e, c, 1000) for e in (0.01, 0.025, 0.05, 0.075, 0.1) for c in (1, 2))
+
+
 def test_without_the_llm_folders(tmp_path):
     """The entry module imports without the training-data subpackage."""
     import shutil
