@@ -161,7 +161,10 @@ def w4_self(spark, d):
 
 @query("w7_phrases")
 def w7_phrases(spark, d):
-    """Benchmark passages against all documents, exactly and with typing errors: pages read of all pages."""
+    """Benchmark passages against all documents, exactly and with typing errors: pages read of all pages.
+
+    Only passages of 64 letters and more: shorter ones have no pieces, so the page model does not apply.
+    """
     ix = kept_index(spark, d, "doc_fold28", 6, 1, 64, 1, 16384, 1024)
     texts = [Query(str(r["item_id"]), r["q"]) for r in src.read_table(spark, d, "benchmark").select("item_id", src.fold28(F.col("text")).alias("q")).where("length(q) >= 64").collect()]  # a fixed, small table
     return stacked([page_cost(ix, [Query.at_rate(x.query_id, x.q, e) for x in texts]).withColumn("error_rate", F.lit(e)) for e in (0.0, 0.01, 0.05)])
@@ -169,11 +172,11 @@ def w7_phrases(spark, d):
 
 @query("w7_phrase_hits")
 def w7_phrase_hits(spark, d):
-    """Documents with a benchmark passage, at most one letter in a hundred wrong."""
+    """Documents with a benchmark passage, at most one letter in a hundred wrong; passages shorter than a window are scanned for."""
     from seqwave.operators.range_search import range_search
 
     ix = kept_index(spark, d, "doc_fold28", 6, 1, 64, 1, 16384, 1024)
-    texts = [Query.at_rate(str(r["item_id"]), r["q"], 0.01) for r in src.read_table(spark, d, "benchmark").select("item_id", src.fold28(F.col("text")).alias("q")).where("length(q) >= 64").collect()]
+    texts = [Query.at_rate(str(r["item_id"]), r["q"], 0.01) for r in src.read_table(spark, d, "benchmark").select("item_id", src.fold28(F.col("text")).alias("q")).where("length(q) > 0").collect()]
     return range_search(ix, texts).groupBy("query_id", "seq_id").agg(F.min("distance").alias("distance"))
 
 

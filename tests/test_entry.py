@@ -42,6 +42,15 @@ def test_workloads_have_the_published_size(spark):
     assert sorted(map(tuple, got)) == sorted((100, e, c, 1000) for e in (0.01, 0.025, 0.05, 0.075, 0.1) for c in (1, 2))
 
 
+def test_short_phrases_are_searched(spark, tmp_path):
+    from seqwave.plans import workloads as w
+
+    long = "a passage that is longer than the smallest window of the index, so that it has pieces"
+    spark.createDataFrame([(1, f"before {long} behind"), (2, "a tiny phrase here")], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(7, long), (8, "tiny phrase"), (9, ""), (10, None)], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    assert sorted(map(tuple, w.w7_phrase_hits(spark, str(tmp_path)).collect())) == [("7", "1", 0), ("8", "2", 0)]
+
+
 def test_without_the_llm_folders(tmp_path):
     """The entry module imports without the training-data subpackage."""
     import shutil
