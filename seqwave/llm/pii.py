@@ -4,7 +4,7 @@ Only DataFrame functions are used.  Spans are in code points, end exclusive.  Fo
 (``email ip card phone``) follow fixed patterns and checks and are always kept; further kinds
 (``iban`` by mod-97, ``secret`` keys) are kept when their score reaches ``threshold``: a prior, plus
 what the checks say, plus ``CONTEXT_GAIN`` if one of the kind's context words stands in the
-``CONTEXT`` code points before.
+``CONTEXT`` code points before, back to the last match of the kind at most.
 
 Defined cases: null text counts as empty (no spans; ``redact`` leaves it null); null ``doc_id`` and
 repeated rows are handled row by row; an empty table gives an empty result; ``find`` ignores extra
