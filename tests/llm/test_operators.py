@@ -206,6 +206,30 @@ def test_toxicity_on_held_out_rows(spark, docs, empty):
     assert toxicity.score(docs, l.where("toxic = 0")).count() == docs.count() and toxicity.score(empty, l).count() == 0
 
 
+def test_window_sizes_and_evidence_by_hand():
+    import numpy as np
+    import pyarrow as pa
+    import zstandard
+
+    both = toxicity.Dictionaries(b" river  stone  light  water ", b" grublik  vorzaken ")
+    ws = ["grublik", "vorzaken", "river", "unknownword", "é"]
+
+    def size(content, w):
+        d = zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
+        c = zstandard.ZstdCompressor(level=toxicity.COMPRESSION, dict_data=d, write_content_size=False, write_dict_id=False)
+        return len(c.compress(toxicity.LEAD + w.encode() + b" " + toxicity.TAIL))
+
+    ordinary, toxic = both.sizes(ws)
+    assert ordinary.tolist() == [size(both.ordinary, w) for w in ws] and toxic.tolist() == [size(both.toxic, w) for w in ws]
+    cell, wide = both.cells(ws), toxicity.REST_MOST + 1
+    assert cell[0] // wide > 0 and cell[1] // wide > 0 and cell[2] // wide == cell[3] // wide == 0 and cell[3] % wide > cell[0] % wide
+    weights = np.random.default_rng(1).normal(size=(3, toxicity.CELLS))
+    texts = ["River river GRUBLIK", "", "unknownword é vorzaken vorzaken", None]
+    n, got = toxicity.batch_evidence(both, weights, pa.array([t or "" for t in texts], pa.large_string()))
+    want = [max(sum(row[both.cells([w])[0]] for w in sorted(set((t or "").lower().split()))) for row in weights) for t in texts]
+    assert n.tolist() == [3, 0, 4, 0] and np.allclose(got, want)
+
+
 # ---- fingerprints --------------------------------------------------------------------------------
 def test_fingerprints_of_edited_texts(spark, docs, empty):
     rows = sorted(((r["doc_id"], r["text"] or "") for r in docs.where("doc_id is not null").dropDuplicates(["doc_id"]).collect()))
