@@ -1,18 +1,25 @@
 """Quality rules by weak supervision.
 
-Every rule votes keep (+1), drop (-1) or abstains (0).  Expectation-maximisation over the counts of
-vote patterns (their number is bounded by the rules, not by the data) estimates for each rule how
-often it votes right for good and for bad documents, and the posterior probability of "good"
-replaces all-must-pass filtering.
+Every rule votes keep (+1), drop (-1) or abstains (0).  Rules that look at the same symptom (``FAMILIES``)
+are not independent: their joint vote is one observation of the family, and an abstention is a value like
+any other.  A document is good or has one of the symptoms; a document with a symptom votes like a bad one
+in that family and like a good one in the others, so symptoms that exclude each other (junk signs in fresh
+words, repetition in clean ones) need not come together to be seen.  Expectation-maximisation over the
+counts of vote patterns (their number is bounded by the rules, not by the data) estimates the share of each
+symptom and how families vote with and without it, without any label, before and apart from the base rule,
+and the posterior probability of "good" replaces all-must-pass filtering.  ``accuracies`` reads off how
+often each rule votes right.
 
 ``judge(docs)`` returns one row per row of ``docs``: ``doc_id, n_words, word_chars, n_symbols,
 n_dup_lines, n_repeat_words, base_failed, kept, posterior, votes``.  Defined cases: a null or empty text
-has no words and fails the base rule; null ``doc_id`` and repeated rows are judged row by row; an
-empty table gives an empty result; columns other than ``doc_id`` and ``text`` are ignored.
+has no words, every rule but ``length`` abstains, and it fails the base rule; null ``doc_id`` and repeated
+rows are judged row by row; an empty table gives an empty result; columns other than ``doc_id`` and
+``text`` are ignored.
 """
 
 from __future__ import annotations
 
+import re
 from collections import Counter
 from collections.abc import Iterator
 
@@ -30,7 +37,18 @@ FUNCTION_WORDS = frozenset(
     b"mit dem ein eine le la les de des et un une du est que dans pour el los las en y por con para una del".split()
 )
 CLOSERS = (b".", b"!", b"?", b":", b'"')
-RULES = ("symbols", "word_length", "dup_lines", "repeats", "capitals", "function_words", "closed_lines", "runs")
+AROUND = SYMBOLS + b".,;:!?'\"()"
+RULES = ("symbols", "word_length", "dup_lines", "repeats", "capitals", "function_words", "closed_lines", "runs", "marked_words", "bare_words", "length")
+#: Rules that see the same symptom vote together.
+FAMILIES = (("symbols", "marked_words", "bare_words"), ("dup_lines", "repeats", "runs"), ("word_length", "capitals"), ("function_words", "closed_lines"), ("length",))
+#: How often a rule votes so without and with its symptom, before any data, and the share of all documents
+#: (and of each symptom's) that this counts for; the share of documents with each symptom at the start; and how
+#: much of its weight of evidence at the start a joint vote keeps at least: votes of one family alone cannot tell
+#: a frequent symptom from good documents that vote so, hence rules are held to be better than chance.
+START = {"good": {"+": 0.85, "0": 0.12, "-": 0.03}, "bad": {"+": 0.15, "0": 0.15, "-": 0.7}}
+SYMPTOM, FIRM = 0.05, 0.75
+HELD = 0.02
+SIGNS = re.compile(rb"[A-Za-z0-9\x80-\xff]")
 SCHEMA = "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, votes string"
 NO_SPACE = bytes(range(9, 14)) + b" "
 UPPER = bytes(range(65, 91))
@@ -70,12 +88,14 @@ def facts(text: str) -> tuple[int, int, int, int, int, bool, str]:
     repeats = repeat_words(words)
     failed = n < 10 or 100 * repeats > 20 * n
     if not n:
-        return 0, 0, symbols, dup, repeats, failed, "0" * len(RULES)
+        return 0, 0, symbols, dup, repeats, failed, "0" * (len(RULES) - 1) + "-"
     upper, lower = (len(raw) - len(raw.translate(None, x)) for x in (UPPER, LOWER))
-    common = sum(w.lower() in FUNCTION_WORDS for w in words) / n
+    common = sum(w.strip(AROUND).lower() in FUNCTION_WORDS for w in words) / n  # the signs around a word are other rules' matter
     closed = sum(x.rstrip().endswith(CLOSERS) for x in lines) / len(lines)
     runs = sum(a == b for a, b in zip(words, words[1:], strict=False)) / n
     length = chars / n
+    marked = sum(len(w.translate(None, SYMBOLS)) < len(w) for w in words) / n if symbols else 0
+    bare = sum(1 for w in words if not SIGNS.search(w)) / n
     votes = (
         vote(symbols / n, 0.05, 0.2),
         1 if 3 <= length <= 10 else -1 if length < 2 or length > 14 else 0,
@@ -85,6 +105,9 @@ def facts(text: str) -> tuple[int, int, int, int, int, bool, str]:
         0 if n < 30 else -vote(common, 0.01, 0.06),
         0 if len(lines) < 2 else -vote(closed, 0.1, 0.5),
         vote(runs, 0.05, 0.2),
+        vote(marked, 0.05, 0.25),
+        vote(bare, 0.03, 0.2),
+        1 if n >= 20 else -1 if n < 10 else 0,
     )
     return n, chars, symbols, dup, repeats, failed, "".join("-0+"[v + 1] for v in votes)
 
@@ -100,30 +123,54 @@ def _facts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
-def posterior(patterns: list[str], counts: np.ndarray, rounds: int = 100) -> np.ndarray:
-    """P(good | votes) of each pattern by expectation-maximisation, with add-one smoothing.
+def joint_votes(patterns: list[str]) -> list[tuple[np.ndarray, list[str]]]:
+    """Per family: the number of each pattern's joint vote, and the joint votes."""
+    out = []
+    for family in FAMILIES:
+        at = [RULES.index(r) for r in family]
+        own = ["".join(p[k] for k in at) for p in patterns]
+        votes = sorted(set(own))
+        out.append((np.array([votes.index(v) for v in own]), votes))
+    return out
 
-    Votes are independent given the class; abstaining tells nothing.  The start calls rules right in
-    80 % of their votes, so "good" is the class for which they mostly vote keep.
+
+def posterior(patterns: list[str], counts: np.ndarray, rounds: int = 500) -> np.ndarray:
+    """P(good | votes) of each pattern by expectation-maximisation.
+
+    ``START`` says what a joint vote is worth before any data (the product over its rules) and keeps a
+    weight of ``HELD``; the learned weight of evidence may grow, or fall to ``FIRM`` of that at the start.  So
+    "good" stays the class that rules vote to keep, at every size of the corpus.
     """
-    votes = np.array([[{"-": -1, "0": 0, "+": 1}[c] for c in p] for p in patterns])
-    keep, drop = (votes == 1) * 1.0, (votes == -1) * 1.0
-    prior, good, bad = 0.7, np.full(votes.shape[1], 0.8), np.full(votes.shape[1], 0.2)
-    q = np.zeros(len(patterns))
+    seen = joint_votes(patterns)
+    first = [tuple(np.array([np.prod([START[y][c] for c in v]) for v in votes]) for y in ("good", "bad")) for _, votes in seen]
+    first = [(g / g.sum(), b / b.sum()) for g, b in first]
+    least = [FIRM * np.log(b / g) for g, b in first]
+    weight = [np.log(b / g) for g, b in first]
+    n, share, q = counts.sum(), np.full(len(seen), SYMPTOM), np.zeros(len(patterns))
     for _ in range(rounds):
-        a = np.log(prior) + keep @ np.log(good) + drop @ np.log(1 - good)
-        b = np.log(1 - prior) + keep @ np.log(bad) + drop @ np.log(1 - bad)
-        new = 1 / (1 + np.exp(np.clip(b - a, -500, 500)))
+        # each symptom against "good": the other families vote alike and cancel out
+        odds = np.array([p / (1 - share.sum()) * np.exp(w)[at] for p, (at, _), w in zip(share, seen, weight, strict=True)])
+        new = 1 / (1 + odds.sum(axis=0))
         if np.abs(new - q).max() < 1e-9:
             break
         q = new
-        w, v = counts * q, counts * (1 - q)
-        prior = (w.sum() + 1) / (counts.sum() + 2)
-        good = (w @ keep + 4) / (w @ (keep + drop) + 5)
-        bad = (v @ keep + 1) / (v @ (keep + drop) + 5)
+        ill = odds * q
+        share = (ill @ counts / n + HELD * SYMPTOM) / (1 + HELD)
+        for k, (at, votes) in enumerate(seen):
+            g, b = ((np.bincount(at, counts * x, minlength=len(votes)) / (counts @ x) + HELD * f) / (1 + HELD) for x, f in zip((1 - ill[k], ill[k]), first[k], strict=True))
+            weight[k] = np.where(least[k] > 0, np.maximum(np.log(b / g), least[k]), np.minimum(np.log(b / g), least[k]))
     return q
 
 
+def accuracies(patterns: list[str], counts: np.ndarray, q: np.ndarray) -> dict[str, float]:
+    """Share of each rule's votes (abstentions aside) that agree with the posterior; 0.5 for a rule that never votes."""
+    out = {}
+    for k, rule in enumerate(RULES):
+        keep, drop = (np.array([p[k] == c for p in patterns]) * counts for c in "+-")
+        out[rule] = float((keep @ q + drop @ (1 - q) + 1) / (keep.sum() + drop.sum() + 2))
+    return out
+
+
 def judge(docs: DataFrame, threshold: float = 0.5) -> DataFrame:
     seen = settle(docs.select("doc_id", "text").mapInArrow(_facts, SCHEMA))
     counted = seen.groupBy("votes").count().orderBy("votes").collect()  # at most 3 ** len(RULES) rows

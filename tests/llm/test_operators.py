@@ -165,8 +165,54 @@ def test_quality_rules(docs):
 def test_posterior_finds_the_good_class():
     import numpy as np
 
-    q = quality_rules.posterior(["++++++++", "+++0++++", "-+--+-+-", "--------"], np.array([800.0, 100.0, 60.0, 40.0]))
-    assert q[0] > 0.9 and q[1] > 0.9 and q[3] < 0.1
+    n = len(quality_rules.RULES)
+    patterns, counts = ["+" * n, "+++0" + "+" * (n - 4), "-+++++++--+", "++--+++-+++", "0" * (n - 1) + "-"], np.array([800.0, 100.0, 60.0, 40.0, 3.0])
+    q = quality_rules.posterior(patterns, counts)
+    assert q[0] > 0.9 and q[1] > 0.9 and q[2] < 0.1 and q[3] < 0.1
+    right = quality_rules.accuracies(patterns, counts, q)
+    assert all(0 <= x <= 1 for x in right.values()) and right["symbols"] > 0.9
+    assert len(quality_rules.posterior(patterns[:1], counts[:1])) == 1
+
+
+def test_posterior_equals_a_plain_loop_over_documents():
+    import math
+
+    import numpy as np
+
+    r = random.Random(8)
+    docs = []
+    for _ in range(300):
+        good = r.random() < 0.75
+        docs.append("".join(r.choices("+0-", (8, 1, 1) if good or r.random() < 0.5 else (1, 1, 5))[0] for _ in quality_rules.RULES))
+    spots = [[quality_rules.RULES.index(x) for x in f] for f in quality_rules.FAMILIES]
+    assert sorted(k for f in spots for k in f) == list(range(len(quality_rules.RULES)))
+    cut = lambda p, f: tuple(p[k] for k in f)
+    kinds = [sorted({cut(p, f) for p in docs}) for f in spots]
+    worth = [[{v: math.prod(quality_rules.START[y][c] for c in v) for v in vs} for vs in kinds] for y in ("good", "bad")]
+    worth = [[{v: x / sum(t.values()) for v, x in t.items()} for t in side] for side in worth]
+    held, share = quality_rules.HELD, [quality_rules.SYMPTOM] * len(spots)
+    first = [{v: math.log(worth[1][k][v] / worth[0][k][v]) for v in vs} for k, vs in enumerate(kinds)]
+    weight = first
+    for _ in range(500):
+        q, ill = [], [[] for _ in spots]
+        for p in docs:
+            sick = [share[k] / (1 - sum(share)) * math.exp(weight[k][cut(p, f)]) for k, f in enumerate(spots)]
+            q.append(1 / (1 + sum(sick)))
+            for k, x in enumerate(sick):
+                ill[k].append(x / (1 + sum(sick)))
+        share = [(sum(x) / len(docs) + held * quality_rules.SYMPTOM) / (1 + held) for x in ill]
+        weight = []
+        for k, f in enumerate(spots):
+            mass, own = ([1 - x for x in ill[k]], ill[k]), {}
+            for v in kinds[k]:
+                g, b = ((sum(m for m, p in zip(mass[y], docs) if cut(p, f) == v) / sum(mass[y]) + held * worth[y][k][v]) / (1 + held) for y in (0, 1))
+                bound = quality_rules.FIRM * first[k][v]
+                own[v] = max(math.log(b / g), bound) if bound > 0 else min(math.log(b / g), bound)
+            weight.append(own)
+    count = Counter(docs)
+    patterns = sorted(count)
+    got = dict(zip(patterns, quality_rules.posterior(patterns, np.array([float(count[p]) for p in patterns]))))
+    assert all(abs(got[p] - x) < 1e-6 for p, x in zip(docs, q))
 
 
 def labelled(spark, n=600):
