@@ -2,9 +2,9 @@
 
 Only DataFrame functions are used.  Spans are in code points, end exclusive.  Four base kinds
 (``email ip card phone``) follow fixed patterns and checks and are always kept; further kinds
-(``iban`` by mod-97, ``secret`` keys) are kept when their score reaches ``threshold``: a prior, plus
-what the checks say, plus ``CONTEXT_GAIN`` if one of the kind's context words stands in the
-``CONTEXT`` code points before, back to the last match of the kind at most.
+(``iban`` by mod-97, ``secret`` keys by letters and digits) must pass their check and are kept when their
+score reaches ``THRESHOLD``: a prior, plus the check's gain, plus ``CONTEXT_GAIN`` if one of the kind's
+context words stands in the ``CONTEXT`` code points before the span or behind it, whatever else they hold.
 
 Defined cases: null text counts as empty (no spans; ``redact`` leaves it null); null ``doc_id`` and
 repeated rows are handled row by row; an empty table gives an empty result; ``find`` ignores extra
@@ -82,31 +82,41 @@ def _checked(kind: str, x: Column) -> Column:
     return x.rlike("[0-9]") & x.rlike("[A-Za-z]")
 
 
-def _kept(kind: str, x: Column, before: Column) -> Column:
-    """Base kinds by their check alone; others by their score."""
+def _kept(kind: str, x: Column, before: Column, behind: Column) -> Column:
+    """All kinds by their check; those that are not base kinds by their score too."""
     if kind in BASE:
         return _checked(kind, x)
-    near = F.substring(before, -CONTEXT, CONTEXT)
-    score = (
-        F.lit(PRIOR[kind])
-        + F.when(_checked(kind, x), CHECK_GAIN[kind]).otherwise(0.0)
-        + F.when(F.lower(near).rlike(CONTEXT_WORDS[kind]), CONTEXT_GAIN).otherwise(0.0)
-    )
-    return F.round(score, 3) >= THRESHOLD
+    near = F.lower(before).rlike(CONTEXT_WORDS[kind]) | F.lower(behind).rlike(CONTEXT_WORDS[kind])
+    score = F.lit(PRIOR[kind] + CHECK_GAIN[kind]) + F.when(near, CONTEXT_GAIN).otherwise(0.0)
+    return _checked(kind, x) & (F.round(score, 3) >= THRESHOLD)
 
 
 def _spans(kind: str, found: Column, pieces: Column) -> Column:
-    """Walk over matches and the text between them, keeping the spans that pass."""
+    """Walk over matches and the text between them, keeping the spans that pass.
+
+    The walk carries the last ``CONTEXT`` code points along; what follows a match is put together from the
+    next pieces and matches (three matches of a scored kind are longer than the context), so no span
+    is looked up in the whole text.
+    """
     none = F.array().cast(_SPAN)
+    scored = kind not in BASE
+    part = lambda xs, i: F.coalesce(F.get(xs, i), F.lit(""))
+
+    def pair(i: Column) -> Column:
+        behind = F.concat(*[p for k in (1, 2, 3) for p in (part(pieces, i + k), part(found, i + k))]) if scored else F.lit("")
+        return F.struct(F.get(found, i).alias("hit"), F.get(pieces, i).alias("piece"), F.substring(behind, 1, CONTEXT).alias("behind"))
 
-    def step(acc: Column, pair: Column) -> Column:
-        start = acc["pos"] + F.length(pair["piece"])
-        end = start + F.length(pair["hit"])
+    def step(acc: Column, x: Column) -> Column:
+        start = acc["pos"] + F.length(x["piece"])
+        end = start + F.length(x["hit"])
         span = F.array(F.struct(F.lit(kind).alias("kind"), start.alias("start"), end.alias("end")))
-        return F.struct(end.alias("pos"), F.when(_kept(kind, pair["hit"], pair["piece"]), F.concat(acc["out"], span)).otherwise(acc["out"]).alias("out"))
+        before = F.substring(F.concat(acc["tail"], x["piece"]), -CONTEXT, CONTEXT) if scored else F.lit("")
+        tail = F.substring(F.concat(acc["tail"], x["piece"], x["hit"]), -CONTEXT, CONTEXT) if scored else F.lit("")
+        kept = _kept(kind, x["hit"], before, x["behind"])
+        return F.struct(end.alias("pos"), tail.alias("tail"), F.when(kept, F.concat(acc["out"], span)).otherwise(acc["out"]).alias("out"))
 
-    pairs = F.zip_with(found, F.slice(pieces, 1, F.size(found)), lambda h, p: F.struct(h.alias("hit"), p.alias("piece")))
-    walked = F.aggregate(pairs, F.struct(F.lit(0).alias("pos"), none.alias("out")), step, lambda acc: acc["out"])
+    pairs = F.transform(F.sequence(F.lit(0), F.size(found) - 1), pair)
+    walked = F.aggregate(pairs, F.struct(F.lit(0).alias("pos"), F.lit("").alias("tail"), none.alias("out")), step, lambda acc: acc["out"])
     return F.when(F.size(found) == 0, none).otherwise(walked)
 
 
@@ -180,17 +190,15 @@ def _sql_spans(kind: str) -> str:
         ok = f"length({dg}) BETWEEN 9 AND 15"
     else:
         check = f"{mod.replace('pl', pl)} = 1" if kind == "iban" else "regexp_matches(hit, '[0-9]') AND regexp_matches(hit, '[A-Za-z]')"
-        ok = (
-            f"round({PRIOR[kind]} + CASE WHEN {check} THEN {CHECK_GAIN[kind]} ELSE 0 END + CASE WHEN "
-            f"regexp_matches(lower(right(piece, {CONTEXT})), '{CONTEXT_WORDS[kind]}') THEN {CONTEXT_GAIN} ELSE 0 END, 3) >= {THRESHOLD}"
-        )
+        sides = f"lower(substr(text, greatest(pos - {CONTEXT}, 0) + 1, least(pos, {CONTEXT}))) || chr(10) || lower(substr(text, pos + length(hit) + 1, {CONTEXT}))"
+        ok = f"{check} AND {PRIOR[kind] + CHECK_GAIN[kind]} + CASE WHEN regexp_matches({sides}, '{CONTEXT_WORDS[kind]}') THEN {CONTEXT_GAIN} ELSE 0 END >= {THRESHOLD} - 1e-9"
     pattern = PLAIN[kind]
     return f"""{kind}_m AS (
   SELECT rid, unnest(f) AS hit, unnest(p[1:len(f)]) AS piece, generate_subscripts(f, 1) AS i FROM (
     SELECT rid, regexp_extract_all(text, '{pattern}') AS f, string_split_regex(text, '{pattern}') AS p FROM d) WHERE len(f) > 0),
-{kind}_s AS (
-  SELECT rid, '{kind}:' || (ends - length(hit)) || ':' || ends AS span, ends - length(hit) AS start FROM (
-    SELECT *, CAST(sum(length(hit) + length(piece)) OVER (PARTITION BY rid ORDER BY i) AS BIGINT) AS ends FROM {kind}_m) WHERE {ok}),
+{kind}_p AS (
+  SELECT m.rid, hit, d.text, CAST(sum(length(hit) + length(piece)) OVER (PARTITION BY m.rid ORDER BY i) AS BIGINT) - length(hit) AS pos FROM {kind}_m m JOIN d ON d.rid = m.rid),
+{kind}_s AS (SELECT rid, '{kind}:' || pos || ':' || (pos + length(hit)) AS span, pos AS start FROM {kind}_p WHERE {ok}),
 {kind}_l AS (SELECT rid, count(*) AS n, string_agg(span, ',' ORDER BY start) AS spans FROM {kind}_s GROUP BY rid)"""
 
 
