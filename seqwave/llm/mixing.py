@@ -4,23 +4,27 @@ Sizes are words.  Sources in code-point order (null last) weigh 5, 2, 1, 5, ...
 ``budget`` times all words; a target stops at ``repeats`` times its source's size, and the excess is
 shared again by weight until no target is above.
 
-The mix is a row of slots of one block of words each.  Slot ``i`` takes the golden-ratio point
-``frac((i + 1) * phi)`` and goes to the source whose stretch of the cumulative targets holds it; the
-slots of a source are ranked, and rank ``r`` takes block ``r`` of the source's shuffled text (round
-and round).  A source gets exactly the slots that fill its target: slots beyond that are left out,
-and the few that the schedule owes (its discrepancy) come at the end.
+The mix is a row of slots.  Slot ``i`` takes the ``i``-th point of a low-discrepancy sequence (``golden``:
+``frac((i + 1) * phi)``, or ``corput``: the van der Corput point of ``i + 1``) and goes to the source whose
+stretch of the cumulative targets holds it.  The slots of a source are ranked, and rank ``r`` takes block
+``r`` of the source's shuffled text, which is cut into blocks of ``block`` words (the last one shorter),
+round and round.  There are as many slots as fill all targets, and what a source gets is what is drawn for
+it: ``taken`` counts the words of the blocks at the drawn ranks, so a source misses its target by the
+discrepancy of the sequence, a few blocks at any size of the mix, and so does every prefix of the mix.
+Slots that a source could only fill beyond ``repeats`` rounds stay empty.
 
 Ranks and running sums of a source are made in two levels (range of slots or hash range, then within
 it), so a source with a third of all rows is no task of its own.  Defined cases: null or empty text
 has size 0 and is never taken; null source is a source of its own; null ``doc_id`` and repeated rows
-count row by row; an empty table gives an empty result; extra columns are ignored.
+count row by row (``mix_documents`` gives repeated rows the other columns of one of them); an empty table
+gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
 
-import math
+from itertools import accumulate
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from seqwave.llm.common import WORD, reached, settle
@@ -30,6 +34,7 @@ WEIGHTS = (5, 2, 1)
 PHI32 = 2654435769
 SOURCES_MOST = 100_000
 GROUP = 1 << 16
+BLOCK, REPEATS = 64, 2
 
 
 def targets(sizes: list[int], budget: float = 1.5, repeats: int = 2) -> list[float]:
@@ -52,137 +57,146 @@ def targets(sizes: list[int], budget: float = 1.5, repeats: int = 2) -> list[flo
     return out
 
 
-def sized(docs: DataFrame, *more: str) -> DataFrame:
+def sized(docs: DataFrame) -> DataFrame:
     size = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long")
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), size.alias("size"), F.xxhash64("doc_id", "text").alias("shuffle"), *more)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), size.alias("size"), F.xxhash64(F.col("doc_id").cast("long"), F.col("text")).alias("shuffle"))
 
 
 def plan(sizes: DataFrame) -> list[dict]:
-    """Per source: its words, target, words taken, and slots; a checked, bounded driver table."""
+    """Per source: its words and target; a checked, bounded driver table."""
     rows = sizes.groupBy("source").agg(F.sum("size").alias("n")).limit(SOURCES_MOST + 1).collect()
     if len(rows) > SOURCES_MOST:
         raise ValueError(f"more than {SOURCES_MOST} sources; group them first")
     rows = sorted(((r["source"], int(r["n"])) for r in rows), key=lambda r: (r[0] is None, r[0] or ""))
     goal = targets([n for _, n in rows])
-    take = [int(t + 0.5) for t in goal]
-    return [{"source": s, "code": i, "n": n, "target": t, "take": k} for i, ((s, n), t, k) in enumerate(zip(rows, goal, take, strict=True))]
-
-
-def slots_of(n: int, take: int, block: int) -> int:
-    """Slots that take ``take`` words off blocks of ``block`` words, the last of a round shorter."""
-    return take // n * math.ceil(n / block) + math.ceil(take % n / block) if n else 0
-
-
-def schedule(docs: DataFrame, sources: list[dict], block: int) -> DataFrame:
-    """slot, code, rank, block_no, words: which block of which source stands where in the mix."""
-    spark = docs.sparkSession
-    want = [slots_of(s["n"], s["take"], block) for s in sources]
-    total = sum(want)
-    edges, run = [], 0
-    for w in want:
-        run += w
-        edges.append(run * (1 << 32) // total if total else 0)
-    table = [(s["code"], edges[i], w, s["n"], s["take"], -(-s["n"] // block)) for i, (s, w) in enumerate(zip(sources, want, strict=True))]
-    stretch = F.broadcast(spark.createDataFrame(table, "code int, edge long, want long, n long, take long, blocks long"))
-    point = F.pmod((F.col("slot") + 1) * F.lit(PHI32), F.lit(1 << 32))
-    code = F.least(reached(edges, point), F.lit(len(edges) - 1))  # the first stretch whose end lies beyond the point
-    drawn = spark.range(total).select(F.col("id").alias("slot")).select("slot", code.cast("int").alias("code"), F.floor(F.col("slot") / GROUP).alias("part"))
+    return [{"source": s, "code": i, "n": n, "target": t} for i, ((s, n), t) in enumerate(zip(rows, goal, strict=True))]
+
+
+def stretches(sources: list[dict], block: int) -> tuple[int, list[int]]:
+    """How many slots fill all targets, and where each source's stretch of the 32-bit points ends."""
+    want = [s["target"] * -(-s["n"] // block) / s["n"] if s["n"] else 0.0 for s in sources]
+    run = list(accumulate(want))
+    whole = run[-1] if run else 0.0
+    return int(whole + 0.5), [int(x / whole * (1 << 32) + 0.5) if whole else 0 for x in run]
+
+
+def point(slot: Column, points: str) -> Column:
+    """The low-discrepancy point of a slot, as an integer below 2 ** 32."""
+    i = slot + 1
+    if points == "golden":
+        return F.pmod(i * F.lit(PHI32), F.lit(1 << 32))
+    if points == "corput":  # the bits of i, mirrored
+        mask = (0x55555555, 0x33333333, 0x0F0F0F0F, 0x00FF00FF, 0x0000FFFF)
+        x = F.pmod(i, F.lit(1 << 32))
+        for k, m in enumerate(mask):
+            x = F.shiftleft(x.bitwiseAND(F.lit(m).cast("long")), 1 << k).bitwiseOR(F.shiftright(x, 1 << k).bitwiseAND(F.lit(m).cast("long")))
+        return x
+    raise ValueError("points are golden or corput")
+
+
+def schedule(spark: SparkSession, sources: list[dict], block: int, points: str = "golden") -> DataFrame:
+    """slot, code, rank: which block (``rank`` modulo the source's blocks) of which source stands where."""
+    total, edges = stretches(sources, block)
+    code = F.least(reached(edges, point(F.col("id"), points)), F.lit(max(0, len(edges) - 1)))  # the first stretch whose end lies beyond the point
+    drawn = spark.range(total).select(F.col("id").alias("slot"), code.cast("int").alias("code"), F.floor(F.col("id") / GROUP).alias("part"))
     counted = drawn.groupBy("code", "part").agg(F.count("*").alias("k"))
     before = counted.select("code", "part", (F.sum("k").over(Window.partitionBy("code").orderBy("part")) - F.col("k")).alias("before"))
     ranked = drawn.select("*", (F.row_number().over(Window.partitionBy("code", "part").orderBy("slot")) - 1).alias("r"))
-    ranked = ranked.join(before, ["code", "part"]).select("slot", "code", (F.col("r") + F.col("before")).alias("rank"))
-    had = F.broadcast(counted.groupBy("code").agg(F.sum("k").alias("had")))
-    owed = (
-        stretch.join(had, "code", "left").withColumn("had", F.coalesce("had", F.lit(0)))
-        .where("want > had").select("code", F.explode(F.sequence(F.col("had"), F.col("want") - 1)).alias("rank"))
-        .select((F.lit(total) + F.col("rank")).alias("slot"), "code", "rank")
-    )
-    every = ranked.unionByName(owed).join(stretch, "code").where("rank < want")
-    no = F.pmod("rank", "blocks")
-    last_round = F.floor(F.col("rank") / F.col("blocks")) == F.floor(F.col("take") / F.col("n"))
-    upto = F.when(last_round, F.pmod("take", "n")).otherwise(F.col("n"))
-    words = F.least(F.lit(block), upto - no * block)
-    return every.select("slot", "code", "rank", no.alias("block_no"), words.alias("words"))
+    return ranked.join(before, ["code", "part"]).select("slot", "code", (F.col("r") + F.col("before")).alias("rank"))
+
+
+def drawn_ranks(spark: SparkSession, sources: list[dict], block: int, points: str) -> dict[int, int]:
+    """How many slots each source gets; a driver table of one row a source."""
+    total, edges = stretches(sources, block)
+    code = F.least(reached(edges, point(F.col("id"), points)), F.lit(max(0, len(edges) - 1))).cast("int")
+    return {r["code"]: r["k"] for r in spark.range(total).groupBy(code.alias("code")).agg(F.count("*").alias("k")).collect()}
 
 
 def placed(sizes: DataFrame, sources: list[dict]) -> DataFrame:
     """Every row with its start in its source's shuffled text (a two-level running sum)."""
     spark = sizes.sparkSession
-    codes = F.broadcast(spark.createDataFrame([(s["code"], s["source"], s["n"], s["target"], s["take"]) for s in sources], "code int, key string, n long, target double, take long"))
+    codes = F.broadcast(spark.createDataFrame([(s["code"], s["source"], s["n"], s["target"], s["drawn"]) for s in sources], "code int, key string, n long, target double, drawn long"))
     coded = sizes.join(codes, sizes["source"].eqNullSafe(codes["key"])).drop("key")
-    rows = coded.count() if sources else 0
-    ranges = max(16, -(-rows // 20_000))
+    ranges = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-sizes.count() // 20_000))
     # the hash range is read off the top bits, so ranges are stretches of the shuffled order
     cell = F.floor((F.shiftrightunsigned("shuffle", 33) * F.lit(ranges)) / F.lit(1 << 31)).cast("long")
     coded = coded.withColumn("cell", cell).withColumn("pos", F.shiftrightunsigned("shuffle", 33))
     sums = coded.groupBy("code", "cell").agg(F.sum("size").alias("k"))
     before = sums.select("code", "cell", (F.sum("k").over(Window.partitionBy("code").orderBy("cell")) - F.col("k")).alias("before"))
     inside = Window.partitionBy("code", "cell").orderBy("pos", "shuffle", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
-    run = coded.withColumn("run", F.sum("size").over(inside) - F.col("size")).withColumn("nth", F.count("*").over(inside))
+    run = coded.withColumn("run", F.sum("size").over(inside) - F.col("size"))
     return run.join(before, ["code", "cell"]).withColumn("start", F.col("before") + F.col("run")).drop("before", "run", "pos")
 
 
-def taken_rows(docs: DataFrame, block: int) -> tuple[DataFrame | None, list[dict]]:
-    """Every row with its place, its source's figures and the words that the mix takes of it."""
+def taken_rows(docs: DataFrame, block: int, points: str) -> tuple[DataFrame | None, list[dict]]:
+    """Every row with its place, its source's figures, the rounds and words that the drawn ranks take of it,
+    and how many slots they are.
+
+    A source's drawn ranks are whole rounds of its blocks and the first blocks of one more.
+    """
+    spark = docs.sparkSession
     sizes = settle(sized(docs))
     sources = plan(sizes)
     if not sources:
         return None, sources
-    at = settle(placed(sizes, sources))
-    slots = schedule(docs, sources, block)
-    served = slots.groupBy("code", "block_no").agg(F.sort_array(F.collect_list("words")).alias("served"))  # one per round
-    parts = at.where("size > 0").select(
-        "code", "cell", "nth", "start", "size",
-        F.explode(F.sequence(F.floor(F.col("start") / block), F.floor((F.col("start") + F.col("size") - 1) / block))).alias("block_no"),
-    )
-    lo, hi = F.greatest(F.col("start") - F.col("block_no") * block, F.lit(0)), F.least(F.col("start") + F.col("size") - F.col("block_no") * block, F.lit(block))
-    hit = F.aggregate("served", F.lit(0).cast("long"), lambda acc, w: acc + F.greatest(F.lit(0).cast("long"), F.least(hi, w) - lo))
-    taken = parts.join(served, ["code", "block_no"]).groupBy("code", "cell", "nth").agg(F.sum(hit).alias("taken"))
-    return at.join(taken, ["code", "cell", "nth"], "left").withColumn("taken", F.coalesce("taken", F.lit(0)).cast("long")), sources
-
-
-def mix(docs: DataFrame, block: int = 512) -> DataFrame:
-    """doc_id, size, source_size, target, taken (words of the row that the mix takes, repeats counted)."""
-    rows, _ = taken_rows(docs, block)
+    got = drawn_ranks(spark, sources, block, points)
+    for s in sources:
+        s["drawn"] = min(got.get(s["code"], 0), REPEATS * -(-s["n"] // block))
+    zero = F.lit(0).cast("long")
+    at = placed(sizes, sources).withColumn("blocks", F.ceil(F.col("n") / block))
+    at = at.withColumn("rounds", F.when(F.col("n") > 0, F.floor(F.col("drawn") / F.col("blocks"))).otherwise(zero))
+    at = at.withColumn("more", F.when(F.col("n") > 0, F.pmod("drawn", "blocks")).otherwise(zero))
+    first, last = F.floor(F.col("start") / block), F.floor((F.col("start") + F.col("size") - 1) / block)
+    part = F.greatest(zero, F.least(F.col("size"), F.col("more") * block - F.col("start")))
+    own = F.when(F.col("size") > 0, F.col("rounds") * (last - first + 1) + F.greatest(zero, F.least(last + 1, F.col("more")) - first)).otherwise(zero)
+    return settle(at.withColumns({"part": part, "taken": F.col("rounds") * F.col("size") + part, "slots": own, "first": first})), sources
+
+
+def mix(docs: DataFrame, block: int = BLOCK, points: str = "golden") -> DataFrame:
+    """doc_id, size, source_size, target, taken (words of the row that the mix takes, repeats counted),
+    first_slot (where the row first stands in the mix; null if it is not taken), slots (how many hold words of it)."""
+    rows, sources = taken_rows(docs, block, points)
     if rows is None:
-        return docs.sparkSession.createDataFrame([], "doc_id long, size long, source_size long, target double, taken long")
-    return rows.select("doc_id", "size", F.col("n").alias("source_size"), "target", "taken")
+        return docs.sparkSession.createDataFrame([], "doc_id long, size long, source_size long, target double, taken long, first_slot long, slots long")
+    slots = schedule(docs.sparkSession, sources, block, points).select("code", F.col("rank").alias("first"), F.col("slot").alias("first_slot"))
+    # a row of no words or beyond the drawn ranks asks for rank -1, which no source has
+    asked = rows.withColumn("first", F.when(F.col("taken") > 0, F.col("first")).otherwise(F.lit(-1)))
+    return asked.join(slots, ["code", "first"], "left").select("doc_id", "size", F.col("n").alias("source_size"), "target", "taken", "first_slot", "slots")
 
 
-def mix_documents(docs: DataFrame, block: int = 512) -> DataFrame:
-    """The mixed documents, columns as given: a row for each time a document is taken.
+def mix_documents(docs: DataFrame, block: int = BLOCK, points: str = "golden") -> DataFrame:
+    """The mixed documents in the order of the mix, columns as given: a row for each time a document is taken.
 
-    A source's last round ends inside one document, whose text is cut to the words taken (joined by
-    single spaces); ``n_chars``, if there is such a column, follows the text.  Rows are chosen where they
-    are read, by one border for each source; texts are not shuffled.
+    A document stands at the slot of its first word in each round.  A source's last round ends inside one
+    document, whose text is cut to the words taken (joined by single spaces); ``n_chars``, if there is such
+    a column, follows the text.  Texts are shuffled twice: to the slots of their document, and to their
+    stretch of the mix.
     """
-    rows, sources = taken_rows(docs, block)
+    rows, sources = taken_rows(docs, block, points)
     if rows is None:
         return docs
-    whole = F.floor(F.col("take") / F.col("n"))
-    short = rows.where("size > 0").withColumn("whole", whole).where("taken < (whole + 1) * size")
-    key = F.struct(F.shiftrightunsigned("shuffle", 33).alias("pos"), F.col("shuffle"), F.col("doc_id"))
-    border = short.groupBy("code").agg(F.min(F.struct(key.alias("key"), (F.col("taken") - F.col("whole") * F.col("size")).alias("part"))).alias("b"))
-    found = {r["code"]: r["b"] for r in border.collect()}  # one row a source; their number was checked
-    table = []
-    for s in sources:
-        b = found.get(s["code"])
-        if s["n"]:
-            table.append((s["source"], s["take"] // s["n"], *((None,) * 4 if b is None else (b["key"]["pos"], b["key"]["shuffle"], b["key"]["doc_id"], b["part"]))))
-    mark = "__mix_"
-    borders = F.broadcast(docs.sparkSession.createDataFrame(table, f"{mark}source string, {mark}whole long, {mark}pos long, {mark}hash long, {mark}id long, {mark}part long"))
-    at = docs.join(borders, F.col("source").cast("string").eqNullSafe(F.col(f"{mark}source")))
-    h = F.xxhash64("doc_id", "text")
-    own = F.struct(F.shiftrightunsigned(h, 33).alias("a"), h.alias("b"), F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("c"))
-    edge = F.struct(F.col(f"{mark}pos").alias("a"), F.col(f"{mark}hash").alias("b"), F.coalesce(F.col(f"{mark}id"), F.lit(-(1 << 63))).alias("c"))
+    spark, mark = docs.sparkSession, "__mix_"
+    total, _ = stretches(sources, block)
+    rounds = F.concat(
+        F.transform(F.sequence(F.lit(0).cast("long"), F.col("rounds")), lambda t: F.struct(t.alias("t"), F.when(t < F.col("rounds"), F.col("size")).otherwise(F.col("part")).alias("words")))
+    )
+    stands = rows.where("taken > 0").select("doc_id", "shuffle", "code", "size", "blocks", "first", F.explode(rounds).alias("x")).where("x.words > 0")
+    stands = stands.select("doc_id", "shuffle", "code", "size", (F.col("x.t") * F.col("blocks") + F.col("first")).alias("rank"), F.col("x.words").alias("words"))
+    slots = schedule(spark, sources, block, points)
+    found = stands.join(slots, ["code", "rank"]).groupBy("doc_id", "shuffle").agg(F.max("size").alias("size"), F.collect_list(F.struct("slot", "words")).alias("stands"))  # REPEATS for each repeated row
+    found = found.select(F.col("doc_id").alias(f"{mark}id"), F.col("shuffle").alias(f"{mark}hash"), F.col("size").alias(f"{mark}size"), F.col("stands").alias(f"{mark}stands"))
+    again = settle(rows.groupBy("doc_id", "shuffle").count().where("count > 1").select(F.col("shuffle").alias(f"{mark}key")).distinct())
+    keyed = docs.withColumn(f"{mark}key", F.xxhash64(F.col("doc_id").cast("long"), F.col("text")))
+    if not again.isEmpty():
+        twice = keyed.join(again, f"{mark}key", "left_semi").dropDuplicates(["doc_id", "text"])
+        keyed = keyed.join(again, f"{mark}key", "left_anti").unionByName(twice)
+    same = (F.col(f"{mark}key") == F.col(f"{mark}hash")) & F.col("doc_id").cast("long").eqNullSafe(F.col(f"{mark}id"))
+    out = keyed.join(found, same).withColumn(f"{mark}at", F.explode(f"{mark}stands"))
     words = F.regexp_extract_all("text", F.lit(WORD), F.lit(0))
-    ended = F.when(F.col(f"{mark}pos").isNull() | (own < edge), F.lit(-1)).when(own == edge, F.col(f"{mark}part")).otherwise(F.lit(0))
-    # pieces of a row: whole copies, then -1 for one more whole copy or the words of a cut one
-    copies = F.concat(F.array_repeat(F.lit(-1).cast("long"), F.col(f"{mark}whole").cast("int")), F.when(ended == 0, F.array().cast("array<long>")).otherwise(F.array(ended.cast("long"))))
-    some = F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)) > 0
-    out = at.where(some).withColumn(f"{mark}take", F.explode(copies))
-    text = F.when(F.col(f"{mark}take") < 0, F.col("text")).otherwise(F.array_join(F.slice(words, 1, F.greatest(F.col(f"{mark}take"), F.lit(1)).cast("int")), " "))
-    out = out.withColumn("text", text)
+    cut = F.array_join(F.slice(words, 1, F.col(f"{mark}at.words").cast("int")), " ")
+    out = out.withColumn("text", F.when(F.col(f"{mark}at.words") >= F.col(f"{mark}size"), F.col("text")).otherwise(cut))
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return out.select(*docs.columns)
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    stretch = F.floor(F.col(f"{mark}at.slot") * parts / max(1, total)).cast("int")
+    return out.repartitionById(parts, stretch).sortWithinPartitions(F.col(f"{mark}at.slot"), f"{mark}hash").select(*docs.columns)

@@ -1,6 +1,7 @@
 """The training-data operators against brute-force versions, on small tables with every odd case."""
 
 import hashlib
+import math
 import random
 import re
 import zlib
@@ -82,6 +83,39 @@ def test_pii(spark):
     assert clean[key[PRIVATE[2]]] == "[CARD] and 4111-1111-1111-1112" and clean[key[PRIVATE[3]]] == "[PHONE], +49" and pii.redact(df).columns == df.columns
 
 
+SCORED = {
+    "bank DE00370400440532013001": [], "my bank: DE89370400440532013000.": [("iban", 9, 31)], "DE89370400440532013000": [("iban", 0, 22)],
+    "keys: aaaaaaaaaaaaaaaaaaaaa1 bbbbbbbbbbbbbbbbbbbbb2": [("secret", 6, 28), ("secret", 29, 51)],
+    "é aaaaaaaaaaaaaaaaaaaaa1 is the token": [("secret", 2, 24)], "aaaaaaaaaaaaaaaaaaaaa1 " + "x" * 40 + " token": [], "token aaaaaaaaaaaaaaaaaaaaaaaa": [],
+    "token" + " " * 28 + "aaaaaaaaaaaaaaaaaaaaa1": [], "token" + " " * 27 + "aaaaaaaaaaaaaaaaaaaaa1": [("secret", 32, 54)],
+}
+
+
+def scored_spans(t):
+    """Spans of the scored kinds by plain Python: the check, then context words on both sides."""
+    out = []
+    for kind in ("iban", "secret"):
+        for m in re.finditer(pii.PLAIN[kind], t or ""):
+            x = m[0].replace(" ", "")
+            ok = int("".join(str(int(c, 36)) for c in x[4:] + x[:4])) % 97 == 1 if kind == "iban" else bool(re.search("[0-9]", x) and re.search("[A-Za-z]", x))
+            sides = (t[max(0, m.start() - pii.CONTEXT) : m.start()].lower(), t[m.end() : m.end() + pii.CONTEXT].lower())
+            score = pii.PRIOR[kind] + pii.CHECK_GAIN[kind] + pii.CONTEXT_GAIN * any(re.search(pii.CONTEXT_WORDS[kind], s) for s in sides)
+            if ok and round(score, 3) >= pii.THRESHOLD:
+                out.append((kind, m.start(), m.end()))
+    return out
+
+
+def test_pii_checks_and_context(spark):
+    r = random.Random(14)
+    bits = ["token ", "key", " bank ", "DE89370400440532013000", "GB82 WEST 1234 5698 7654 32", "DE00370400440532013001", "a1b2c3d4e5f6a7b8c9d0e1", "q" * 22, " and so on ", "é", "\n", ", "]
+    texts = [*SCORED, *ODD, *PRIVATE, *("".join(r.choices(bits, k=r.randint(1, 14))) for _ in range(300))]
+    for t, want in SCORED.items():
+        assert scored_spans(t) == want, t
+    got = {x["doc_id"]: x["spans"] for x in pii.find(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    for i, t in enumerate(texts):
+        assert got[i] == ",".join(f"{k}:{a}:{b}" for k, a, b in [*base_spans(t), *scored_spans(t)]), t
+
+
 def test_pii_random_strings(spark):
     r = random.Random(4)
     texts = ["".join(r.choice("+@.-_ 0123456789ab()é") for _ in range(r.randint(1, 80))) for _ in range(400)]
@@ -437,47 +471,82 @@ def test_targets():
     assert sum(t) == pytest.approx(1.5 * 77) and all(x <= 2 * n for x, n in zip(t, [7, 0, 55, 3, 12]))
 
 
-def test_mix(docs, empty):
-    got = mixing.mix(docs, block=16).collect()
-    assert len(got) == docs.count()
-    assert Counter(map(tuple, got)) == Counter(map(tuple, mixing.mix(docs, block=16).collect()))
-    size = {r["doc_id"]: len(words(r["text"])) for r in docs.collect()}
+def by_hand(docs, block, points="golden"):
+    """Per row (by id and text): words taken, slots, first slot; and the sources in slot order, walked slot by slot."""
+    rows = sorted(mixing.sized(docs).collect(), key=lambda r: (r["shuffle"] % (1 << 64) >> 33, r["shuffle"], r["doc_id"] is not None, r["doc_id"] or 0, r["size"]))
+    own = Counter()
+    for r in rows:
+        own[r["source"]] += r["size"]
+    names = sorted(s for s in own if s is not None) + [None] * (None in own)
+    goal = mixing.targets([own[s] for s in names])
+    streams = {s: [i for i, r in enumerate(rows) if r["source"] == s for _ in range(r["size"])] for s in names}
+    want = [t * math.ceil(own[s] / block) / own[s] if own[s] else 0 for s, t in zip(names, goal)]
+    ends = [sum(want[: k + 1]) / sum(want) for k in range(len(want))] if sum(want) else []
+    taken, slots, first, drawn, walk = Counter(), Counter(), {}, Counter(), []
+    for i in range(int(sum(want) + 0.5)):
+        x = (i + 1) * mixing.PHI32 % (1 << 32) if points == "golden" else int(f"{i + 1:032b}"[::-1], 2)
+        s = names[min(sum(int(e * (1 << 32) + 0.5) <= x for e in ends), len(names) - 1)]
+        n = math.ceil(own[s] / block)
+        if n and drawn[s] < 2 * n:
+            k = drawn[s] % n
+            held = streams[s][k * block : (k + 1) * block]
+            taken.update(held)
+            slots.update(set(held))
+            for j in held:
+                first.setdefault(j, i)
+            drawn[s] += 1
+            walk.append(s)
+    return [(r["doc_id"], r["size"], taken[i], first.get(i), slots[i]) for i, r in enumerate(rows)], walk, dict(zip(names, goal)), own
+
+
+@pytest.mark.parametrize("points,block", [("golden", 16), ("corput", 16), ("golden", 64)])
+def test_mix_equals_a_walk_over_the_slots(docs, empty, points, block):
+    got = mixing.mix(docs, block, points)
+    want, walk, goal, own = by_hand(docs, block, points)
+    rows = got.collect()
+    assert Counter((r["doc_id"], r["size"], r["taken"], r["first_slot"], r["slots"]) for r in rows) == Counter(want)
+    assert Counter(rows) == Counter(got.collect()) and all(0 <= r["taken"] <= 2 * r["size"] for r in rows)
     source = {r["doc_id"]: r["source"] for r in docs.collect()}
-    taken, target, own = Counter(), {}, Counter()
-    for r in got:
-        assert r["size"] == size[r["doc_id"]] and 0 <= r["taken"] <= 2 * r["size"]
+    taken = Counter()
+    for r in rows:
         taken[source[r["doc_id"]]] += r["taken"]
-        own[source[r["doc_id"]]] += r["size"]
-        target[source[r["doc_id"]]] = (r["target"], r["source_size"])
-    names = sorted((s for s in own if s is not None)) + [None] * (None in own)
-    want = mixing.targets([own[s] for s in names])
-    for s, t in zip(names, want):
-        assert target[s] == (pytest.approx(t), own[s]) and abs(taken[s] - t) <= 1
-    assert mixing.mix(empty).count() == 0
+        assert r["target"] == pytest.approx(goal[source[r["doc_id"]]]) and r["source_size"] == own[source[r["doc_id"]]]
+    assert all(abs(taken[s] - t) <= 4 * block for s, t in goal.items())
+    # every prefix of the mix has the target shares, to within a few slots
+    for n in range(1, len(walk), 7):
+        held = Counter(walk[:n])
+        assert all(abs(held[s] - n * t * math.ceil(own[s] / block) / own[s] / len(walk)) <= 4 for s, t in goal.items() if own[s])
+    assert mixing.mix(empty).count() == 0 and mixing.mix_documents(empty).count() == 0
+
+
+def test_the_point_sequence_decides(docs):
+    golden, corput = (mixing.mix(docs, 16, p) for p in ("golden", "corput"))
+    assert {(r["doc_id"], r["first_slot"]) for r in golden.collect()} != {(r["doc_id"], r["first_slot"]) for r in corput.collect()}
+    assert Counter(r["taken"] for r in golden.collect()) != Counter(r["taken"] for r in corput.collect())
+    order = [[r["doc_id"] for r in mixing.mix_documents(docs, 16, p).collect()] for p in ("golden", "corput")]
+    assert order[0] != order[1]
+    with pytest.raises(ValueError, match="golden or corput"):
+        mixing.mix(docs, 16, "other")
 
 
 def test_mixed_documents(spark, docs):
-    d = docs.dropDuplicates(["doc_id", "text"])
-    out = mixing.mix_documents(d, block=16)
-    assert out.columns == d.columns
-    want = {r["doc_id"]: r["taken"] for r in mixing.mix(d, block=16).collect()}
-    got = Counter()
-    for r in out.collect():
-        got[r["doc_id"]] += len(words(r["text"]))
-        assert r["n_chars"] == len(r["text"])
-    assert {k: v for k, v in want.items() if v} == dict(got)
-
-
-def test_schedule_is_even(docs):
-    sizes = mixing.sized(docs)
-    sources = mixing.plan(sizes)
-    slots = [(r["slot"], r["code"], r["rank"]) for r in mixing.schedule(docs, sources, 64).orderBy("slot").collect()]
-    for s in sources:
-        ranks = sorted(r for _, c, r in slots if c == s["code"])
-        assert ranks == list(range(mixing.slots_of(s["n"], s["take"], 64)))
-    half = Counter(c for _, c, _ in slots[: len(slots) // 2])
-    every = Counter(c for _, c, _ in slots)
-    assert all(abs(half[c] - every[c] / 2) <= 0.1 * len(slots) for c in every)
+    for d in (docs.dropDuplicates(["doc_id", "text"]), docs):
+        out = mixing.mix_documents(d, block=16)
+        assert out.columns == d.columns
+        rows = mixing.mix(d, block=16).collect()
+        want, got = Counter(), Counter()
+        for r in rows:
+            want[r["doc_id"]] += r["taken"]
+        at = {}
+        for k, r in enumerate(out.collect()):
+            got[r["doc_id"]] += len(words(r["text"]))
+            at.setdefault(r["doc_id"], k)
+            assert r["n_chars"] == len(r["text"])
+        assert {k: v for k, v in want.items() if v} == dict(got)
+    # rows come in the order of their first slots
+    first = {r["doc_id"]: r["first_slot"] for r in rows if r["taken"]}
+    line = [first[i] for i in sorted(at, key=at.get)]
+    assert line == sorted(line)
 
 
 def test_url_filters(spark):
@@ -520,5 +589,5 @@ def test_pipeline_stages(spark, tmp_path):
     if 1000 in kept:
         assert "[EMAIL]" in seen["pii"].where("doc_id = 1000").first()["text"]
     n = F.coalesce(F.sum(F.regexp_count("text", F.lit(r"[^\x20\x09-\x0D]+"))), F.lit(0))
-    assert abs(seen["mixing"].agg(n).first()[0] - 1.5 * seen["pii"].agg(n).first()[0]) <= 3
+    assert abs(seen["mixing"].agg(n).first()[0] - 1.5 * seen["pii"].agg(n).first()[0]) <= 6 * mixing.BLOCK
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == seen["packing"].count()
