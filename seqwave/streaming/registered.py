@@ -5,20 +5,19 @@ Results of windows and boxes still open when the input ends stay in state, as in
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 from seqwave.functions.alphabet import EVENTS
 from seqwave.plans.registry import query
+from seqwave.plans.settling import shared_folder
 from seqwave.streaming import streams
 
 
 def folder(spark: SparkSession) -> str:
     """A fresh checkpoint folder in the cluster's shared place."""
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="seqwave-")
-    return f"{base}/stream-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
