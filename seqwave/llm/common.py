@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import ctypes
-import tempfile
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,6 +11,8 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from seqwave.plans.settling import settle  # noqa: F401
+
 #: A word is a run of characters other than these (fixed pattern).
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -36,18 +37,6 @@ def small_batches(spark: SparkSession, rows: int = 2000) -> None:
         spark.conf.set(key, rows)
 
 
-def settle(df: DataFrame) -> DataFrame:
-    """Cut the lineage with a reliable checkpoint in the cluster's shared folder.
-
-    The folder is the session's ``spark.checkpoint.dir``; only where that is unset
-    (tests, a notebook) a temporary one is made.
-    """
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="seqwave-"))
-    return df.checkpoint(eager=True)
-
-
 def texts_of(batch: pa.RecordBatch, name: str = "text") -> pa.Array:
     """The text column with nulls as empty strings and 64-bit offsets."""
     return pc.fill_null(batch.column(name).cast(pa.large_string()), "")

@@ -6,7 +6,8 @@ equations cell by cell, so only one matrix of fixed size reaches the driver.  Th
 rows, counted in bins, are calibrated by isotonic regression.
 
 Defined cases: null text counts as empty and is scored like any text; repeated rows score alike; a
-label given twice counts as its mean; without usable labels every score is 0.5; an empty table gives
+label given twice counts as its mean; the fit takes at most ``LABELLED_MOST`` labelled rows, those with the
+smallest hash of their id; without usable labels every score is 0.5; an empty table gives
 an empty result.  ``score`` ignores extra columns, ``keep_good`` keeps all columns as they are.
 """
 
@@ -26,6 +27,7 @@ from seqwave.llm.quality_rules import CLOSERS, FUNCTION_WORDS, LOWER, SYMBOLS, U
 STATISTICS = 16
 FEATURES = 128
 BINS = 1024
+LABELLED_MOST = 200_000
 DIGITS = b"0123456789"
 PUNCTUATION = b".,;:?'\"()-"
 _rng = np.random.default_rng(20240117)
@@ -131,10 +133,15 @@ def measure(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(_measured, "doc_id long, x binary")
 
 
-def fit(stats: DataFrame, labels: DataFrame, target: str, ridge: float = 1e-3) -> Model:
-    """Fit on every labelled row of ``stats`` that is not held out (crc32 of the id mod 3 is 1)."""
+def known_labels(labels: DataFrame, target: str) -> DataFrame:
+    """doc_id, y of the labels that may be learned from (crc32 of the id mod 3 is not 1), a bounded number."""
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(target).cast("double").alias("y")).where("y is not null and doc_id is not null")
     known = known.where(~held_out(F.col("doc_id"), 3, 1)).groupBy("doc_id").agg(F.avg("y").alias("y"))
+    return F.broadcast(settle(known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(LABELLED_MOST)))
+
+
+def fit(stats: DataFrame, known: DataFrame, ridge: float = 1e-3) -> Model:
+    """Fit on the rows of ``stats`` that have a known label."""
     rows = settle(stats.join(known, "doc_id").select("x", "y"))
     d = STATISTICS
     moments = _cells(rows, lambda x, y: np.concatenate([[float(len(x))], x.sum(0), (x * x).sum(0)]))
@@ -188,12 +195,14 @@ def _filter(model: Model):
 def score(docs: DataFrame, labels: DataFrame, target: str = "quality") -> DataFrame:
     """doc_id, held_out, score, predicted for every row of ``docs``."""
     stats = settle(measure(docs))
-    model = fit(stats, labels, target)
+    model = fit(stats, known_labels(labels, target))
     scored = stats.mapInArrow(_scorer(model), "doc_id long, score double, predicted int")
     return scored.select("doc_id", held_out(F.col("doc_id"), 3, 1).alias("held_out"), "score", "predicted")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, target: str = "quality") -> DataFrame:
     """The rows of ``docs`` whose score is at least 0.5, with all their columns."""
-    model = fit(measure(docs), labels, target)
+    known = known_labels(labels, target)
+    asked = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(known.select("doc_id"), "doc_id", "left_semi")
+    model = fit(measure(asked), known)
     return docs.mapInArrow(_filter(model), docs.schema)
