@@ -33,6 +33,7 @@ from seqwave.llm.components import components
 
 SAMPLES = 128
 PERIOD = 4096
+STRETCH = 1 << 20
 PER_CELL, CELLS_MOST = 1000, 10_000
 #: Documents in one side of a block of the exhaustive comparison.
 BLOCK = 256
@@ -55,10 +56,10 @@ _STEPS: dict[int, np.ndarray] = {}
 
 
 def sampled_steps(scale: int) -> np.ndarray:
-    """The sampled steps below ``2 ** scale``, rising."""
+    """The sampled steps below ``2 ** scale``, rising; drawn in runs, so long walks take no more memory."""
     if scale not in _STEPS:
-        steps = np.arange(1 << scale)
-        _STEPS[scale] = np.flatnonzero(_priority(steps) < SAMPLES / (1 << scale))
+        runs = (np.arange(k, min(k + STRETCH, 1 << scale)) for k in range(0, 1 << scale, STRETCH))
+        _STEPS[scale] = np.concatenate([x[_priority(x) < SAMPLES / (1 << scale)] for x in runs])
     return _STEPS[scale]
 
 
