@@ -42,14 +42,15 @@ def load_tokenizer(path: str):
 
 
 def by_bytes(items: list[str], most: int = 1 << 20) -> Iterator[list[str]]:
-    """Consecutive items in batches of at most ``most`` characters (one item at least)."""
+    """Consecutive items in batches of at most ``most`` bytes of UTF-8 (one item at least)."""
     batch, size = [], 0
     for x in items:
-        if batch and size + len(x) > most:
+        n = len(x) if x.isascii() else len(x.encode("utf-8", "surrogatepass"))
+        if batch and size + n > most:
             yield batch
             batch, size = [], 0
         batch.append(x)
-        size += len(x)
+        size += n
     if batch:
         yield batch
 
