@@ -36,7 +36,7 @@ def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet")
-    return url_filters.judge(url_filters.dated_pages(pages), url_filters.dated_entries(spark))
+    return url_filters.judge(url_filters.dated_pages(pages), url_filters.dated_entries(pages))
 
 
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -56,34 +56,43 @@ def judge(pages: DataFrame, entries: DataFrame) -> DataFrame:
     )
 
 
-#: The dated list of the registered query: (domain, action, since).
-ENTRIES = (
-    ("spam-farm.example.org", "block", "2024-02-01"),
-    ("spam-farm.example.org", "clear", "2024-05-15"),
-    ("spam-farm.example.org", "block", "2024-08-01"),
-    ("adult-x.example.net", "block", "2024-03-10"),
-    ("malware-dl.example.com", "block", "2024-01-05"),
-    ("example.org", "block", "2024-10-01"),
-    ("example.org", "clear", "2024-11-01"),
-    ("blog.thersh.example.org", "allow", "2024-09-15"),
-    ("tionsh.example.net", "block", "2024-06-01"),
-    ("blog.tionsh.example.net", "allow", "2024-06-15"),
-    ("tionsh.example.net", "clear", "2024-07-01"),
-)
 #: Captures carry no day in the given table: page ``n`` counts as fetched on day ``n mod 366`` of 2024.
 FIRST_DAY, DAYS = "2024-01-01", 366
+#: The dated list of the registered query is derived from the hosts that occur, so it grows with them: a number
+#: from the digest of a host says whether it is blocked (and cleared later), allowed, or its parent domain blocked,
+#: and from which day; every other domain is written in capitals.
+BLOCKED, ALLOWED, PARENT, CAPITALS = 3, 7, 5, 2
+
+
+def dated_entries(pages: DataFrame) -> DataFrame:
+    """domain, action, since of the list that the registered query uses."""
+    hosts = pages.select(host_of(F.col("url")).alias("host")).where("host <> ''").distinct()
+    v = F.conv(F.substring(F.md5("host"), 1, 5), 16, 10).cast("int")
+    own = lambda action, day: F.struct(F.col("host").alias("domain"), F.lit(action).alias("action"), day.alias("day"))
+    parent = F.struct(F.substring_index("host", ".", -2).alias("domain"), F.lit("block").alias("action"), F.pmod(v, F.lit(300)).alias("day"))
+    none = F.array().cast("array<struct<domain:string,action:string,day:int>>")
+    when = lambda n, *rows: F.when(F.pmod(v, F.lit(n)) == 0, F.array(*rows)).otherwise(none)
+    day = F.pmod(v, F.lit(DAYS))
+    rows = F.concat(when(BLOCKED, own("block", day), own("clear", day + F.pmod(v, F.lit(97)) + 1)), when(ALLOWED, own("allow", day)), when(PARENT, parent))
+    made = hosts.select(F.explode(rows).alias("e"), (F.pmod(v, F.lit(CAPITALS)) == 0).alias("big"))
+    return made.select(F.when(F.col("big"), F.upper("e.domain")).otherwise(F.col("e.domain")).alias("domain"), "e.action", F.date_add(F.lit(FIRST_DAY).cast("date"), F.col("e.day")).alias("since"))
 
 
 def sql() -> str:
-    rows = ", ".join(f"('{d}', '{a}', DATE '{s}')" for d, a, s in ENTRIES)
-    return f"""WITH entries(domain, action, since) AS (VALUES {rows}),
-rules AS (SELECT * FROM (SELECT *, lead(since) OVER (PARTITION BY domain ORDER BY since) AS until FROM entries) WHERE action <> 'clear'),
-captures AS (
-  SELECT page_id, rtrim(regexp_replace(regexp_replace(lower(regexp_extract(coalesce(url, ''), '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)', 1)), '^.*@', ''), ':[0-9]*$', ''), '.') AS host,
-    DATE '{FIRST_DAY}' + CAST(page_id % {DAYS} AS INT) AS fetched FROM pages),
+    host = "rtrim(regexp_replace(regexp_replace(lower(regexp_extract(coalesce(url, ''), '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)', 1)), '^.*@', ''), ':[0-9]*$', ''), '.')"
+    return f"""WITH captures AS (SELECT page_id, {host} AS host, DATE '{FIRST_DAY}' + CAST(page_id % {DAYS} AS INT) AS fetched FROM pages),
+hosts AS (SELECT DISTINCT host, CAST('0x' || substr(md5(host), 1, 5) AS INT) AS v FROM captures WHERE host <> ''),
+listed AS (
+  SELECT v, host AS domain, 'block' AS action, v % {DAYS} AS day FROM hosts WHERE v % {BLOCKED} = 0
+  UNION ALL SELECT v, host, 'clear', v % {DAYS} + v % 97 + 1 FROM hosts WHERE v % {BLOCKED} = 0
+  UNION ALL SELECT v, host, 'allow', v % {DAYS} FROM hosts WHERE v % {ALLOWED} = 0
+  UNION ALL SELECT v, array_to_string(list_slice(string_split(host, '.'), -2, -1), '.'), 'block', v % 300 FROM hosts WHERE v % {PARENT} = 0),
+entries AS (SELECT CASE WHEN v % {CAPITALS} = 0 THEN upper(domain) ELSE domain END AS domain, action, DATE '{FIRST_DAY}' + CAST(day AS INT) AS since FROM listed),
+one AS (SELECT lower(domain) AS domain, since, max(action) AS action FROM entries GROUP BY ALL),
+rules AS (SELECT * FROM (SELECT *, lead(since) OVER (PARTITION BY domain ORDER BY since) AS until FROM one) WHERE action <> 'clear'),
 hits AS (
   SELECT c.page_id, r.*, row_number() OVER (PARTITION BY c.page_id ORDER BY length(r.domain) DESC) AS nth
-  FROM captures c JOIN rules r ON (c.host = r.domain OR c.host LIKE '%.' || r.domain) AND r.since <= c.fetched AND (r.until IS NULL OR c.fetched < r.until))
+  FROM captures c JOIN rules r ON (c.host = r.domain OR ends_with(c.host, '.' || r.domain)) AND r.since <= c.fetched AND (r.until IS NULL OR c.fetched < r.until))
 SELECT c.page_id, c.host, CAST(c.fetched AS VARCHAR) AS fetched, coalesce(h.action = 'block', false) AS blocked, h.domain AS rule_domain, CAST(h.since AS VARCHAR) AS rule_since
 FROM captures c LEFT JOIN hits h ON h.page_id = c.page_id AND h.nth = 1"""
 
@@ -91,8 +100,3 @@ FROM captures c LEFT JOIN hits h ON h.page_id = c.page_id AND h.nth = 1"""
 def dated_pages(pages: DataFrame) -> DataFrame:
     day = F.date_add(F.lit(FIRST_DAY).cast("date"), F.pmod("page_id", F.lit(DAYS)).cast("int"))
     return pages.select("page_id", "url", day.alias("fetched"))
-
-
-def dated_entries(spark) -> DataFrame:
-    rows = [(d, a, s) for d, a, s in ENTRIES]
-    return spark.createDataFrame(rows, "domain string, action string, since string").withColumn("since", F.col("since").cast("date"))

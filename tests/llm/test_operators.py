@@ -379,6 +379,35 @@ def test_similar_pairs_join_what_all_pairs_join(spark):
         assert all(find(prints[rows[a][0]]) == find(prints[rows[b][0]]) for a, b in copies)
 
 
+def test_steps_of_long_walks_are_drawn_in_runs(monkeypatch):
+    whole = fingerprints.sampled_steps(14).tolist()
+    monkeypatch.setattr(fingerprints, "_STEPS", {})
+    monkeypatch.setattr(fingerprints, "STRETCH", 1000)
+    assert fingerprints.sampled_steps(14).tolist() == whole and len(whole) > 64
+
+
+def test_walk_by_hand():
+    """The bytes of a fingerprint, walked one step at a time over one text."""
+    r = random.Random(15)
+    for t in [prose(r, 40), "ab", "é" * 70, "x" * 1000]:
+        codes = [ord(c) for c in t]
+        scale, at, met = fingerprints.scale_of(len(t)), 0, {}
+        for step in range(1 << scale):
+            if at >= len(t):
+                break
+            met[step] = at
+            at += int(fingerprints._BITS[step % fingerprints.PERIOD][(codes[at] ^ codes[at] >> 8) & 255])
+        got = bytes.fromhex(fingerprints.fingerprints([t])[0].split(":")[1])
+        steps = fingerprints.sampled_steps(scale).tolist()
+        assert len(got) == len(steps)
+        place = {}
+        for k, step in enumerate(steps):
+            if step not in met:
+                assert got[k] == 0
+            else:  # one place of a text gives one byte, whatever step comes there
+                assert place.setdefault(met[step], got[k]) == got[k]
+
+
 def test_reached(spark):
     marks = [3, 7, 7, 20]
     got = [r[0] for r in spark.range(0, 25).select(reached(marks, F.col("id"))).collect()]
