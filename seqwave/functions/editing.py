@@ -64,6 +64,25 @@ def myers(pattern: str, text: str, free_start: bool = False):
     return out
 
 
+def codes(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+
+
+def column_distances(pattern: str, text: str, free_start: bool = False) -> list[int]:
+    """The same as ``myers`` by columns of dynamic programming, each one a few vector steps.
+
+    Deletions run down a column: their running minimum is that of the values less their row.
+    """
+    p, rows = codes(pattern), np.arange(len(pattern) + 1)
+    column, out = rows.copy(), [len(pattern)]
+    for e, c in enumerate(codes(text).tolist(), 1):
+        new = np.minimum(column + 1, np.concatenate([[0 if free_start else e], column[:-1] + (p != c)]))
+        new[0] = 0 if free_start else e
+        column = np.minimum.accumulate(new - rows) + rows
+        out.append(int(column[-1]))
+    return out
+
+
 def _table(a: str, b: str, w_ins: float, w_del: float, score) -> tuple[np.ndarray, np.ndarray]:
     """Costs and moves (0 match or replace, 1 delete, 2 insert; ties in this order)."""
     cost = np.zeros((len(a) + 1, len(b) + 1))

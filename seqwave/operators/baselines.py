@@ -6,27 +6,22 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from seqwave.functions.alphabet import Alphabet
 from seqwave.functions.editing import myers
 from seqwave.operators.index import cumulative
 from seqwave.plans.pieces import Query, query_table
+from seqwave.sources.adapters import reaching
 
 
 def _rows(b: pa.RecordBatch) -> Iterator[tuple]:
     yield from zip(*(b.column(x).to_pylist() for x in ("seq_id", "chunk_no", "start", "body", "halo", "seq_len")), strict=True)
 
 
-def covered(t: Column, least: Column) -> Column:
-    """The text ``t``, which must hold ``least`` letters: an answer across a chunk's border may not be lost."""
-    message = F.concat(F.lit("chunks need a longer halo for this query: "), (least - F.length(t)).cast("string"), F.lit(" letters are missing"))
-    return F.when(F.length(t) >= least, t).otherwise(F.raise_error(message).cast("string"))
-
-
 def check_cover(text: str, own: int, m: int, rest: int) -> None:
-    """The same for a text whose first ``own`` letters start windows of ``m``; ``rest``: letters up to the string's end."""
+    """A text whose first ``own`` letters start windows of ``m`` must hold them whole; ``rest``: letters up to the string's end."""
     if len(text) < min(own + m - 1, rest):
         raise ValueError(f"chunks need a halo of {m - 1} letters for this query")
 
@@ -83,14 +78,22 @@ def _scanner(queries: list[Query], ends):
 SCAN = "query_id string, seq_id string, end_pos long, distance int"
 
 
+def whole_rows(chunks: DataFrame, queries: list[Query], mode: str = "window") -> DataFrame:
+    """The chunks with a halo that holds every answer that starts in them, spread over the cores."""
+    most = max((len(x.q) + (0 if mode == "window" else max(0, x.radius or 0)) for x in queries), default=1)
+    wide = reaching(chunks, most)
+    n = wide.sparkSession.sparkContext.defaultParallelism
+    return wide.repartition(n, "seq_id", "chunk_no") if mode == "all" else wide
+
+
 def nfa_scan(chunks: DataFrame, queries: list[Query]) -> DataFrame:
     """query_id, seq_id, end_pos (exclusive), distance: ends of answers of any length."""
-    return chunks.mapInArrow(_scanner(queries, automaton_ends), SCAN)
+    return whole_rows(chunks, queries, "all").mapInArrow(_scanner(queries, automaton_ends), SCAN)
 
 
 def dp_scan(chunks: DataFrame, queries: list[Query]) -> DataFrame:
     """The same by free-start dynamic programming, bit-parallel."""
-    return chunks.mapInArrow(_scanner(queries, dp_ends), SCAN)
+    return whole_rows(chunks, queries, "all").mapInArrow(_scanner(queries, dp_ends), SCAN)
 
 
 def nfa_knn(chunks: DataFrame, query: Query, first: int = 4) -> tuple[DataFrame, int]:
@@ -105,14 +108,9 @@ def nfa_knn(chunks: DataFrame, query: Query, first: int = 4) -> tuple[DataFrame,
 
 
 def scan_range(chunks: DataFrame, queries: list[Query], mode: str = "window") -> DataFrame:
-    """Every start (and length) tested by bounded edit distance: the ground truth.
-
-    Raises if the chunks' halo does not cover a query.
-    """
+    """Every start (and length) tested by bounded edit distance: the ground truth, for queries of any length."""
     q = F.broadcast(query_table(chunks.sparkSession, queries).select("query_id", "q", "m", "radius"))
-    at = chunks.select("seq_id", F.col("start").alias("lo"), F.length("body").alias("own"), F.concat("body", "halo").alias("t"), "seq_len").crossJoin(q)
-    most = F.col("m") if mode == "window" else F.col("m") + F.col("radius")
-    at = at.withColumn("t", covered(F.col("t"), F.least(F.col("own") - 1 + most, F.col("seq_len") - F.col("lo"))))
+    at = whole_rows(chunks, queries, mode).select("seq_id", F.col("start").alias("lo"), F.length("body").alias("own"), F.concat("body", "halo").alias("t"), "seq_len").crossJoin(q)
     lengths = F.array(F.col("m")) if mode == "window" else F.sequence(F.greatest(F.lit(1), F.col("m") - F.col("radius")), F.col("m") + F.col("radius"))
     starts = F.when(F.col("own") > 0, F.sequence(F.lit(0), F.col("own") - 1)).otherwise(F.array().cast("array<int>"))
     tried = at.select("query_id", "seq_id", "lo", "q", "radius", "t", F.explode(starts).alias("i"), lengths.alias("lengths"))
@@ -126,10 +124,21 @@ def scan_range(chunks: DataFrame, queries: list[Query], mode: str = "window") ->
 
 def scan_knn(chunks: DataFrame, queries: list[Query]) -> DataFrame:
     """The k closest windows of the query's length, all tested: the ground truth."""
-    out = scan_range(chunks, [Query(x.query_id, x.q, len(x.q), x.k) for x in queries])
-    k = F.broadcast(query_table(chunks.sparkSession, queries).select("query_id", "k"))
-    w = Window.partitionBy("query_id").orderBy("distance", "seq_id", "start")
-    return out.join(k, "query_id").withColumn("rank", F.row_number().over(w)).where("rank <= k").drop("k")
+    return least_k(scan_range(chunks, [Query(x.query_id, x.q, len(x.q), x.k) for x in queries]), queries, ["distance", "seq_id", "start", "len"])
+
+
+def least_k(found: DataFrame, queries: list[Query], order: list[str], parts: int = 64) -> DataFrame:
+    """The ``k`` least rows of each query, with their ``rank``.
+
+    Every part of a query's rows is first cut to the largest k, a literal, so Spark keeps no more rows of a part and
+    no query's rows meet in one task before that.
+    """
+    most = max((x.k for x in queries), default=0)
+    k = F.broadcast(query_table(found.sparkSession, queries).select("query_id", "k"))
+    dealt = found.withColumn("__part", F.pmod(F.xxhash64(*order), F.lit(parts)))
+    cut = dealt.withColumn("rank", F.row_number().over(Window.partitionBy("query_id", "__part").orderBy(*order))).where(F.col("rank") <= most)
+    last = cut.withColumn("rank", F.row_number().over(Window.partitionBy("query_id").orderBy(*order))).where(F.col("rank") <= most)
+    return last.join(k, "query_id").where("rank <= k").drop("k", "__part")
 
 
 def _point_filter(queries: list[Query], letters: str):
@@ -157,7 +166,7 @@ def _point_filter(queries: list[Query], letters: str):
 
 def fd1_scan(chunks: DataFrame, queries: list[Query], alphabet: Alphabet) -> DataFrame:
     """Windows filtered by their own count distance (boxes of one window), then verified."""
-    kept = chunks.mapInArrow(_point_filter(queries, alphabet.letters), "query_id string, seq_id string, start long, t string")
+    kept = whole_rows(chunks, queries).mapInArrow(_point_filter(queries, alphabet.letters), "query_id string, seq_id string, start long, t string")
     q = F.broadcast(query_table(chunks.sparkSession, queries).select("query_id", "q", "m", "radius"))
     far = F.call_function("levenshtein", F.col("t"), F.col("q"), F.col("radius"))
     return kept.join(q, "query_id").withColumn("distance", far).where("distance >= 0").select("query_id", "seq_id", "start", F.col("m").alias("len"), "distance")

@@ -17,8 +17,10 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from seqwave.functions.alphabet import Alphabet
+from seqwave.functions.editing import column_distances, myers
 from seqwave.operators.index import BoxIndex
 from seqwave.plans.pieces import Query, pieces_table, query_table
+from seqwave.plans.settling import settle
 
 CELL = ["query_id", "seq_id", "cell"]
 PAGE = 1024
@@ -176,8 +178,7 @@ def chain(cells: DataFrame, plan: str = "fused", order: str = "asc") -> DataFram
     """
     fits = (F.col("radius") < 0) | (F.col("bound") <= F.col("radius"))
     if plan == "fused":
-        placed = cells.repartition(*CELL)
-        least = placed.groupBy(*CELL, "piece_no").agg(F.min("fd").alias("fd"), F.first("n_pieces").alias("n_pieces"), F.first("radius").alias("radius"), F.first("m").alias("m"), F.first("seq_len").alias("seq_len"))
+        least = cells.groupBy(*CELL, "piece_no").agg(F.min("fd").alias("fd"), F.first("n_pieces").alias("n_pieces"), F.first("radius").alias("radius"), F.first("m").alias("m"), F.first("seq_len").alias("seq_len"))
         total = least.groupBy(*CELL).agg(F.sum("fd").alias("bound"), F.count("*").alias("k"), F.first("n_pieces").alias("n_pieces"), F.first("radius").alias("radius"), F.first("m").alias("m"), F.first("seq_len").alias("seq_len"))
         return total.where(fits & (F.col("k") == F.col("n_pieces"))).select(*CELL, "bound", "m", "seq_len")
     rank = F.col("piece_no") if order == "asc" else F.col("n_pieces") - 1 - F.col("piece_no")
@@ -215,43 +216,112 @@ def candidate_regions(index: BoxIndex, queries: list[Query], mode: str = "window
     return regions(cells.join(r, "query_id"), index.capacity, F.greatest(F.col("radius"), F.lit(0)))
 
 
-def verify(cells: DataFrame, index: BoxIndex, queries: list[Query], mode: str = "window") -> DataFrame:
-    """query_id, seq_id, start, len, distance: answers in the cells, by bounded edit distance.
+#: Surviving cells up to this number are sent to the chunks; more of them are joined by a shuffle.
+CELLS_SENT = 200_000
+#: Chunks up to this number are named in the filter that reads them.
+CHUNKS_NAMED = 1000
 
-    Each cell fetches its text from one chunk (an equi-join); the windows of a cell are tested inside
-    one row, so nothing is multiplied.  Raises if the chunks' halo does not cover a query.
-    """
-    from seqwave.operators.baselines import covered
 
+def fetch(cells: DataFrame, index: BoxIndex, behind: Column, most: int) -> DataFrame:
+    """``cells`` (query_id, seq_id, cell, seq_len, ...) with ``lo`` and their text ``t``: the cell's own starts and
+    the ``behind`` letters that answers at its last start need (at most ``most``).
+
+    Only the chunks that hold surviving cells are read: few cells go to the chunks (no text is shuffled but
+    that of cells) and their sequences and chunk numbers to the scan's filter.  A cell whose text crosses
+    chunk borders is put together from its parts, unless the chunks' halo covers it.
+    """
+    c, size = index.capacity, index.chunk_len
+    cells = settle(cells)
+    at = cells.withColumn("lo", (F.col("cell") * c).cast("long"))
+    at = at.withColumn("__hi", F.least(F.col("seq_len"), F.col("lo") + c - 1 + behind))
+    first, last = F.floor(F.col("lo") / size), F.floor((F.col("__hi") - 1) / size)
+    near = index.chunks.schema["halo"].metadata.get("halo", -1) >= most + c
+    each = at.withColumn("chunk_no", first if near else F.explode(F.sequence(first, last))).withColumnRenamed("seq_len", "__n")
+    few = cells.limit(CELLS_SENT + 1).count() <= CELLS_SENT
+    chunks = index.chunks.select("seq_id", "chunk_no", "start", F.concat("body", "halo").alias("__text") if near else F.col("body").alias("__text"))
+    if few:
+        names = each.select("seq_id", "chunk_no").distinct().limit(CHUNKS_NAMED + 1).collect()  # bounded
+        if len(names) <= CHUNKS_NAMED:
+            chunks = chunks.where(F.col("seq_id").isin(sorted({r["seq_id"] for r in names})) & F.col("chunk_no").isin(sorted({r["chunk_no"] for r in names})))
+        each = F.broadcast(each)
+    got = chunks.join(each, ["seq_id", "chunk_no"])
+    lo = F.greatest(F.col("lo"), F.col("start"))
+    part = F.substring("__text", (lo - F.col("start") + 1).cast("int"), F.greatest(F.lit(0).cast("long"), F.col("__hi") - lo).cast("int"))
+    got = got.withColumn("t", part).withColumnRenamed("__n", "seq_len").drop("__text", "start")
+    if not near:
+        keys = [x for x in got.columns if x not in ("chunk_no", "t", "__hi")]
+        whole = F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("chunk_no", "t"))), lambda x: x["t"]), "")
+        got = got.groupBy(*keys).agg(whole.alias("t"))
+    # few rows with much work in each: they may not stay where their chunks are
+    n = 4 * got.sparkSession.sparkContext.defaultParallelism
+    return got.select(*cells.columns, "lo", "t").repartition(n, *CELL)
+
+
+def verify(cells: DataFrame, index: BoxIndex, queries: list[Query], mode: str = "window", verifier: str = "native") -> DataFrame:
+    """query_id, seq_id, start, len, distance: answers in the cells.
+
+    ``verifier``: ``native`` (the engine's bounded edit distance), ``bitparallel`` (a pass of the free-start
+    distances over the cell's text, then the distance of starts that can be answers) or ``dp`` (the same by rows
+    of dynamic programming).  All windows of a cell are tested inside one row, so nothing is multiplied.
+    """
     spark = index.boxes.sparkSession
     c = index.capacity
+    if verifier not in VERIFIERS:
+        raise ValueError(f"verifier is one of {', '.join(VERIFIERS)}")
+    behind = F.col("m") if mode == "window" else F.col("m") + F.col("radius")
     q = F.broadcast(query_table(spark, queries).select("query_id", "q", "radius"))
-    at = cells.select(*CELL, "m").withColumn("chunk_no", F.floor(F.col("cell") * c / index.chunk_len))
-    text = index.chunks.select("seq_id", "chunk_no", F.col("start").alias("chunk_start"), F.concat("body", "halo").alias("chunk"), "seq_len")
-    got = at.join(text, ["seq_id", "chunk_no"]).join(q, "query_id")
-    room = F.when(F.lit(mode == "window"), F.col("m")).otherwise(F.col("m") + F.col("radius"))
-    got = got.select("query_id", "seq_id", (F.col("cell") * c).alias("lo"), "q", "m", "radius", "seq_len", F.substring("chunk", F.col("cell") * c - F.col("chunk_start") + 1, (c - 1 + room).cast("int")).alias("t"))
-    got = got.withColumn("t", covered(F.col("t"), F.least(c - 1 + room, F.col("seq_len") - F.col("lo"))))
+    most = max(len(x.q) + (0 if mode == "window" else max(0, x.radius or 0)) for x in queries)
+    asked = cells.select(*CELL, "m", "seq_len").join(F.broadcast(query_table(spark, queries).select("query_id", "radius")), "query_id")
+    got = fetch(asked, index, behind, most).drop("radius").join(q, "query_id")
+    if verifier != "native":
+        return got.select("query_id", "seq_id", "lo", "q", "radius", "t").mapInArrow(_verifier(mode, c, verifier), ANSWER)
     starts = F.sequence(F.lit(0), F.lit(c - 1))
     if mode == "window":
-        span = lambda i, n: F.array(F.struct(i.alias("i"), F.col("m").alias("n")))  # noqa: E731, ARG005
+        span = lambda i: F.array(F.struct(i.alias("i"), F.col("m").alias("n")))
     else:
-        span = lambda i, n: F.transform(F.sequence(F.greatest(F.lit(1), F.col("m") - F.col("radius")), F.col("m") + F.col("radius")), lambda k: F.struct(i.alias("i"), k.alias("n")))  # noqa: E731, ARG005
-    tried = F.filter(F.flatten(F.transform(starts, lambda i: span(i, None))), lambda x: x["i"] + x["n"] <= F.length("t"))
+        span = lambda i: F.transform(F.sequence(F.greatest(F.lit(1), F.col("m") - F.col("radius")), F.col("m") + F.col("radius")), lambda k: F.struct(i.alias("i"), k.alias("n")))
+    tried = F.filter(F.flatten(F.transform(starts, span)), lambda x: x["i"] + x["n"] <= F.length("t"))
     far = lambda x: F.call_function("levenshtein", F.substring("t", x["i"] + 1, x["n"]), F.col("q"), F.col("radius"))
     found = F.filter(F.transform(tried, lambda x: F.struct(x["i"].alias("i"), x["n"].alias("n"), far(x).alias("d"))), lambda x: x["d"] >= 0)
     hits = got.select("query_id", "seq_id", "lo", F.explode(found).alias("x"))
     return hits.select("query_id", "seq_id", (F.col("lo") + F.col("x.i")).cast("long").alias("start"), F.col("x.n").cast("int").alias("len"), F.col("x.d").cast("int").alias("distance"))
 
 
+VERIFIERS = ("native", "bitparallel", "dp")
+ANSWER = "query_id string, seq_id string, start long, len int, distance int"
+
+
+def _verifier(mode: str, capacity: int, how: str):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        far = myers if how == "bitparallel" else column_distances
+        for b in batches:
+            out: list[tuple] = []
+            for qid, seq_id, lo, q, r, t in zip(*(b.column(x).to_pylist() for x in ("query_id", "seq_id", "lo", "q", "radius", "t")), strict=True):
+                m = len(q)
+                # an answer can only end where the best substring ending there is near enough
+                ends = far(q, t, free_start=True)
+                spans = [m] if mode == "window" else range(max(1, m - r), m + r + 1)
+                for i in range(min(capacity, len(t))):
+                    fit = [n for n in spans if i + n <= len(t) and ends[i + n] <= r]
+                    if fit:
+                        d = far(q, t[i : i + fit[-1]])
+                        out += [(qid, seq_id, lo + i, n, int(d[n])) for n in fit if d[n] <= r]
+            cols = list(zip(*out, strict=True)) or [()] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(cols, (pa.string(), pa.string(), pa.int64(), pa.int32(), pa.int32()), strict=True)], names=["query_id", "seq_id", "start", "len", "distance"])
+
+    return run
+
+
 def one_per(answers: DataFrame, what: str) -> DataFrame:
     """Best answer of each start or end: least distance, then shortest."""
+    if what not in ("best_per_start", "best_per_end"):
+        raise ValueError("mode is window, all, best_per_start or best_per_end")
     key = F.col("start") if what == "best_per_start" else F.col("start") + F.col("len")
     w = Window.partitionBy("query_id", "seq_id", key).orderBy("distance", "len", "start")
     return answers.withColumn("nth", F.row_number().over(w)).where("nth = 1").drop("nth")
 
 
-def range_search(index: BoxIndex, queries: list[Query], mode: str = "window", plan: str = "fused", order: str = "asc", coefs: int | None = None) -> DataFrame:
+def range_search(index: BoxIndex, queries: list[Query], mode: str = "window", plan: str = "fused", order: str = "asc", coefs: int | None = None, verifier: str = "native") -> DataFrame:
     """All substrings within each query's radius.
 
     ``mode``: ``window`` (answers as long as the query), ``all`` lengths, ``best_per_start`` or
@@ -265,7 +335,7 @@ def range_search(index: BoxIndex, queries: list[Query], mode: str = "window", pl
     short = [x for x in queries if len(x.q) < 1 << index.min_exp]
     out = spark.createDataFrame([], "query_id string, seq_id string, start long, len int, distance int")
     if long:
-        out = out.unionByName(verify(candidate_cells(index, long, inner, plan, order, coefs), index, long, inner))
+        out = out.unionByName(verify(candidate_cells(index, long, inner, plan, order, coefs), index, long, inner, verifier))
     if short:
         out = out.unionByName(scan_range(index.chunks, short, inner))
-    return one_per(out, mode) if mode.startswith("best") else out
+    return out if mode in ("window", "all") else one_per(out, mode)

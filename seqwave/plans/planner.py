@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from seqwave.operators.baselines import scan_range
 from seqwave.operators.index import BoxIndex
-from seqwave.operators.range_search import piece_bounds, range_search
+from seqwave.operators.range_search import one_per, piece_bounds, range_search
 from seqwave.plans.pieces import Query
 
 #: Above this share of kept boxes a scan reads little more and needs no join.
@@ -42,5 +42,6 @@ def choose(index: BoxIndex, queries: list[Query], sample: float = 0.1) -> Choice
 def answer(index: BoxIndex, queries: list[Query], mode: str = "window") -> tuple[DataFrame, Choice]:
     choice = choose(index, queries)
     if choice.plan == "scan":
-        return scan_range(index.chunks, queries, "window" if mode == "window" else "all"), choice
+        found = scan_range(index.chunks, queries, "window" if mode == "window" else "all")
+        return found if mode in ("window", "all") else one_per(found, mode), choice
     return range_search(index, queries, mode), choice

@@ -6,8 +6,9 @@ numbers symbols in two passes without a single-partition window.
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -117,18 +118,75 @@ ADAPTERS: dict[str, tuple[Callable[[SparkSession, str], DataFrame], Alphabet]] =
 }
 
 
+CHUNKS = "seq_id string, chunk_no long, start long, body string, halo string, seq_len long"
+
+
+def halo_marked(chunks: DataFrame, length: int, halo: int) -> DataFrame:
+    """The chunk length and the halo that every chunk has (or its string ends), noted on the column ``halo``."""
+    return chunks.withColumn("halo", F.col("halo").alias("halo", metadata={"chunk_len": length, "halo": halo}))
+
+
+def _cutter(length: int, halo: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for seq_id, body in zip(b.column("seq_id").to_pylist(), b.column("body").to_pylist(), strict=True):
+                if body is None:
+                    continue
+                for no, at in enumerate(range(0, max(1, len(body)), length)):
+                    row = (seq_id, no, at, body[at : at + length], body[at + length : at + length + halo], len(body))
+                    yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, (pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64()), strict=True)], names=[c.split()[0] for c in CHUNKS.split(", ")])
+
+    return run
+
+
+#: Strings up to this length are cut by expressions; cutting a longer one so would walk it again for every chunk.
+SHORT = 1 << 20
+
+
 def chunk(seqs: DataFrame, length: int, halo: int) -> DataFrame:
     """seq_id, chunk_no, start, body, halo, seq_len: pieces of ``length`` letters, with the next ``halo``.
 
     Every later step works on chunks, so one giant string is many rows.  An empty string has one chunk.
+    Longer strings are cut in one pass each.
     """
     n = F.length("body")
     starts = F.sequence(F.lit(0), F.greatest(n - 1, F.lit(0)), F.lit(length))
-    return seqs.select("seq_id", "body", n.cast("long").alias("seq_len"), F.posexplode(starts).alias("chunk_no", "start")).select(
+    short = seqs.where(n <= SHORT).select("seq_id", "body", n.cast("long").alias("seq_len"), F.posexplode(starts).alias("chunk_no", "start")).select(
         "seq_id", F.col("chunk_no").cast("long").alias("chunk_no"), F.col("start").cast("long").alias("start"),
         F.substring("body", F.col("start") + 1, F.lit(length)).alias("body"),
         F.substring("body", F.col("start") + 1 + length, F.lit(halo)).alias("halo"), "seq_len",
     )
+    long = seqs.where(n > SHORT).select("seq_id", "body").mapInArrow(_cutter(length, halo), CHUNKS)
+    return halo_marked(short.unionByName(long), length, halo)
+
+
+def reaching(chunks: DataFrame, need: int) -> DataFrame:
+    """The chunks with a halo of at least ``need`` letters, or up to their string's end.
+
+    Chunks whose halo is long enough come back as they are; else every chunk hands the letters that are
+    missing to the chunks before it, so that no answer across any number of borders is lost.
+    """
+    known = chunks.schema["halo"].metadata
+    if need <= known.get("halo", -1):
+        return chunks
+    if "chunk_len" in known:
+        length = known["chunk_len"]
+    else:  # chunks of another origin say nothing about their halo: look
+        behind = F.col("seq_len") - F.col("start") - F.length("body")
+        seen = chunks.agg(F.max(F.length("body")).alias("length"), F.max(F.least(F.lit(need), behind) - F.length("halo")).alias("lack")).first()
+        if not seen["lack"] or seen["lack"] <= 0:
+            return chunks
+        length = seen["length"]
+    back = F.sequence(F.lit(1).cast("long"), F.least(F.lit(-(-need // length)).cast("long"), F.col("chunk_no")))
+    own = chunks.select("seq_id", "chunk_no", "start", "seq_len", "body", F.lit(0).cast("long").alias("ahead"))
+    lent = chunks.where("chunk_no > 0").select("seq_id", "chunk_no", "start", "seq_len", "body", F.explode(back).alias("ahead"))
+    lent = lent.select(
+        "seq_id", (F.col("chunk_no") - F.col("ahead")).alias("chunk_no"), F.lit(None).cast("long").alias("start"), "seq_len",
+        F.substring("body", F.lit(1), (F.lit(need) - (F.col("ahead") - 1) * length).cast("int")).alias("body"), "ahead",
+    )
+    behind = F.array_join(F.transform(F.sort_array(F.collect_list(F.when(F.col("ahead") > 0, F.struct("ahead", "body")))), lambda x: x["body"]), "")
+    made = own.unionByName(lent).groupBy("seq_id", "chunk_no").agg(F.max("start").alias("start"), F.max(F.when(F.col("ahead") == 0, F.col("body"))).alias("body"), behind.alias("halo"), F.max("seq_len").alias("seq_len"))
+    return halo_marked(made.select("seq_id", "chunk_no", "start", "body", "halo", "seq_len"), length, need)
 
 
 def load_sequences(spark: SparkSession, sf_dir: str, adapter: str, chunk_len: int = 65536, halo: int = 16384) -> DataFrame:
@@ -165,4 +223,5 @@ def chunk_positions(symbols: DataFrame, length: int, halo: int) -> DataFrame:
     text = lambda part: F.array_join(F.transform(F.sort_array(F.collect_list(F.when(F.col("part") == part, F.struct("pos", "symbol")))), lambda x: x["symbol"]), "")
     made = own.unionByName(lent).groupBy("seq_id", "chunk_no").agg(text(0).alias("body"), text(1).alias("halo"))
     size = symbols.groupBy("seq_id").agg((F.max("pos") + 1).alias("seq_len"))
-    return made.where("body <> ''").join(size, "seq_id").select("seq_id", F.col("chunk_no").cast("long").alias("chunk_no"), (F.col("chunk_no") * length).cast("long").alias("start"), "body", "halo", "seq_len")
+    out = made.where("body <> ''").join(size, "seq_id").select("seq_id", F.col("chunk_no").cast("long").alias("chunk_no"), (F.col("chunk_no") * length).cast("long").alias("start"), "body", "halo", "seq_len")
+    return halo_marked(out, length, halo)

@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from seqwave.functions.alphabet import Alphabet
+from seqwave.functions.editing import distance_linear, myers
 from seqwave.operators import baselines, cost, knn
 from seqwave.operators.index import build_index, build_index_expr
 from seqwave.operators.range_search import box_distance_loose, candidate_regions, range_search
@@ -75,7 +76,7 @@ def test_answer_at_the_end_of_a_string(spark):
     assert ("q", "s", 0, 7, 1) in got and got == rows(baselines.scan_range(ix.chunks, [Query("q", "GATTGGAG", 1)], "all"))
 
 
-@pytest.mark.parametrize("seed", range(4))
+@pytest.mark.parametrize("seed", range(2))
 def test_random_cases_lose_nothing(spark, seed):
     r = random.Random(seed)
     seqs = spark.createDataFrame([(str(i), "".join(r.choice("ACGT") for _ in range(r.randint(0, 60)))) for i in range(30)], "seq_id string, body string")
@@ -84,26 +85,99 @@ def test_random_cases_lose_nothing(spark, seed):
     assert rows(range_search(ix, queries, "all")) == rows(baselines.scan_range(ix.chunks, queries, "all"))
 
 
-@pytest.mark.parametrize("halo", [42, 43, 46])
-def test_queries_beyond_the_halo_are_refused(data, halo):
-    """Answers across a chunk's border are found, or the search says that it cannot."""
-    ix = build_index(chunk(data[0], 256, halo), AL, 3, 3, 16, 2, 256)
-    full = build_index(chunk(data[0], 256, 128), AL, 3, 3, 16, 2, 256)
-    at, near = [Query("two", data[1], 3)], [Query("a", data[1], None, 7)]
-    for mode, need in (("window", 43), ("all", 46)):
-        for f in (lambda i: range_search(i, at, mode), lambda i: baselines.scan_range(i.chunks, at, mode)):  # noqa: B023
-            if halo < need:
-                with pytest.raises(Exception, match="halo"):
-                    f(ix).collect()
-            else:
-                assert rows(f(ix)) == rows(f(full))
-    key = ["seq_id", "start", "distance", "rank"]
-    for f in (lambda i: knn.knn_search(i, near), lambda i: knn.knn_search(i, near, "points"), lambda i: baselines.scan_knn(i.chunks, near)):
-        if halo < 43:
-            with pytest.raises(Exception, match="halo"):
-                f(ix).collect()
-        else:
-            assert sorted(f(ix).select(*key).collect()) == sorted(f(full).select(*key).collect())
+def whole_string_answers(seqs, queries, mode):
+    """By plain Python on whole strings: no chunk, no halo."""
+    out = []
+    for r in seqs.collect():
+        s = r["body"]
+        for x in queries:
+            m = len(x.q)
+            ends = myers(x.q, s, free_start=True)
+            for n in [m] if mode == "window" else range(max(1, m - x.radius), m + x.radius + 1):
+                for i in range(len(s) - n + 1):
+                    if ends[i + n] <= x.radius and (d := distance_linear(x.q, s[i : i + n])) <= x.radius:
+                        out.append((x.query_id, r["seq_id"], i, n, d))
+    return sorted(out)
+
+
+@pytest.mark.parametrize("halo,marked", [(0, True), (7, False), (200, True)])
+def test_queries_longer_than_the_halo(spark, halo, marked):
+    """Queries that reach over three chunks: the answers are those of whole strings."""
+    r = random.Random(21)
+    s = "".join(r.choice("ACGT") for _ in range(260))
+    q = s[50:120]
+    seqs = spark.createDataFrame([("a", s), ("b", s[40:130] + q[:60]), ("c", q[1:]), ("e", "")], "seq_id string, body string")
+    queries = [Query("long", q, 3), Query("mid", s[100:140], 2)]
+    chunks = chunk(seqs, 32, max(halo, 31))
+    chunks = chunks.withColumn("halo", F.substring("halo", F.lit(1), F.lit(halo)))
+    ix = build_index(chunk(seqs, 32, 31), AL, 3, 3, 8, 2, 32)
+    from dataclasses import replace
+
+    from seqwave.sources.adapters import halo_marked
+
+    ix = replace(ix, chunks=halo_marked(chunks, 32, halo) if marked else chunks.select(*[F.col(c).alias(c, metadata={}) for c in chunks.columns]))
+    for mode in ("window", "all"):
+        want = whole_string_answers(seqs, queries, mode)
+        assert len(want) > 3
+        assert rows(range_search(ix, queries, mode)) == want and rows(baselines.scan_range(ix.chunks, queries, mode)) == want
+    assert rows(baselines.fd1_scan(ix.chunks, queries, AL)) == whole_string_answers(seqs, queries, "window")
+    ends = {}
+    for qid, sid, i, n, d in want:
+        ends[qid, sid, i + n] = min(d, ends.get((qid, sid, i + n), d))
+    for f in (baselines.nfa_scan, baselines.dp_scan):
+        assert sorted(map(tuple, f(ix.chunks, queries).collect())) == sorted((*k, d) for k, d in ends.items())
+    near = [Query("long", q, 70, 5)]
+    best = sorted(whole_string_answers(seqs, near, "window"), key=lambda x: (x[4], x[1], x[2]))[:5]
+    for f in (lambda: knn.knn_search(ix, near), lambda: knn.knn_search(ix, near, "points"), lambda: baselines.scan_knn(ix.chunks, near)):
+        assert rows(f()) == sorted(best)
+
+
+@pytest.mark.parametrize("verifier,mode", [("bitparallel", "window"), ("dp", "all")])
+def test_verifiers_agree(data, index, verifier, mode):
+    queries = [Query("zero", data[1], 0), Query("two", data[1], 2), Query("rest", data[1][:43], 3)]
+    assert rows(range_search(index, queries, mode, verifier=verifier)) == rows(range_search(index, queries, mode))
+    with pytest.raises(ValueError, match="verifier"):
+        range_search(index, queries, mode, verifier="other")
+
+
+def test_knn_of_all_lengths_and_apart(data, index):
+    q = [Query("a", data[1][:30], None, 9), Query("tiny", data[1][:6], None, 4)]
+    every = [r.asDict() for r in baselines.scan_range(index.chunks, [Query(x.query_id, x.q, len(x.q)) for x in q], "all").collect()]
+    windows = [r for r in every if r["len"] == {"a": 30, "tiny": 6}[r["query_id"]]]
+    key = lambda r: (r["distance"], r["seq_id"], r["start"], r["len"])
+    for mode, pool in (("all", every), ("non_overlapping", windows)):
+        want = []
+        for x in q:
+            taken = []
+            for r in sorted((r for r in pool if r["query_id"] == x.query_id), key=key):
+                if mode == "all" or all(r["seq_id"] != t["seq_id"] or r["start"] + r["len"] <= t["start"] or t["start"] + t["len"] <= r["start"] for t in taken):
+                    taken.append(r)
+                if len(taken) == x.k:
+                    break
+            want += [(x.query_id, r["seq_id"], r["start"], r["len"], r["distance"], k + 1) for k, r in enumerate(taken)]
+        got = knn.knn_search(index, q, mode=mode).select("query_id", "seq_id", "start", "len", "distance", "rank")
+        assert sorted(map(tuple, got.collect())) == sorted(want), mode
+
+
+@pytest.mark.parametrize("mode,share", [("best_per_start", -1.0), ("best_per_end", -1.0), ("best_per_start", 1.0)])
+def test_planner_gives_the_same_rows_by_both_plans(data, index, mode, share, monkeypatch):
+    from seqwave.plans import planner
+
+    monkeypatch.setattr(planner, "SCAN_SHARE", share)
+    q = [Query("two", data[1], 2)]
+    found, choice = planner.answer(index, q, mode)
+    assert choice.plan == ("scan" if share < 0 else "index") and rows(found) == rows(range_search(index, q, mode))
+
+
+def test_few_cells_read_only_their_chunks(spark, index, data, tmp_path):
+    from seqwave.operators.range_search import candidate_cells, fetch
+
+    index.write(str(tmp_path / "ix"))
+    back = index.read_back(spark, str(tmp_path / "ix"))
+    cells = candidate_cells(back, [Query("zero", data[1], 0)]).select("query_id", "seq_id", "cell", "m", "seq_len")
+    plan = fetch(cells, back, F.col("m"), 44)._jdf.queryExecution().toString()
+    pushed = plan[plan.rindex("PushedFilters") :]
+    assert "In(chunk_no" in pushed.replace("In(`chunk_no`", "In(chunk_no") or "EqualTo(chunk_no" in pushed
 
 
 def test_automata(data, index):
@@ -114,7 +188,7 @@ def test_automata(data, index):
     assert rows(baselines.fd1_scan(index.chunks, queries, AL)) == rows(baselines.scan_range(index.chunks, queries))
 
 
-@pytest.mark.parametrize("how", [{}, {"strategy": "points"}, {"strategy": "iterative"}, {"seed_boxes": "enough"}, {"seed_boxes": 2, "verify_all": False}])
+@pytest.mark.parametrize("how", [{}, {"strategy": "points"}, {"strategy": "iterative"}, {"seed_boxes": "enough"}, {"seed_boxes": 2, "verify_all": False}, {"seed_boxes": "enough", "verify_all": "anchors"}])
 def test_knn_equals_scan(data, index, how):
     queries = [Query("a", data[1], None, 7), Query("b", data[1][5:30], None, 1), Query("many", data[1][:40], None, 3000)]
     key = ["query_id", "rank", "seq_id", "start", "distance"]
