@@ -83,17 +83,30 @@ def column_distances(pattern: str, text: str, free_start: bool = False) -> list[
     return out
 
 
-def _table(a: str, b: str, w_ins: float, w_del: float, score) -> tuple[np.ndarray, np.ndarray]:
-    """Costs and moves (0 match or replace, 1 delete, 2 insert; ties in this order)."""
-    cost = np.zeros((len(a) + 1, len(b) + 1))
-    move = np.zeros((len(a) + 1, len(b) + 1), np.int8)
-    cost[:, 0], cost[0, :] = np.arange(len(a) + 1) * w_del, np.arange(len(b) + 1) * w_ins
-    move[1:, 0], move[0, 1:] = 1, 2
-    for i, x in enumerate(a, 1):
-        for j, y in enumerate(b, 1):
-            options = (cost[i - 1, j - 1] + score(x, y), cost[i - 1, j] + w_del, cost[i, j - 1] + w_ins)
-            move[i, j] = k = min(range(3), key=options.__getitem__)
-            cost[i, j] = options[k]
+def pair_scores(a: str, b: str, table: dict[tuple[str, str], float] | None, match: float, mismatch: float) -> np.ndarray:
+    """The score of every letter of ``a`` with every letter of ``b``: ``table`` first, else match or mismatch."""
+    out = np.where(codes(a)[:, None] == codes(b)[None, :], float(match), float(mismatch))
+    for (x, y), v in (table or {}).items():
+        out[np.ix_(codes(a) == ord(x), codes(b) == ord(y))] = v
+    return out
+
+
+def _table(w_ins: float, w_del: float, pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Costs and moves (0 match or replace, 1 delete, 2 insert; ties in this order), a row at a time.
+
+    Inserts run along a row: their running minimum is that of the values less what the way there costs.
+    """
+    n, m = pairs.shape
+    way = np.arange(m + 1) * w_ins
+    cost, move = np.zeros((n + 1, m + 1)), np.zeros((n + 1, m + 1), np.int8)
+    cost[0], move[0, 1:], move[1:, 0] = way, 2, 1
+    for i in range(1, n + 1):
+        over, down = cost[i - 1, :-1] + pairs[i - 1], cost[i - 1, 1:] + w_del
+        own = np.concatenate([[i * w_del], np.minimum(over, down)])
+        along = np.minimum.accumulate(own - way) + way
+        inserted = along[1:] < own[1:] - 1e-9
+        cost[i] = np.where(along < own - 1e-9, along, own)
+        move[i, 1:] = np.where(inserted, 2, np.where(over <= down, 0, 1))
     return cost, move
 
 
@@ -120,7 +133,7 @@ def edit_script():
     def run(a: pd.Series, b: pd.Series) -> pd.DataFrame:
         rows = []
         for x, y in zip(a, b, strict=True):
-            cost, move = _table(x, y, 1, 1, lambda p, q: float(p != q))
+            cost, move = _table(1, 1, pair_scores(x, y, None, 0, 1))
             rows.append((*_trace(x, y, move), int(cost[-1, -1])))
         return pd.DataFrame(rows, columns=["top", "ops", "bottom", "cost"])
 
@@ -129,40 +142,39 @@ def edit_script():
 
 def weighted_edit_distance(w_ins: float = 1.0, w_del: float = 1.0, replace: dict[tuple[str, str], float] | None = None):
     """A function of two columns; character pairs not in ``replace`` cost 1, equal ones 0."""
-    table = replace or {}
 
     @F.pandas_udf("double")
     def run(a: pd.Series, b: pd.Series) -> pd.Series:
-        score = lambda p, q: table.get((p, q), float(p != q))
-        return pd.Series([float(_table(x, y, w_ins, w_del, score)[0][-1, -1]) for x, y in zip(a, b, strict=True)])
+        return pd.Series([float(_table(w_ins, w_del, pair_scores(x, y, replace, 0, 1))[0][-1, -1]) for x, y in zip(a, b, strict=True)])
 
     return run
 
 
-def global_alignment(match: float = 0.0, mismatch: float = -1.0, gap: float = -1.0):
-    """The highest-valued alignment of two columns: struct(top, ops, bottom, score)."""
+def global_alignment(match: float = 0.0, mismatch: float = -1.0, gap: float = -1.0, scores: dict[tuple[str, str], float] | None = None):
+    """The highest-valued alignment of two columns: struct(top, ops, bottom, score); ``scores``: of single letter pairs."""
 
     @F.pandas_udf("struct<top:string,ops:string,bottom:string,score:double>")
     def run(a: pd.Series, b: pd.Series) -> pd.DataFrame:
         rows = []
         for x, y in zip(a, b, strict=True):
-            cost, move = _table(x, y, -gap, -gap, lambda p, q: -(match if p == q else mismatch))
+            cost, move = _table(-gap, -gap, -pair_scores(x, y, scores, match, mismatch))
             rows.append((*_trace(x, y, move), float(-cost[-1, -1])))
         return pd.DataFrame(rows, columns=["top", "ops", "bottom", "score"])
 
     return run
 
 
-def best_local(a: str, b: str, match: float, mismatch: float, gap: float) -> tuple[float, int, int, int, int]:
+def best_local(a: str, b: str, match: float, mismatch: float, gap: float, scores: dict[tuple[str, str], float] | None = None) -> tuple[float, int, int, int, int]:
     """Score and bounds (0-based, end exclusive) of the highest-valued pair of substrings."""
+    pairs = pair_scores(a, b, scores, match, mismatch)
     row, best = [(0.0, 0, 0)] * (len(b) + 1), (0.0, 0, 0, 0, 0)
-    for i, x in enumerate(a, 1):
+    for i in range(1, len(a) + 1):
         diagonal, row = row, [(0.0, i, 0)] + [(0.0, 0, 0)] * len(b)
-        for j, y in enumerate(b, 1):
+        for j in range(1, len(b) + 1):
             p, q, r = diagonal[j - 1], diagonal[j], row[j - 1]
             if not p[0]:
                 p = (0.0, i - 1, j - 1)
-            row[j] = max((p[0] + (match if x == y else mismatch), *p[1:]), (q[0] + gap, *q[1:]), (r[0] + gap, *r[1:]), (0.0, i, j), key=lambda z: z[0])
+            row[j] = max((p[0] + float(pairs[i - 1, j - 1]), *p[1:]), (q[0] + gap, *q[1:]), (r[0] + gap, *r[1:]), (0.0, i, j), key=lambda z: z[0])
             if row[j][0] > best[0]:
                 best = (row[j][0], row[j][1], i, row[j][2], j)
     return best
@@ -170,25 +182,27 @@ def best_local(a: str, b: str, match: float, mismatch: float, gap: float) -> tup
 
 def affine_alignment_score(a: str, b: str, match: float, mismatch: float, start: float, extend: float) -> float:
     """Global alignment value with affine gaps (``start`` for the first, ``extend`` for each letter)."""
-    low = float("-inf")
-    m = [0.0] + [low] * len(b)
-    y = [low] + [start + extend * j for j in range(1, len(b) + 1)]
-    x = [low] * (len(b) + 1)
-    for i, p in enumerate(a, 1):
-        m0, x0, y0 = m, x, y
-        m, x, y = [low] * (len(b) + 1), [low] * (len(b) + 1), [low] * (len(b) + 1)
-        x[0] = start + extend * i
-        for j, q in enumerate(b, 1):
-            m[j] = max(m0[j - 1], x0[j - 1], y0[j - 1]) + (match if p == q else mismatch)
-            x[j] = max(m0[j] + start + extend, x0[j] + extend, y0[j] + start + extend)
-            y[j] = max(m[j - 1] + start + extend, y[j - 1] + extend, x[j - 1] + start + extend)
-    return max(m[-1], x[-1], y[-1])
-
-
-def local_alignment(match: float = 2.0, mismatch: float = -1.0, gap: float = -1.0):
+    low, n = float("-inf"), len(b)
+    at = np.arange(n + 1)
+    pairs = pair_scores(a, b, None, match, mismatch)
+    m, y, x = (np.full(n + 1, low) for _ in range(3))
+    m[0], y[1:] = 0.0, start + extend * at[1:]
+    for i in range(1, len(a) + 1):
+        best = np.maximum(np.maximum(m, x), y)
+        new_x = np.maximum(np.maximum(m, y) + start + extend, x + extend)
+        new_x[0] = start + extend * i
+        new_m = np.concatenate([[low], best[:-1] + pairs[i - 1]])
+        # a gap along the row opens behind a letter or the other gap, and is extended from there
+        opened = np.concatenate([[low], (np.maximum(new_m, new_x) + start + extend)[:-1]])
+        y = np.maximum.accumulate(opened - extend * at) + extend * at
+        m, x = new_m, new_x
+    return float(max(m[-1], x[-1], y[-1]))
+
+
+def local_alignment(match: float = 2.0, mismatch: float = -1.0, gap: float = -1.0, scores: dict[tuple[str, str], float] | None = None):
     @F.pandas_udf("struct<score:double,a_from:int,a_to:int,b_from:int,b_to:int>")
     def run(a: pd.Series, b: pd.Series) -> pd.DataFrame:
-        return pd.DataFrame([best_local(x, y, match, mismatch, gap) for x, y in zip(a, b, strict=True)], columns=["score", "a_from", "a_to", "b_from", "b_to"])
+        return pd.DataFrame([best_local(x, y, match, mismatch, gap, scores) for x, y in zip(a, b, strict=True)], columns=["score", "a_from", "a_to", "b_from", "b_to"])
 
     return run
 

@@ -133,13 +133,28 @@ def sparse_fd1(u: Column, v: Column) -> Column:
     return F.greatest(up, down)
 
 
-def register_sql(spark) -> None:
-    """``sw_fd1(u, v)`` and ``sw_fd2(ua, ub, va, vb)`` as SQL functions that Catalyst sees through."""
+def box_agg(v: Column, size: int) -> Column:
+    """Aggregate: struct(lo, hi) of the smallest and largest value of each dimension, by built-in aggregates alone."""
+    side = lambda f, name: F.array(*[f(v[i]) for i in range(size)]).alias(name)
+    return F.struct(side(F.min, "lo"), side(F.max, "hi"))
+
+
+def register_sql(spark, alphabet: Alphabet | None = None) -> None:
+    """SQL functions that Catalyst sees through: ``sw_fd1(u, v)``, ``sw_fd2(ua, ub, va, vb)``, ``sw_fd(ua, ub, va, vb)``
+    (the larger of both) and, with an alphabet, ``sw_freq(text)``."""
     up = "aggregate(zip_with({0}, {1}, (x, y) -> greatest(x - y, 0)), 0, (s, x) -> s + x)"
-    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION sw_fd1(u ARRAY<INT>, v ARRAY<INT>) RETURNS INT RETURN greatest({up.format('u', 'v')}, {up.format('v', 'u')})")
+    one = f"greatest({up.format('ua', 'va')}, {up.format('va', 'ua')})"
     pos = f"({up.format('ua', 'va')} + {up.format('ub', 'vb')})"
     neg = f"({up.format('va', 'ua')} + {up.format('vb', 'ub')})"
-    spark.sql(
-        "CREATE OR REPLACE TEMPORARY FUNCTION sw_fd2(ua ARRAY<INT>, ub ARRAY<INT>, va ARRAY<INT>, vb ARRAY<INT>) RETURNS DOUBLE "
-        f"RETURN cast(greatest(2 * abs({pos} - {neg}), {pos} + {neg}) as double) / 4"
-    )
+    two = f"cast(greatest(2 * abs({pos} - {neg}), {pos} + {neg}) as double) / 4"
+    four = "ua ARRAY<INT>, ub ARRAY<INT>, va ARRAY<INT>, vb ARRAY<INT>"
+    made = {
+        "sw_fd1(ua ARRAY<INT>, va ARRAY<INT>) RETURNS INT": one,
+        f"sw_fd2({four}) RETURNS DOUBLE": two,
+        f"sw_fd({four}) RETURNS DOUBLE": f"greatest(cast({one} as double), {two})",
+    }
+    if alphabet is not None:
+        quoted = ["'" + c.replace("\\", "\\\\").replace("'", "\\'") + "'" for c in alphabet.letters]
+        made["sw_freq(x STRING) RETURNS ARRAY<INT>"] = "array(" + ", ".join(f"length(x) - length(replace(x, {c}, ''))" for c in quoted) + ")"
+    for head, body in made.items():
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURN {body}")
