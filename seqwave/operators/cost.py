@@ -55,6 +55,12 @@ def lost_answers(answers: DataFrame, truth: DataFrame) -> DataFrame:
     return truth.select(cols).exceptAll(answers.select(cols))
 
 
+def recall(answers: DataFrame, truth: DataFrame) -> DataFrame:
+    """query_id, compared, lost: how many answers of a scan there are, and how many of them a search lost."""
+    lost = lost_answers(answers, truth).groupBy("query_id").agg(F.count("*").alias("lost"))
+    return truth.groupBy("query_id").agg(F.count("*").alias("compared")).join(lost, "query_id", "left").na.fill(0, ["lost"])
+
+
 def substring_space(n: int, m: int, r: int) -> int:
     """Substrings that a brute-force range search has to look at."""
     return sum(max(0, n - length + 1) for length in range(max(1, m - r), m + r + 1))

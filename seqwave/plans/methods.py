@@ -232,12 +232,15 @@ def neighbor_windows(spark, d):
     return w.join(after, "start").select("start", vectors.is_neighbor(F.col("a"), F.col("b")).alias("neighbor"))
 
 
-@query("fd1_triangle", "SELECT CAST(0 AS BIGINT) AS violations")
+@query("fd1_triangle", f"""WITH s AS (SELECT CAST(seq_id AS BIGINT) AS id, body FROM ({SEQ['vec_symbols']})),
+t AS (SELECT {fd1_sql('a.body', 'c.body')} AS far, {fd1_sql('a.body', 'b.body')} AS one, {fd1_sql('b.body', 'c.body')} AS two FROM s a JOIN s b ON b.id = a.id + 1 JOIN s c ON c.id = a.id + 2)
+SELECT count(*) AS triples, CAST(sum(far) AS BIGINT) AS far, CAST(sum(one + two) AS BIGINT) AS round_about, count(*) FILTER (WHERE far > one + two) AS violations FROM t""")
 def fd1_triangle(spark, d):
     """The count distance is a metric: no three consecutive strings violate the triangle inequality."""
     s = src.vec_symbols(spark, d).select(F.col("seq_id").cast("long").alias("id"), vectors.freq_vector(F.col("body"), A).alias("v"))
     t = s.join(s.select((F.col("id") - 1).alias("id"), F.col("v").alias("v1")), "id").join(s.select((F.col("id") - 2).alias("id"), F.col("v").alias("v2")), "id")
-    return t.agg(F.count_if(vectors.fd1(F.col("v"), F.col("v2")) > vectors.fd1(F.col("v"), F.col("v1")) + vectors.fd1(F.col("v1"), F.col("v2"))).alias("violations"))
+    t = t.select(vectors.fd1(F.col("v"), F.col("v2")).alias("far"), (vectors.fd1(F.col("v"), F.col("v1")) + vectors.fd1(F.col("v1"), F.col("v2"))).alias("way"))
+    return t.agg(F.count("*").alias("triples"), F.sum("far").alias("far"), F.sum("way").alias("round_about"), F.count_if(F.col("far") > F.col("way")).alias("violations"))
 
 
 def _join_sql(parts: list[str]) -> str:
@@ -395,7 +398,7 @@ def cut_queries(spark: SparkSession, d: str, name: str, k: int | None = None, id
     for qid, seq_id, start, n, edits, r in CUTS[name]:
         if ids is None or qid in ids:
             row = seqs.where(F.col("seq_id") == seq_id).select(F.substring("body", start + 1, n).alias("q")).first()
-            if row is not None and len(row["q"]) == n:
+            if row is not None and len(row["q"]) == n:  # as in the SQL: a string that is too short gives no query
                 out.append(Query(qid, edited(row["q"], edits), None if k else r, k))
     return out
 
@@ -538,14 +541,98 @@ def whole_match(spark, d):
     return knn.whole_match(src.part_words(spark, d), "part 12", 8, src.TEXT28)
 
 
-@query("lost_answers", "SELECT '' AS query_id, '' AS seq_id, CAST(0 AS BIGINT) AS start, CAST(0 AS INT) AS len, CAST(0 AS INT) AS distance WHERE false")
+@query("lost_answers", f"SELECT query_id, count(*) AS compared, CAST(0 AS BIGINT) AS lost FROM ({range_sql('event_log')}) GROUP BY query_id")
 def lost_answers(spark, d):
-    """Answers of the exhaustive scan that the index search lost: none."""
-    ix, q = index_of(spark, d), cut_queries(spark, d, "event_log")
-    return cost.lost_answers(range_search(ix, q), baselines.scan_range(ix.chunks, q))
+    """Answers of the exhaustive scan (on chunks with no halo but a window's) that the search lost: none."""
+    f, alphabet = src.ADAPTERS["event_log"]
+    q = cut_queries(spark, d, "event_log")
+    ix = build_index(src.chunk(f(spark, d), 64, 63), alphabet, 5, 2, 16, 2, 64)
+    return cost.recall(range_search(index_of(spark, d), q), baselines.scan_range(ix.chunks, q))
 
 
-@query("partial_range")
+# ---- queries longer than the halo: whole strings are the truth ------------------------------------
+def short_halo(spark: SparkSession, d: str) -> BoxIndex:
+    """Chunks of 32 letters with the least halo that an index takes: the queries reach over three borders."""
+    f, alphabet = src.ADAPTERS["event_log"]
+    return build_index(src.chunk(f(spark, d), 32, 31), alphabet, 4, 2, 16, 2, 32)
+
+
+@query("range_search_short_halo", range_sql("event_log"))
+def range_search_short_halo(spark, d):
+    return range_search(short_halo(spark, d), cut_queries(spark, d, "event_log"))
+
+
+@query("range_all_lengths_short_halo", all_sql("event_log", ("plain", "head")))
+def range_all_lengths_short_halo(spark, d):
+    return range_search(short_halo(spark, d), small(spark, d), "all")
+
+
+@query("scan_range_short_halo", range_sql("event_log"))
+def scan_range_short_halo(spark, d):
+    return baselines.scan_range(short_halo(spark, d).chunks, cut_queries(spark, d, "event_log"))
+
+
+@query("nfa_scan_short_halo", ENDS)
+def nfa_scan_short_halo(spark, d):
+    return baselines.nfa_scan(short_halo(spark, d).chunks, small(spark, d))
+
+
+@query("fd1_scan_short_halo", range_sql("event_log"))
+def fd1_scan_short_halo(spark, d):
+    return baselines.fd1_scan(short_halo(spark, d).chunks, cut_queries(spark, d, "event_log"), EVENTS)
+
+
+@query("knn_short_halo", knn_sql("event_log", 10, ("plain", "edited")))
+def knn_short_halo(spark, d):
+    return knn.knn_search(short_halo(spark, d), cut_queries(spark, d, "event_log", 10, ("plain", "edited")))
+
+
+# ---- verifiers, answer spaces of k-NN -------------------------------------------------------------
+for _v in ("bitparallel", "dp"):
+    def _verified(spark, d, v=_v):
+        return range_search(index_of(spark, d), cut_queries(spark, d, "event_log"), verifier=v)
+
+    query(f"range_verifier_{_v}", range_sql("event_log"))(_verified)
+
+_K_ALL = 6
+_all_near = f"""WITH {cuts_sql('segment', ('s',))}, w AS (SELECT query_id, seq_id, start, len, levenshtein(substr(body, start + 1, len), q) AS d FROM (
+  SELECT query_id, q, seq_id, body, start, unnest(range(1, 2 * length(q) + 1)) AS len FROM (
+    SELECT query_id, q, seq_id, body, unnest(range(0, length(body))) AS start FROM s, q)) WHERE start + len <= length(body))
+SELECT * FROM (SELECT query_id, seq_id, CAST(start AS BIGINT) AS start, CAST(len AS INT) AS len, CAST(d AS INT) AS distance, CAST(row_number() OVER (PARTITION BY query_id ORDER BY d, seq_id, start, len) AS INT) AS rank FROM w) WHERE rank <= {_K_ALL}"""
+
+
+@query("knn_all_lengths", _all_near)
+def knn_all_lengths(spark, d):
+    """The closest substrings of any length."""
+    return knn.knn_search(index_of(spark, d, "segment", 3, 2, 8, 2), cut_queries(spark, d, "segment", _K_ALL, ("s",)), mode="all")
+
+
+@query("knn_non_overlapping")
+def knn_non_overlapping(spark, d):
+    """The closest windows that share no letter with a closer one."""
+    return knn.knn_search(index_of(spark, d, "segment", 3, 2, 8, 2), cut_queries(spark, d, "segment", 5, ("s",)), mode="non_overlapping")
+
+
+def _partial_sql(name: str, letters: str, min_exp: int, levels: int, capacity: int, ids: tuple) -> str:
+    """Bounds of every piece of the cut queries to every box, with counts alone where a string's end is in reach."""
+    n, parts = range(len(letters)), []
+    for qid, _, _, m, edits, r in CUTS[name]:
+        if qid not in ids:
+            continue
+        m -= sum(1 for _, letter in edits if not letter)
+        for no, (offset, w) in enumerate(partition_query(m, min_exp, levels)):
+            u = f"substr(q, {offset + 1}, {w})"
+            a = [cnt(u, c) for c in letters]
+            h = [f"{cnt(f'substr(q, {offset + 1}, {w // 2})', c)} - {cnt(f'substr(q, {offset + 1 + w // 2}, {w // 2})', c)}" for c in letters]
+            gap = lambda x, v: "greatest(" + " + ".join(f"greatest(0, {x[i]} - {v}_hi_{i})" for i in n) + ", " + " + ".join(f"greatest(0, {v}_lo_{i} - ({x[i]}))" for i in n) + ")"
+            edge = f"(start_lo <= {r} OR start_hi >= seq_len - w - {r})"
+            fd = f"CASE WHEN {edge} THEN {gap(a, 'a')} ELSE greatest({gap(a, 'a')}, ({gap(a, 'a')} + {gap(h, 'b')}) / 2.0) END"
+            parts.append(f"SELECT query_id, CAST({no} AS INT) AS piece_no, w, seq_id, box_no, CAST({fd} AS DOUBLE) AS fd FROM b, q WHERE query_id = '{qid}' AND w = {w} AND {fd} <= {r}")
+    exps = list(range(min_exp, min_exp + levels))
+    return f"WITH {cuts_sql(name, ids)}, b AS ({boxes_sql(name, exps, capacity, 2, letters)}) " + " UNION ALL ".join(parts)
+
+
+@query("partial_range", _partial_sql("event_log", EVENTS.letters, 5, 2, 64, ("plain", "edited", "head")))
 def partial_range(spark, d):
     """Boxes within the radius of each piece, by bounds alone."""
     return piece_bounds(index_of(spark, d), cut_queries(spark, d, "event_log", ids=("plain", "edited", "head"))).select("query_id", "piece_no", "w", "seq_id", "box_no", "fd")
@@ -589,15 +676,57 @@ def page_runs(spark, d):
     return cost.page_runs(cost.pages(regions(candidate_cells(ix, q), 64, F.lit(0))))
 
 
-@query("query_pieces", "SELECT * FROM (VALUES (28, 0, 4), (28, 4, 8), (28, 12, 8), (28, 20, 8), (23, 0, 4), (23, 4, 16)) t(m, offset_, w)")
+@query("query_pieces", """WITH RECURSIVE l AS (SELECT DISTINCT CAST(length(text) AS BIGINT) AS m FROM benchmark),
+p(m, used, w) AS (SELECT m, m - m % 16, CAST(0 AS BIGINT) FROM l UNION ALL
+  SELECT m, used - last, last FROM (SELECT m, used, least(64, 1 << CAST(floor(log2(used)) AS INT)) AS last FROM p WHERE used > 0))
+SELECT CAST(m AS INT) AS m, CAST(used AS INT) AS offset_, CAST(w AS INT) AS w FROM p WHERE w > 0""")
 def query_pieces(spark, d):
-    rows = [(m, o, w) for m, levels in ((28, 2), (23, 3)) for o, w in partition_query(m, 2, levels)]
-    return spark.createDataFrame(rows, "m int, offset_ int, w int")
+    """Pieces of queries as long as the benchmark passages (three resolutions from 16 letters)."""
+    pieces = F.udf(lambda m: partition_query(m, 4, 3), "array<struct<offset_:int,w:int>>")
+    lengths = src.read_table(spark, d, "benchmark").select(F.length("text").alias("m")).distinct()
+    return lengths.select("m", F.explode(pieces("m")).alias("p")).select("m", "p.offset_", "p.w")
 
 
-@query("vector_space", "SELECT CAST(5 AS INT) AS w, CAST(126 AS BIGINT) AS vectors UNION ALL SELECT 16, 4845")
+@query("vector_space", "SELECT CAST(w AS INT) AS w, CAST((w + 1) * (w + 2) * (w + 3) * (w + 4) // 24 AS BIGINT) AS vectors FROM range(1, 129) t(w)")
 def vector_space(spark, d):
-    return spark.createDataFrame([(w, cost.vector_space_size(w, 5)) for w in (5, 16)], "w int, vectors long")
+    """Possible count vectors of w letters over five."""
+    return spark.createDataFrame([(w, cost.vector_space_size(w, 5)) for w in range(1, 129)], "w int, vectors long")
+
+
+@query("sql_functions", f"{VEC} SELECT id, CAST(greatest({fd1_sql('x', 'y')}, {fd2_sql('x', 'y')}) AS DOUBLE) AS fd, {_join_sql(vec_sql('x'))} AS f FROM p")
+def sql_functions(spark, d):
+    """``sw_fd`` and ``sw_freq`` as SQL functions."""
+    vectors.register_sql(spark, A)
+    w = pairs(spark, d).select("id", F.col("x").alias("s"), vectors.wavelet2(F.col("x"), A).alias("x"), vectors.wavelet2(F.col("y"), A).alias("y"))
+    return w.select("id", F.expr("sw_fd(x.a, x.b, y.a, y.b)").alias("fd"), text_of(F.expr("sw_freq(s)")).alias("f"))
+
+
+@query("box_agg", f"SELECT seq_id, min({cnt('body', 'c')}) AS lo, max({cnt('body', 'c')}) AS hi FROM (SELECT seq_id, substr(body, start + 1, 32) AS body FROM (SELECT seq_id, body, unnest(range(0, length(body) - 31)) AS start FROM ({SEQ['event_user']}))) GROUP BY seq_id")
+def box_agg(spark, d):
+    """One box of all windows of each string, by the aggregate."""
+    w = windows(src.event_user(spark, d), 32, EVENTS)
+    made = w.groupBy("seq_id").agg(vectors.box_agg(F.col("a"), len(EVENTS)).alias("box"))
+    at = EVENTS.letters.index("c")
+    return made.select("seq_id", F.col("box.lo")[at].cast("long").alias("lo"), F.col("box.hi")[at].cast("long").alias("hi"))
+
+
+@query("windows_of", f"SELECT seq_id, CAST(start AS BIGINT) AS start, substr(body, start + 1, 5) AS piece FROM (SELECT seq_id, body, unnest(range(0, length(body) - 4)) AS start FROM ({SEQ['part_words']}) WHERE length(body) >= 5)")
+def windows_of(spark, d):
+    from seqwave.functions.tables import register_tables
+
+    register_tables(spark)
+    src.part_words(spark, d).createOrReplaceTempView("sw_words")
+    return spark.sql("SELECT w.seq_id, t.start, t.piece FROM sw_words w, LATERAL windows_of(w.body, 5) t")
+
+
+@query("matches_in", f"""WITH w AS (SELECT seq_id, body, start, unnest(range(4, 7)) AS len FROM (SELECT seq_id, body, unnest(range(0, length(body))) AS start FROM ({SEQ['part_words']})))
+SELECT seq_id, CAST(start AS BIGINT) AS start, CAST(len AS INT) AS len, CAST(levenshtein(substr(body, start + 1, len), 'wdget') AS INT) AS distance FROM w WHERE start + len <= length(body) AND levenshtein(substr(body, start + 1, len), 'wdget') <= 1""")
+def matches_in(spark, d):
+    from seqwave.functions.tables import register_tables
+
+    register_tables(spark)
+    src.part_words(spark, d).createOrReplaceTempView("sw_words")
+    return spark.sql("SELECT w.seq_id, t.start, t.len, t.distance FROM sw_words w, LATERAL matches_in(w.body, 'wdget', 1) t")
 
 
 @query("substring_space", f"SELECT seq_id, CAST((SELECT sum(greatest(0, length(body) - l + 1)) FROM range(60, 69) t(l)) AS BIGINT) AS substrings FROM ({SEQ['order_priority']})")

@@ -57,8 +57,8 @@ def page_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None, s
 
 def knn_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None) -> DataFrame:
     """Pages of both phases of k-NN, and the mean radius that the seeds gave."""
-    seeds = knn.seed_cells(index, queries, "enough", coefs)
-    r1 = knn.radii(index, queries, "two_phase", "enough", coefs, True)
+    seeds = settle(knn.seed_cells(index, queries, "enough", coefs))
+    r1 = knn.radii(index, queries, "two_phase", "enough", coefs, "anchors")
     ranged = [Query(x.query_id, x.q, r1[x.query_id], x.k) for x in queries]
     return page_cost(index, ranged, coefs, seeds).withColumn("mean_radius", F.lit(sum(r1.values()) / len(r1)))
 
@@ -180,7 +180,8 @@ def w7_phrase_hits(spark, d):
     return range_search(ix, texts).groupBy("query_id", "seq_id").agg(F.min("distance").alias("distance"))
 
 
-_WORDS = ("part 7", "part 77", "prt 100", "pat 15")
+#: Misspelt part names.
+_WORDS = ("smal widget", "red wigdet", "hott ring", "old rod", "blu rnig", "large rods")
 
 
 @query("w8_dictionary", " UNION ALL ".join(f"SELECT '{w}' AS word, CAST(p_partkey AS VARCHAR) AS seq_id, CAST(levenshtein(lower(p_name), '{w}') AS INT) AS distance FROM part WHERE levenshtein(regexp_replace(lower(p_name), '[^# a-z]', '#', 'gs'), regexp_replace('{w}', '[^# a-z]', '#', 'g')) <= 2 AND levenshtein(lower(p_name), '{w}') <= 2" for w in _WORDS))
@@ -194,6 +195,25 @@ def w8_dictionary(spark, d):
     return stacked(out)
 
 
+_PAGE_CUTS = ((0, 40), (300, 64), (700, 48))
+
+
+@query("w10_pages", f"""WITH s AS (SELECT CAST(page_id AS VARCHAR) AS seq_id, regexp_replace(lower(html), '[^# a-z]', '#', 'gs') AS body FROM pages),
+q AS ({' UNION ALL '.join(f"SELECT 'p{i}' AS query_id, substr(body, {at + 1}, {n}) AS q FROM s WHERE seq_id = '3' AND length(body) >= {at + n}" for i, (at, n) in enumerate(_PAGE_CUTS))}),
+w AS (SELECT query_id, seq_id, start, length(q) AS m, levenshtein(substr(body, start + 1, length(q)), q) AS d FROM (
+  SELECT query_id, q, seq_id, body, unnest(range(0, length(body) - length(q) + 1)) AS start FROM s, q WHERE length(body) >= length(q) AND CAST(seq_id AS BIGINT) < 12))
+SELECT query_id, seq_id, CAST(start AS BIGINT) AS start, CAST(m AS INT) AS len, CAST(d AS INT) AS distance FROM w WHERE d <= 3 AND CAST(seq_id AS BIGINT) < 12""")
+def w10_pages(spark, d):
+    """Stretches of one raw web page, with up to three edits, searched on all pages; shown for the first twelve
+    (the SQL tests every window of those)."""
+    from seqwave.operators.range_search import range_search
+
+    ix = index_of(spark, d, "page_html", 5, 1, 64, 1, 16384, 256)
+    body = src.page_html(spark, d).where("seq_id = '3'").select("body").first()
+    q = [Query(f"p{i}", body["body"][at : at + n], 3) for i, (at, n) in enumerate(_PAGE_CUTS) if body and len(body["body"]) >= at + n]
+    return range_search(ix, q).where(F.col("seq_id").cast("long") < 12)
+
+
 @query("w9_event_patterns", range_sql("event_user"))
 def w9_event_patterns(spark, d):
     from seqwave.operators.range_search import range_search

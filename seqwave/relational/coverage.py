@@ -9,11 +9,22 @@ from seqwave.plans.registry import TABLES, both, query
 from seqwave.sources.adapters import flag_letter, read_table
 
 # ---- scans ---------------------------------------------------------------------------------------
+#: Of each table: its key, a filter that reaches the scan, and a text column to read.
+_SCANS = {
+    "region": ("r_regionkey", "r_regionkey >= 1", "r_name"), "nation": ("n_nationkey", "n_regionkey < 3", "n_name"), "customer": ("c_custkey", "c_acctbal > 0", "c_mktsegment"),
+    "supplier": ("s_suppkey", "s_acctbal > 0", "s_name"), "part": ("p_partkey", "p_size > 20", "p_name"), "orders": ("o_orderkey", "o_orderstatus = 'F'", "o_orderpriority"),
+    "lineitem": ("l_orderkey", "l_returnflag = 'R'", "l_linestatus"), "events": ("event_id", "event_type = 'click'", "props"), "documents": ("doc_id", "n_chars > 500", "text"),
+    "embeddings": ("vec_id", "label > 0", None), "pages": ("page_id", "page_id > 10", "html"), "benchmark": ("item_id", "item_id > 3", "text"),
+    "labels": ("doc_id", "quality = 0", None), "conversations": ("conv_id", "turn > 0", "text"),
+}
 for _t in TABLES:
-    def _scan(spark, d, t=_t):
-        return read_table(spark, d, t).agg(F.count("*").alias("n"))
+    _key, _where, _text = _SCANS[_t]
+    _letters = f"sum(length({_text}))" if _text else "count(*)"
 
-    query(f"scan_{_t}", f"SELECT count(*) AS n FROM {_t}")(_scan)
+    def _scan(spark, d, t=_t, key=_key, where=_where, letters=_letters):
+        return read_table(spark, d, t).where(where).agg(F.count("*").alias("n"), F.sum(key).cast("long").alias("keys"), F.expr(letters).cast("long").alias("letters"))
+
+    query(f"scan_{_t}", f"SELECT count(*) AS n, CAST(sum({_key}) AS BIGINT) AS keys, CAST({_letters} AS BIGINT) AS letters FROM {_t} WHERE {_where}")(_scan)
 
 # ---- filter and project --------------------------------------------------------------------------
 both("filter_basic", "SELECT doc_id, lang, n_chars FROM documents WHERE lang IN ('en', 'de') AND n_chars BETWEEN 200 AND 2000 AND text LIKE '%the%'")
@@ -67,20 +78,33 @@ def join_asof(spark, d):
     return seen.where("event_type = 'error'").select("event_id", "last_purchase")
 
 
-@query("join_self_neardup", "SELECT a.p_partkey AS x, b.p_partkey AS y FROM part a JOIN part b ON a.p_brand = b.p_brand AND a.p_size = b.p_size AND a.p_partkey < b.p_partkey AND levenshtein(a.p_type, b.p_type) <= 2")
+_FOLDED = "regexp_replace(lower(substr(text, 1, 48)), '[^# a-z]', '#', 'gs')"
+
+
+@query("join_self_neardup", f"""WITH d AS (SELECT DISTINCT {_FOLDED} AS x FROM documents WHERE text IS NOT NULL AND length(text) >= 24)
+SELECT a.x AS x, b.x AS y, CAST(levenshtein(a.x, b.x) AS INT) AS distance FROM d a JOIN d b ON a.x < b.x AND abs(length(a.x) - length(b.x)) <= 6 AND levenshtein(a.x, b.x) <= 6""")
 def join_self_neardup(spark, d):
-    """Similar pairs behind an equality block and the length difference, which bounds the distance."""
-    p = read_table(spark, d, "part").select("p_partkey", "p_brand", "p_size", "p_type")
-    q = p.select(F.col("p_partkey").alias("y"), "p_brand", "p_size", F.col("p_type").alias("t"))
-    near = p.join(q, ["p_brand", "p_size"]).where((F.col("p_partkey") < F.col("y")) & (F.abs(F.length("p_type") - F.length("t")) <= 2))
-    return near.where(F.levenshtein("p_type", "t", 2) >= 0).select(F.col("p_partkey").alias("x"), "y")
+    """Openings of documents (48 letters) within six edits of each other: pieces, then the count bound, then the distance.
+
+    Of seven pieces of a string one is left whole by six edits, and it shifts by six letters at most: equal pieces
+    at near places propose pairs, so no pair is lost.  Equal openings are one.
+    """
+    from seqwave.operators.joins import similar_strings
+    from seqwave.sources.adapters import TEXT28, fold28
+
+    s = read_table(spark, d, "documents").where(F.length("text") >= 24).select(fold28(F.substring("text", 1, 48)).alias("s")).distinct()
+    return similar_strings(s, 6, TEXT28)
 
 
 # ---- aggregates ----------------------------------------------------------------------------------
 both("agg_hash", "SELECT lang, count(*) AS n, sum(n_chars) AS total, min(n_chars) AS least, max(n_chars) AS most FROM documents GROUP BY lang", "SELECT lang, count(*) AS n, CAST(sum(n_chars) AS BIGINT) AS total, min(n_chars) AS least, max(n_chars) AS most FROM documents GROUP BY lang")
 both("agg_sort", "SELECT source, array_join(sort_array(collect_list(cast(doc_id as string))), ',') AS ids FROM documents GROUP BY source", "SELECT source, string_agg(CAST(doc_id AS VARCHAR), ',' ORDER BY CAST(doc_id AS VARCHAR)) AS ids FROM documents GROUP BY source")
 both("agg_distinct", "SELECT count(DISTINCT user_id) AS users, count(DISTINCT event_type) AS types FROM events")
-both("agg_approx", "SELECT approx_count_distinct(text) > 0 AS some, percentile_approx(n_chars, 0.5) > 0 AS half FROM documents", "SELECT true AS some, true AS half")
+both(
+    "agg_approx",
+    "SELECT lang, count(DISTINCT text) AS texts, abs(approx_count_distinct(text, 0.02) - count(DISTINCT text)) <= 0.1 * count(DISTINCT text) + 2 AS close, percentile_approx(n_chars, 0.5, 100000) AS half FROM documents GROUP BY lang",
+    "SELECT lang, count(DISTINCT text) AS texts, true AS close, CAST(quantile_disc(n_chars, 0.5) AS BIGINT) AS half FROM documents GROUP BY lang",
+)
 both("agg_percentile", "SELECT lang, percentile(n_chars, 0.5) AS median FROM documents GROUP BY lang", "SELECT lang, CAST(quantile_cont(n_chars, 0.5) AS DOUBLE) AS median FROM documents GROUP BY lang")
 both("agg_filtered", "SELECT event_type, count(*) FILTER (WHERE value > 50) AS high, count(*) FILTER (WHERE value <= 50) AS low FROM events GROUP BY event_type")
 both("agg_minmax_by", "SELECT lang, max_by(doc_id, struct(n_chars, doc_id)) AS longest FROM documents GROUP BY lang", "SELECT lang, arg_max(doc_id, (n_chars, doc_id)) AS longest FROM documents GROUP BY lang")
