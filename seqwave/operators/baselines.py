@@ -117,7 +117,7 @@ def scan_range(chunks: DataFrame, queries: list[Query], mode: str = "window") ->
     far = lambda n: F.call_function("levenshtein", F.substring("t", F.col("i") + 1, n), F.col("q"), F.col("radius"))
     fits = F.filter("lengths", lambda n: F.col("i") + n <= F.length("t"))
     found = F.filter(F.transform(fits, lambda n: F.struct(n.alias("n"), far(n).alias("d"))), lambda x: x["d"] >= 0)
-    return tried.select("query_id", "seq_id", (F.col("lo") + F.col("i")).cast("long").alias("start"), F.explode(found).alias("x")).select(
+    return tried.select("query_id", "seq_id", (F.col("lo") + F.col("i")).cast("long").alias("start"), F.explode_outer(found).alias("x")).where("x is not null").select(
         "query_id", "seq_id", "start", F.col("x.n").cast("int").alias("len"), F.col("x.d").cast("int").alias("distance")
     )
 

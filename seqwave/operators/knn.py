@@ -148,7 +148,7 @@ def radii(index: BoxIndex, queries: list[Query], strategy: str, seed_boxes: str
     return seed_radius(seed_points(index, queries, seed_boxes, coefs, verify_all), queries)
 
 
-def knn_search(index: BoxIndex, queries: list[Query], strategy: str = "two_phase", seed_boxes: str | int = "k", coefs: int | None = None, plan: str = "fused", verify_all: bool | str = True, mode: str = "window", verifier: str = "native") -> DataFrame:
+def knn_search(index: BoxIndex, queries: list[Query], strategy: str = "two_phase", seed_boxes: str | int = "k", coefs: int | None = None, plan: str = "fused", verify_all: bool | str = True, mode: str = "window", verifier: str = "auto") -> DataFrame:
     """query_id, seq_id, start, len, distance, rank of the ``k`` closest substrings of each query.
 
     ``verify_all``: the k closest windows of each seed cell are found; else only the k windows with the least
@@ -227,7 +227,7 @@ def _apart(index: BoxIndex, queries: list[Query], coefs: int | None, verifier: s
     return reduce(DataFrame.unionByName, parts)
 
 
-def _iterated(cells: DataFrame, index: BoxIndex, queries: list[Query], verifier: str = "native") -> DataFrame:
+def _iterated(cells: DataFrame, index: BoxIndex, queries: list[Query], verifier: str = "auto") -> DataFrame:
     """Cells verified in rising order of bound, in growing batches, until no cell can matter."""
     spark = cells.sparkSession
     every = settle(cells)

@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from seqwave.functions.alphabet import Alphabet
 from seqwave.functions.editing import column_distances, myers
 from seqwave.operators.index import BoxIndex
-from seqwave.plans.pieces import Query, pieces_table, query_table
+from seqwave.plans.pieces import Query, piece_rows, pieces_table, query_table
 from seqwave.plans.settling import settle
 
 CELL = ["query_id", "seq_id", "cell"]
@@ -66,7 +66,7 @@ def box_distance_loose(alphabet: Alphabet) -> Column:
     return F.greatest(F.greatest(oa, ua).cast("double"), F.least(2 * F.abs(pos - neg), pos + neg) / 4.0)
 
 
-def _envelope(boxes: DataFrame, queries: list[Query], pieces: list[tuple], alphabet: Alphabet) -> DataFrame:
+def _envelope(boxes: DataFrame, pieces: list[dict], alphabet: Alphabet) -> DataFrame:
     """Plain comparisons that every box in reach meets; they are pushed into the Parquet scan."""
     by_w: dict[int, list] = {}
     for p in pieces:
@@ -130,11 +130,12 @@ def piece_bounds(index: BoxIndex, queries: list[Query], coefs: int | None = None
     """
     spark = index.boxes.sparkSession
     coefs = min(index.coefs, coefs or index.coefs)
+    pieces = piece_rows(queries, index.alphabet, index.min_exp, index.levels)
     table = pieces_table(spark, queries, index.alphabet, index.min_exp, index.levels)
-    kept = _envelope(index.boxes, queries, table.collect() if queries else [], index.alphabet)
+    kept = _envelope(index.boxes, pieces, index.alphabet)
     far = F.lit(shift) if shift is not None else F.floor(F.col("radius") / 2) if mode == "window" else F.col("radius")
     if coefs * len(index.alphabet) > WIDE_FROM:
-        made = kept.mapInArrow(_wide_bounds([r.asDict() for r in table.collect()], len(index.alphabet), coefs, index.capacity), WIDE)
+        made = kept.mapInArrow(_wide_bounds(pieces, len(index.alphabet), coefs, index.capacity), WIDE)
         return made.withColumn("shift", far.cast("int")).select(*BOUNDS)
     p = table.withColumnRenamed("a", "u_a").withColumnRenamed("b", "u_b").withColumnRenamed("w", "piece_w").withColumn("shift", far.cast("int"))
     near = kept.join(F.broadcast(p), F.col("w") == F.col("piece_w"))
@@ -257,12 +258,14 @@ def fetch(cells: DataFrame, index: BoxIndex, behind: Column, most: int) -> DataF
     return got.select(*cells.columns, "lo", "t").repartition(n, *CELL)
 
 
-def verify(cells: DataFrame, index: BoxIndex, queries: list[Query], mode: str = "window", verifier: str = "native") -> DataFrame:
+def verify(cells: DataFrame, index: BoxIndex, queries: list[Query], mode: str = "window", verifier: str = "auto") -> DataFrame:
     """query_id, seq_id, start, len, distance: answers in the cells.
 
-    ``verifier``: ``native`` (the engine's bounded edit distance), ``bitparallel`` (a pass of the free-start
-    distances over the cell's text, then the distance of starts that can be answers) or ``dp`` (the same by rows
-    of dynamic programming).  All windows of a cell are tested inside one row, so nothing is multiplied.
+    ``verifier``: ``native`` (the engine's bounded edit distance of every window), ``bitparallel`` (a pass of the
+    free-start distances over the cell's text, then the distance of starts that can be answers), ``dp`` (the same
+    by columns of dynamic programming) or ``cascade`` (that pass, then the engine's distance of what it leaves);
+    ``auto`` is ``bitparallel`` for queries from ``LONG`` letters on.  All windows of a cell are tested inside one
+    row, so nothing is multiplied.
     """
     spark = index.boxes.sparkSession
     c = index.capacity
@@ -273,6 +276,12 @@ def verify(cells: DataFrame, index: BoxIndex, queries: list[Query], mode: str =
     most = max(len(x.q) + (0 if mode == "window" else max(0, x.radius or 0)) for x in queries)
     asked = cells.select(*CELL, "m", "seq_len").join(F.broadcast(query_table(spark, queries).select("query_id", "radius")), "query_id")
     got = fetch(asked, index, behind, most).drop("radius").join(q, "query_id")
+    if verifier == "auto":
+        verifier = "bitparallel" if max(len(x.q) for x in queries) >= LONG else "native"
+    if verifier == "cascade":
+        left = got.select("query_id", "seq_id", "lo", "q", "radius", "t").mapInArrow(_verifier(mode, c, verifier), LEFT).join(q, "query_id")
+        near = F.filter(F.transform("fit", lambda n: F.struct(n.alias("n"), F.call_function("levenshtein", F.substring("t", F.lit(1), n), F.col("q"), F.col("radius")).alias("d"))), lambda x: x["d"] >= 0)
+        return left.select("query_id", "seq_id", "start", F.explode_outer(near).alias("x")).where("x is not null").select("query_id", "seq_id", "start", F.col("x.n").alias("len"), F.col("x.d").cast("int").alias("distance"))
     if verifier != "native":
         return got.select("query_id", "seq_id", "lo", "q", "radius", "t").mapInArrow(_verifier(mode, c, verifier), ANSWER)
     starts = F.sequence(F.lit(0), F.lit(c - 1))
@@ -283,17 +292,22 @@ def verify(cells: DataFrame, index: BoxIndex, queries: list[Query], mode: str =
     tried = F.filter(F.flatten(F.transform(starts, span)), lambda x: x["i"] + x["n"] <= F.length("t"))
     far = lambda x: F.call_function("levenshtein", F.substring("t", x["i"] + 1, x["n"]), F.col("q"), F.col("radius"))
     found = F.filter(F.transform(tried, lambda x: F.struct(x["i"].alias("i"), x["n"].alias("n"), far(x).alias("d"))), lambda x: x["d"] >= 0)
-    hits = got.select("query_id", "seq_id", "lo", F.explode(found).alias("x"))
+    # an inner explode would have its input computed once more, by a filter on its size
+    hits = got.select("query_id", "seq_id", "lo", F.explode_outer(found).alias("x")).where("x is not null")
     return hits.select("query_id", "seq_id", (F.col("lo") + F.col("x.i")).cast("long").alias("start"), F.col("x.n").cast("int").alias("len"), F.col("x.d").cast("int").alias("distance"))
 
 
-VERIFIERS = ("native", "bitparallel", "dp")
+VERIFIERS = ("auto", "native", "bitparallel", "dp", "cascade")
+LONG = 128
+LEFT = "query_id string, seq_id string, start long, t string, fit array<int>"
 ANSWER = "query_id string, seq_id string, start long, len int, distance int"
 
 
 def _verifier(mode: str, capacity: int, how: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        far = myers if how == "bitparallel" else column_distances
+        far = column_distances if how == "dp" else myers
+        kinds = [pa.string(), pa.string(), pa.int64(), *((pa.string(), pa.list_(pa.int32())) if how == "cascade" else (pa.int32(), pa.int32()))]
+        names = ["query_id", "seq_id", "start", *(("t", "fit") if how == "cascade" else ("len", "distance"))]
         for b in batches:
             out: list[tuple] = []
             for qid, seq_id, lo, q, r, t in zip(*(b.column(x).to_pylist() for x in ("query_id", "seq_id", "lo", "q", "radius", "t")), strict=True):
@@ -303,11 +317,13 @@ def _verifier(mode: str, capacity: int, how: str):
                 spans = [m] if mode == "window" else range(max(1, m - r), m + r + 1)
                 for i in range(min(capacity, len(t))):
                     fit = [n for n in spans if i + n <= len(t) and ends[i + n] <= r]
-                    if fit:
+                    if fit and how == "cascade":
+                        out.append((qid, seq_id, lo + i, t[i : i + fit[-1]], fit))
+                    elif fit:
                         d = far(q, t[i : i + fit[-1]])
                         out += [(qid, seq_id, lo + i, n, int(d[n])) for n in fit if d[n] <= r]
             cols = list(zip(*out, strict=True)) or [()] * 5
-            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(cols, (pa.string(), pa.string(), pa.int64(), pa.int32(), pa.int32()), strict=True)], names=["query_id", "seq_id", "start", "len", "distance"])
+            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(cols, kinds, strict=True)], names=names)
 
     return run
 
@@ -321,7 +337,7 @@ def one_per(answers: DataFrame, what: str) -> DataFrame:
     return answers.withColumn("nth", F.row_number().over(w)).where("nth = 1").drop("nth")
 
 
-def range_search(index: BoxIndex, queries: list[Query], mode: str = "window", plan: str = "fused", order: str = "asc", coefs: int | None = None, verifier: str = "native") -> DataFrame:
+def range_search(index: BoxIndex, queries: list[Query], mode: str = "window", plan: str = "fused", order: str = "asc", coefs: int | None = None, verifier: str = "auto") -> DataFrame:
     """All substrings within each query's radius.
 
     ``mode``: ``window`` (answers as long as the query), ``all`` lengths, ``best_per_start`` or

@@ -588,7 +588,7 @@ def knn_short_halo(spark, d):
 
 
 # ---- verifiers, answer spaces of k-NN -------------------------------------------------------------
-for _v in ("bitparallel", "dp"):
+for _v in ("bitparallel", "dp", "cascade"):
     def _verified(spark, d, v=_v):
         return range_search(index_of(spark, d), cut_queries(spark, d, "event_log"), verifier=v)
 

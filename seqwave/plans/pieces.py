@@ -60,18 +60,33 @@ def pieces_of(q: str, alphabet: Alphabet, min_exp: int, levels: int, only: int |
     return out
 
 
-def pieces_table(spark: SparkSession, queries: list[Query], alphabet: Alphabet, min_exp: int, levels: int) -> DataFrame:
-    """One row per piece; for broadcasting (the number of queries is checked)."""
+PIECE = "query_id string, piece_no int, n_pieces int, offset int, w int, m int, radius int, a array<int>, b array<int>"
+#: Letters of all queries of a batch together: their texts are sent to every task.
+LETTERS_MOST = 64 << 20
+
+
+def piece_rows(queries: list[Query], alphabet: Alphabet, min_exp: int, levels: int) -> list[dict]:
+    """One row per piece (the columns of ``PIECE``); the number of queries is checked."""
     if len(queries) > QUERIES_MOST:
         raise ValueError(f"more than {QUERIES_MOST} queries in one batch")
-    rows = []
+    out = []
     for x in queries:
         parts = pieces_of(x.q, alphabet, min_exp, levels)
-        rows += [(x.query_id, p.piece_no, len(parts), p.offset, p.w, len(x.q), -1 if x.radius is None else x.radius, p.a, p.b) for p in parts]
-    return spark.createDataFrame(rows, "query_id string, piece_no int, n_pieces int, offset int, w int, m int, radius int, a array<int>, b array<int>")
+        out += [
+            {"query_id": x.query_id, "piece_no": p.piece_no, "n_pieces": len(parts), "offset": p.offset, "w": p.w, "m": len(x.q), "radius": -1 if x.radius is None else x.radius, "a": p.a, "b": p.b}
+            for p in parts
+        ]
+    return out
+
+
+def pieces_table(spark: SparkSession, queries: list[Query], alphabet: Alphabet, min_exp: int, levels: int) -> DataFrame:
+    """The pieces as a table; for broadcasting."""
+    return spark.createDataFrame([tuple(r.values()) for r in piece_rows(queries, alphabet, min_exp, levels)], PIECE)
 
 
 def query_table(spark: SparkSession, queries: list[Query]) -> DataFrame:
+    if sum(len(x.q) for x in queries) > LETTERS_MOST:
+        raise ValueError(f"more than {LETTERS_MOST} letters of queries in one batch")
     rows = [(x.query_id, x.q, len(x.q), -1 if x.radius is None else x.radius, x.k) for x in queries]
     return spark.createDataFrame(rows, "query_id string, q string, m int, radius int, k int")
 

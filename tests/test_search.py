@@ -132,7 +132,7 @@ def test_queries_longer_than_the_halo(spark, halo, marked):
         assert rows(f()) == sorted(best)
 
 
-@pytest.mark.parametrize("verifier,mode", [("bitparallel", "window"), ("dp", "all")])
+@pytest.mark.parametrize("verifier,mode", [("bitparallel", "window"), ("dp", "all"), ("cascade", "window"), ("cascade", "all")])
 def test_verifiers_agree(data, index, verifier, mode):
     queries = [Query("zero", data[1], 0), Query("two", data[1], 2), Query("rest", data[1][:43], 3)]
     assert rows(range_search(index, queries, mode, verifier=verifier)) == rows(range_search(index, queries, mode))
