@@ -133,10 +133,10 @@ def seed_radius(points: DataFrame, queries: list[Query]) -> dict[str, int]:
     return {x.query_id: found.get(x.query_id, len(x.q)) for x in queries}
 
 
-def seed_points(index: BoxIndex, queries: list[Query], seed_boxes: str | int = "k", coefs: int | None = None, verify_all: bool | str = True) -> DataFrame:
+def seed_points(index: BoxIndex, queries: list[Query], seed_boxes: str | int = "k", coefs: int | None = None, verify_all: bool | str = True, cells: DataFrame | None = None) -> DataFrame:
     """Windows of the seed cells with their distances (or, by ``anchors``, with what these are at most)."""
     letters, n = index.alphabet.letters, min(index.coefs, coefs or index.coefs)
-    texts = _cell_texts(seed_cells(index, queries, seed_boxes, coefs), index, queries)
+    texts = _cell_texts(seed_cells(index, queries, seed_boxes, coefs) if cells is None else cells, index, queries)
     return texts.mapInArrow(_closest(queries, letters, n, verify_all if isinstance(verify_all, str) else "all" if verify_all else "best"), POINTS)
 
 

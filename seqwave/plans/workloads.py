@@ -55,12 +55,26 @@ def page_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None, s
     )
 
 
+def knn_costs(index: BoxIndex, queries: list[Query], ks: list[int], coefs: int | None = None) -> list[DataFrame]:
+    """For every k: pages of both phases of k-NN and the mean radius that the seeds gave.
+
+    The seeds are as many cells as hold the largest k, and are read once; one window of each is measured, and
+    bounds the distances of its neighbours.
+    """
+    top = [Query(x.query_id, x.q, None, max(ks)) for x in queries]
+    seeds = settle(knn.seed_cells(index, top, "enough", coefs))
+    points = settle(knn.seed_points(index, top, verify_all="anchors", coefs=coefs, cells=seeds))
+    out = []
+    for k in ks:
+        r1 = knn.seed_radius(points, [Query(x.query_id, x.q, None, k) for x in queries])
+        ranged = [Query(x.query_id, x.q, r1[x.query_id], k) for x in queries]
+        out.append(page_cost(index, ranged, coefs, seeds).withColumn("mean_radius", F.lit(sum(r1.values()) / len(r1))))
+    return out
+
+
 def knn_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None) -> DataFrame:
-    """Pages of both phases of k-NN, and the mean radius that the seeds gave."""
-    seeds = settle(knn.seed_cells(index, queries, "enough", coefs))
-    r1 = knn.radii(index, queries, "two_phase", "enough", coefs, "anchors")
-    ranged = [Query(x.query_id, x.q, r1[x.query_id], x.k) for x in queries]
-    return page_cost(index, ranged, coefs, seeds).withColumn("mean_radius", F.lit(sum(r1.values()) / len(r1)))
+    """The same for the queries' own k."""
+    return knn_costs(index, queries, [queries[0].k], coefs)[0]
 
 
 def stacked(parts: list[DataFrame]) -> DataFrame:
@@ -117,10 +131,11 @@ def w2_window(spark, d):
 
 def _neighbors(spark, d, name: str, source: str) -> DataFrame:
     ix = kept_index(spark, d, name, 7, 4, CAPACITY, 2, CHUNK, HALO)
+    q = cut_many(spark, d, name, N, LEAST, MOST, source, max(NEIGHBORS))
     out = []
-    for k in NEIGHBORS:
-        q = cut_many(spark, d, name, N, LEAST, MOST, source, k)
-        out += [x.withColumn("k", F.lit(k)) for x in both_coefs(lambda coefs: knn_cost(ix, q, coefs), ix)]  # noqa: B023
+    for coefs in (1, 2):
+        costs = knn_costs(ix, q, list(NEIGHBORS), coefs)
+        out += [x.withColumn("capacity", F.lit(CAPACITY)).withColumn("coefs", F.lit(coefs)).withColumn("k", F.lit(k)) for k, x in zip(NEIGHBORS, costs, strict=True)]
     return stacked(out)
 
 
