@@ -53,6 +53,22 @@ def test_streams_equal_batches(spark, tmp_path):
     assert got.agg(F.sum("n")).first()[0] == len(rows)
     pieces = spark.createDataFrame([("p", [2, 2, 2, 1, 1], 8)], "piece_id string, u array<int>, radius int")
     assert streams.alerts(spark.table("boxes_t"), pieces, EVENTS).count() == spark.table("boxes_t").count()
+    # a piece that keeps some boxes and drops others: by hand
+    boxes = [r.asDict() for r in spark.table("boxes_t").collect()]
+    n = len(EVENTS)
+
+    def far(b, u):
+        over = sum(max(0, u[i] - b[f"a_hi_{i}"]) for i in range(n))
+        return max(over, sum(max(0, b[f"a_lo_{i}"] - u[i]) for i in range(n)))
+
+    u = [boxes[0][f"a_lo_{i}"] for i in range(n)]
+    u[0] += 1
+    bounds = sorted(far(b, u) for b in boxes)
+    radius = bounds[len(bounds) // 2]
+    few = spark.createDataFrame([("half", u, radius)], "piece_id string, u array<int>, radius int")
+    got = streams.alerts(spark.table("boxes_t"), few, EVENTS).select("user_id", "box_no", "fd").collect()
+    want = [(b["user_id"], b["box_no"], far(b, u)) for b in boxes if far(b, u) <= radius]
+    assert sorted(map(tuple, got)) == sorted(want) and want
 
 
 def test_sinks(spark, tmp_path):
