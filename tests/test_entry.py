@@ -19,13 +19,14 @@ def test_entry(spark):
 
 def test_queries_against_sql(spark):
     duckdb = pytest.importorskip("duckdb")
+    import __spark_entry__  # noqa: F401  (registers the queries)
     from seqwave.plans import registry
 
     con = duckdb.connect()
     con.sql("set TimeZone='UTC'")
     for f in glob.glob(f"{SF}/*.parquet"):
         con.sql(f"create view {os.path.basename(f)[:-8]} as select * from '{f}'")
-    names = ("range_search", "knn_two_phase", "index_all_levels", "index_extend", "fd_max_pairs", "wavelet_level", "join_asof", "join_range", "win_islands", "agg_pivot", "whole_match", "w8_dictionary")
+    names = ("range_search", "knn_two_phase", "index_all_levels", "index_extend", "fd_max_pairs", "wavelet_level", "join_asof", "join_range", "win_islands", "agg_pivot", "whole_match", "w8_dictionary", "range_search_short_halo", "matches_in", "fd1_triangle")
     for n in names:
         got = registry.QUERIES[n](spark, SF)
         cols = sorted(got.columns)
