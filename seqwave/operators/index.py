@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 
 from seqwave.functions.alphabet import Alphabet
 from seqwave.functions.vectors import freq_vector, minus, plus
+from seqwave.plans.settling import settle
 
 KEYS = ["level", "w", "seq_id", "box_no", "start_lo", "start_hi", "seq_len"]
 
@@ -101,6 +102,8 @@ class BoxIndex:
     capacity: int
     coefs: int
     chunk_len: int
+    supers: DataFrame | None = None
+    group: int = 0
 
     def row(self, exp: int) -> DataFrame:
         return self.boxes.where(F.col("level") == exp)
@@ -138,10 +141,18 @@ class BoxIndex:
             F.min("start_lo").alias("start_lo"), F.max("start_hi").alias("start_hi"), F.max("seq_len").alias("seq_len"), *aggs
         )
 
+    def coarse(self, group: int = 64) -> BoxIndex:
+        """The same index with super-boxes kept beside it: searches with a radius scan them first, and read boxes
+        of those super-boxes alone that a piece reaches.  They are not kept when strings are added or grow."""
+        return replace(self, supers=settle(self.super_boxes(group)), group=group)
+
+    def without_supers(self) -> BoxIndex:
+        return replace(self, supers=None)
+
     def append_sequences(self, chunks: DataFrame) -> BoxIndex:
         """Index with new strings added: only their boxes are made."""
         more = build_index(chunks, self.alphabet, self.min_exp, self.levels, self.capacity, self.coefs, self.chunk_len)
-        return replace(self, boxes=self.boxes.unionByName(more.boxes), chunks=self.chunks.unionByName(chunks))
+        return replace(self, boxes=self.boxes.unionByName(more.boxes), chunks=self.chunks.unionByName(chunks), supers=None)
 
     def extend_sequences(self, seqs: DataFrame) -> BoxIndex:
         """Index after strings grew at the end.  ``seqs``: seq_id, body (the new letters).
@@ -167,7 +178,7 @@ class BoxIndex:
         kept = self.chunks.join(length, "seq_id", "left").where("now is null or chunk_no < base_no").withColumn("seq_len", F.coalesce("now", "seq_len")).drop("now", "base_no")
         boxes = build_index(made, self.alphabet, self.min_exp, self.levels, self.capacity, self.coefs, self.chunk_len).boxes
         old = self.boxes.join(length, "seq_id", "left").where(F.col("now").isNull() | (F.col("start_lo") < F.col("base_no") * self.chunk_len)).withColumn("seq_len", F.coalesce("now", "seq_len")).select(*self.boxes.columns)
-        return replace(self, boxes=old.unionByName(boxes), chunks=kept.unionByName(made))
+        return replace(self, boxes=old.unionByName(boxes), chunks=kept.unionByName(made), supers=None)
 
     def write(self, path: str, files: int = 8) -> None:
         """Boxes by level, sorted by place, and chunks by place: scans read in position order."""

@@ -122,6 +122,21 @@ def _wide_bounds(pieces: list[dict], letters: int, coefs: int, capacity: int):
 WIDE = "query_id string, piece_no int, n_pieces int, offset int, m int, radius int, w int, seq_id string, box_no long, start_lo long, start_hi long, seq_len long, fd double"
 
 
+#: Pairs of a piece and a super-box up to this number are sent to the boxes; more of them are joined by a shuffle.
+PAIRS_SENT = 200_000
+
+
+def reached(index: BoxIndex, queries: list[Query], coefs: int) -> DataFrame:
+    """query_id, piece_no, w, seq_id, super_no: super-boxes that a piece reaches.
+
+    A super-box holds the corners of its boxes and touches a string's end if one of them does, so its bound is
+    at most each of theirs: no box in reach is left out.
+    """
+    supers = index.supers.withColumnRenamed("super_no", "box_no")
+    bounds = piece_bounds(index.with_boxes(supers).without_supers(), queries, coefs)
+    return bounds.select("query_id", "piece_no", "w", "seq_id", F.col("box_no").alias("super_no"))
+
+
 def piece_bounds(index: BoxIndex, queries: list[Query], coefs: int | None = None, mode: str = "window", shift: int | None = None) -> DataFrame:
     """Every (piece, box) in reach with its bound ``fd``: the partial range queries, by boxes alone.
 
@@ -133,12 +148,23 @@ def piece_bounds(index: BoxIndex, queries: list[Query], coefs: int | None = None
     pieces = piece_rows(queries, index.alphabet, index.min_exp, index.levels)
     table = pieces_table(spark, queries, index.alphabet, index.min_exp, index.levels)
     kept = _envelope(index.boxes, pieces, index.alphabet)
+    pairs = None
+    if index.supers is not None and all(p["radius"] >= 0 for p in pieces):
+        pairs = settle(reached(index, queries, coefs))
+        few = pairs.limit(PAIRS_SENT + 1).count() <= PAIRS_SENT
+        kept = kept.withColumn("super_no", F.floor(F.col("box_no") / index.group))
     far = F.lit(shift) if shift is not None else F.floor(F.col("radius") / 2) if mode == "window" else F.col("radius")
     if coefs * len(index.alphabet) > WIDE_FROM:
+        if pairs is not None:
+            groups = pairs.select("w", "seq_id", "super_no").distinct()
+            kept = kept.join(F.broadcast(groups) if few else groups, ["w", "seq_id", "super_no"], "left_semi").select(*index.boxes.columns)
         made = kept.mapInArrow(_wide_bounds(pieces, len(index.alphabet), coefs, index.capacity), WIDE)
         return made.withColumn("shift", far.cast("int")).select(*BOUNDS)
     p = table.withColumnRenamed("a", "u_a").withColumnRenamed("b", "u_b").withColumnRenamed("w", "piece_w").withColumn("shift", far.cast("int"))
-    near = kept.join(F.broadcast(p), F.col("w") == F.col("piece_w"))
+    if pairs is None:
+        near = kept.join(F.broadcast(p), F.col("w") == F.col("piece_w"))
+    else:
+        near = kept.join(F.broadcast(pairs) if few else pairs, ["w", "seq_id", "super_no"]).join(F.broadcast(p), ["query_id", "piece_no"])
     # a seed ranking (no radius) uses counts at ends within one box
     reach = F.when(F.col("radius") >= 0, F.col("radius")).otherwise(F.lit(index.capacity))
     out = near.withColumn("fd", box_distance(index.alphabet, coefs, reach))

@@ -438,10 +438,11 @@ SELECT * FROM (SELECT query_id, seq_id, CAST(start AS BIGINT) AS start, CAST(m A
 
 def _ranged(name: str, **how):
     build = {k: v for k, v in how.items() if k in ("min_exp", "levels", "capacity", "coefs")}
-    rest = {k: v for k, v in how.items() if k not in build}
+    rest = {k: v for k, v in how.items() if k not in build and k != "group"}
 
     def run(spark: SparkSession, d: str) -> DataFrame:
-        return range_search(index_of(spark, d, name, **build), cut_queries(spark, d, name), **rest)
+        index = index_of(spark, d, name, **build)
+        return range_search(index.coarse(how["group"]) if "group" in how else index, cut_queries(spark, d, name), **rest)
 
     return run
 
@@ -454,6 +455,8 @@ for _key, _name, _how in (
     ("range_search_one_row", "event_log", {"levels": 1}),
     ("range_search_capacity_16", "event_log", {"capacity": 16}),
     ("range_search_capacity_1024", "event_log", {"capacity": 1024}),
+    ("range_search_super_boxes", "event_log", {"group": 16}),
+    ("range_search_super_boxes_wide", "segment", {"min_exp": 3, "group": 4}),
     ("range_search_orders", "order_priority", {"levels": 3}),
     ("range_search_flags", "line_flags", {"levels": 3, "capacity": 128}),
     ("range_search_short_strings", "event_user", {}),

@@ -150,15 +150,27 @@ def w3_other_data(spark, d):
     return _neighbors(spark, d, "order_priority", "O")
 
 
-def _rates(spark, d, data: str, source: str) -> DataFrame:
-    """Range queries of one string against all, by error rate."""
+def edited(q: str, rate: float, letters: str) -> str:
+    """``q`` with one edit in every ``1 / rate`` letters: a letter replaced, left out or put in, in turn."""
+    n = int(rate * len(q))
+    out = list(q)
+    for i in range(n):
+        at = (i + 1) * len(q) // (n + 1)
+        other = letters[(letters.find(q[at]) + 1) % len(letters)]
+        out[at] = (other, "", q[at] + other)[i % 3]
+    return "".join(out)
+
+
+def _rates(spark, d, data: str, source: str, edits: bool = False) -> DataFrame:
+    """Range queries of one string against all, by error rate; ``edits``: queries carry as many edits as they allow."""
     ix = kept_index(spark, d, "line_flags", 7, 4, CAPACITY, 2, CHUNK, HALO)
     ix = ix.with_boxes(ix.column(data))
     ix = replace(ix, chunks=ix.chunks.where(F.col("seq_id") == data))
     base = cut_many(spark, d, "line_flags", N, LEAST, MOST, source)
     out = []
     for rate in RATES:
-        q = [Query.at_rate(x.query_id, x.q, rate) for x in base]
+        allowed = [Query.at_rate(x.query_id, x.q, rate) for x in base]
+        q = [Query(x.query_id, edited(x.q, rate, ix.alphabet.letters), x.radius) for x in allowed] if edits else allowed
         out += [x.withColumn("error_rate", F.lit(rate)) for x in both_coefs(lambda coefs: page_cost(ix, q, coefs), ix)]  # noqa: B023
     return stacked(out)
 
@@ -171,7 +183,8 @@ def w4_cross(spark, d):
 
 @query("w4_error_rate_self")
 def w4_self(spark, d):
-    return _rates(spark, d, "0", "0")
+    """Queries from the data itself, with their edits in them."""
+    return _rates(spark, d, "0", "0", edits=True)
 
 
 @query("w7_phrases")

@@ -9,9 +9,10 @@ from seqwave.functions.alphabet import Alphabet
 from seqwave.functions.editing import distance_linear, myers
 from seqwave.operators import baselines, cost, knn
 from seqwave.operators.index import build_index, build_index_expr
-from seqwave.operators.range_search import box_distance_loose, candidate_regions, range_search
+from seqwave.operators.range_search import box_distance_loose, candidate_regions, piece_bounds, range_search, reached
 from seqwave.plans.pieces import Query
 from seqwave.plans.planner import answer, choose
+from seqwave.plans.workloads import edited
 from seqwave.sources.adapters import chunk, chunk_positions
 
 AL = Alphabet("ACGT")
@@ -259,3 +260,46 @@ def test_trends(spark):
         kept[c] = (v[5], [cost.search_cost(ix, [Query("q", q, e)]).first()["comparisons"] for e in (1, 4, 12)])
     assert kept[8][0] < kept[64][0]
     assert kept[8][1] == sorted(kept[8][1]) and all(a <= b for a, b in zip(kept[8][1], kept[64][1]))
+
+
+@pytest.mark.parametrize("letters", ["ACGT", "ACGTBDEFHIJKLMNOPQ"])
+def test_super_boxes_lose_nothing(spark, letters):
+    """Super-boxes first: the same bounds and answers; distant text is not paired with pieces at all."""
+    r = random.Random(5)
+    own = Alphabet(letters)
+    body = "".join(r.choice("AC" if i < 1500 else "GT") for i in range(3000))
+    seqs = spark.createDataFrame([("s", body), ("brief", body[700:790])], "seq_id string, body string")
+    ix = build_index(chunk(seqs, 512, 256), own, 5, 2, 8, 2, 512)
+    q = [Query("front", body[600:696], 4), Query("end", body[-100:], 3)]
+    for mode in ("window", "all") if len(letters) == 4 else ("window",):
+        want = rows(range_search(ix, q, mode))
+        assert want and rows(range_search(ix.coarse(4), q, mode)) == want
+    near = reached(ix.coarse(4), [q[0]], 2)
+    assert near.count() > 0 and near.agg(F.min("super_no")).first()[0] * 4 * 8 < 600
+    assert near.where("seq_id = 's' and super_no * 32 > 1700").count() == 0
+    plain, sparse = piece_bounds(ix, q), piece_bounds(ix.coarse(4), q)
+    assert sorted(map(tuple, plain.collect())) == sorted(map(tuple, sparse.collect()))
+    grown = ix.coarse(4).append_sequences(chunk(spark.createDataFrame([("new", body[500:900])], "seq_id string, body string"), 512, 256))
+    assert grown.supers is None and ("front", "new", 100, 96, 0) in rows(range_search(grown, q))
+
+
+def test_size_cells_and_radii(spark, tmp_path):
+    s, q = planted(9, 1200)
+    ix = build_index(chunk(spark.createDataFrame([("s", s)], "seq_id string, body string"), 256, 128), AL, 5, 1, 8, 1, 256)
+    c = cost.search_cost(ix, [Query("q", q, 3)]).first()
+    assert c["scan_dp_cells"] == len(q) * 1200 and len(q) * len(q) <= c["dp_cells"]
+    every = cost.search_cost(ix, [Query("q", q, 44)]).first()
+    assert every["dp_cells"] > c["dp_cells"] and every["dp_cells"] > every["scan_dp_cells"]  # cells' texts overlap
+    ix.write(str(tmp_path / "ix"), 2)
+    got = {x["level"]: x["bytes"] for x in cost.parquet_bytes(spark, str(tmp_path / "ix")).collect()}
+    assert got == {k: sum(f.stat().st_size for f in (tmp_path / "ix").rglob("*.parquet") if (f"level={k}" in str(f)) == (k is not None) and ("chunks" in str(f)) == (k is None)) for k in (5, None)}
+    answers = spark.createDataFrame([("a", 2), ("a", 4), ("b", 0)], "query_id string, distance int")
+    assert sorted(map(tuple, cost.phase_radii({"a": 6, "b": 3}, answers).collect())) == [("a", 6, 4, 1.5), ("b", 3, 0, None)]
+
+
+def test_edited_queries_stay_in_reach():
+    r = random.Random(2)
+    for n, rate in ((100, 0.05), (512, 0.1), (64, 0.01)):
+        q = "".join(r.choice("ACGT") for _ in range(n))
+        e = edited(q, rate, "ACGT")
+        assert myers(q, e)[len(e)] <= int(rate * n) and (e != q) == (int(rate * n) > 0)
