@@ -56,10 +56,18 @@ for _name in SEQ:
 @query("seq_chunks", f"""WITH s AS ({SEQ['line_flags']}), c AS (SELECT seq_id, body, unnest(range(0, length(body), 4096)) AS start FROM s)
 SELECT seq_id, CAST(start // 4096 AS BIGINT) AS chunk_no, CAST(start AS BIGINT) AS start, md5(substr(body, start + 1, 4096)) AS body_digest, md5(substr(body, start + 4097, 512)) AS halo_digest, CAST(length(body) AS BIGINT) AS seq_len FROM c""")
 def seq_chunks(spark, d):
-    c = src.chunk(src.line_flags(spark, d), 4096, 512)
+    c = src.load_sequences(spark, d, "line_flags", 4096, 512)
     return c.select("seq_id", "chunk_no", "start", F.md5("body").alias("body_digest"), F.md5("halo").alias("halo_digest"), "seq_len")
 
 
+@query("seq_dialogue_chunks", f"""WITH s AS ({SEQ['chat_dialogue']}), c AS (SELECT seq_id, body, unnest(range(0, length(body), 200)) AS start FROM s)
+SELECT seq_id, CAST(start // 200 AS BIGINT) AS chunk_no, md5(substr(body, start + 1, 200)) AS body_digest, md5(substr(body, start + 201, 500)) AS halo_digest, CAST(length(body) AS BIGINT) AS seq_len FROM c""")
+def seq_dialogue_chunks(spark, d):
+    """Turns of many letters each, laid out over borders of chunks and halos."""
+    c = src.load_sequences(spark, d, "chat_dialogue", 200, 500)
+    return c.select("seq_id", "chunk_no", F.md5("body").alias("body_digest"), F.md5("halo").alias("halo_digest"), "seq_len")
+
+
 @query("seq_positions_chunks", f"""WITH s AS ({SEQ['event_log']}), c AS (SELECT seq_id, body, unnest(range(0, length(body), 1024)) AS start FROM s)
 SELECT seq_id, CAST(start // 1024 AS BIGINT) AS chunk_no, md5(substr(body, start + 1, 1024)) AS body_digest, md5(substr(body, start + 1025, 1500)) AS halo_digest FROM c""")
 def seq_positions_chunks(spark, d):
@@ -273,8 +281,7 @@ def wavelet_roundtrip(spark, d):
 
 # ---- index ---------------------------------------------------------------------------------------
 def index_of(spark: SparkSession, d: str, name: str = "event_log", min_exp: int = 5, levels: int = 2, capacity: int = 64, coefs: int = 2, chunk_len: int = 4096, halo: int = 512) -> BoxIndex:
-    f, alphabet = src.ADAPTERS[name]
-    return build_index(src.chunk(f(spark, d), chunk_len, halo), alphabet, min_exp, levels, capacity, coefs, chunk_len)
+    return build_index(src.load_sequences(spark, d, name, chunk_len, halo), src.ADAPTERS[name][1], min_exp, levels, capacity, coefs, chunk_len)
 
 
 def boxes_sql(name: str, exps: list[int], capacity: int, coefs: int, letters: str, extra: str = "") -> str:
@@ -393,14 +400,10 @@ def edited(q: str, edits) -> str:
 
 
 def cut_queries(spark: SparkSession, d: str, name: str, k: int | None = None, ids=None) -> list[Query]:
-    seqs = src.ADAPTERS[name][0](spark, d)
-    out = []
-    for qid, seq_id, start, n, edits, r in CUTS[name]:
-        if ids is None or qid in ids:
-            row = seqs.where(F.col("seq_id") == seq_id).select(F.substring("body", start + 1, n).alias("q")).first()
-            if row is not None and len(row["q"]) == n:  # as in the SQL: a string that is too short gives no query
-                out.append(Query(qid, edited(row["q"], edits), None if k else r, k))
-    return out
+    wanted = [c for c in CUTS[name] if ids is None or c[0] in ids]
+    texts = src.substrings(src.load_sequences(spark, d, name, 4096, 0), [c[:4] for c in wanted])
+    # as in the SQL: a string that is too short gives no query
+    return [Query(qid, edited(texts[qid], edits), None if k else r, k) for qid, _, _, n, edits, r in wanted if len(texts.get(qid, "")) == n]
 
 
 def cuts_sql(name: str, ids=None) -> str:
@@ -547,17 +550,15 @@ def whole_match(spark, d):
 @query("lost_answers", f"SELECT query_id, count(*) AS compared, CAST(0 AS BIGINT) AS lost FROM ({range_sql('event_log')}) GROUP BY query_id")
 def lost_answers(spark, d):
     """Answers of the exhaustive scan (on chunks with no halo but a window's) that the search lost: none."""
-    f, alphabet = src.ADAPTERS["event_log"]
     q = cut_queries(spark, d, "event_log")
-    ix = build_index(src.chunk(f(spark, d), 64, 63), alphabet, 5, 2, 16, 2, 64)
+    ix = index_of(spark, d, "event_log", 5, 2, 16, 2, 64, 63)
     return cost.recall(range_search(index_of(spark, d), q), baselines.scan_range(ix.chunks, q))
 
 
 # ---- queries longer than the halo: whole strings are the truth ------------------------------------
 def short_halo(spark: SparkSession, d: str) -> BoxIndex:
     """Chunks of 32 letters with the least halo that an index takes: the queries reach over three borders."""
-    f, alphabet = src.ADAPTERS["event_log"]
-    return build_index(src.chunk(f(spark, d), 32, 31), alphabet, 4, 2, 16, 2, 32)
+    return index_of(spark, d, "event_log", 4, 2, 16, 2, 32, 31)
 
 
 @query("range_search_short_halo", range_sql("event_log"))

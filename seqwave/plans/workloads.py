@@ -23,14 +23,12 @@ from seqwave.sources import adapters as src
 
 def cut_many(spark: SparkSession, d: str, name: str, n: int, least: int, most: int, seq_id: str, k: int | None = None) -> list[Query]:
     """``n`` queries of ``least`` to ``most`` letters, cut at fixed places of one sequence."""
-    body = settle(src.ADAPTERS[name][0](spark, d).where(F.col("seq_id") == seq_id))  # else put together once a query
-    size = body.select(F.length("body")).first()[0]
+    chunks = settle(src.load_sequences(spark, d, name, 16384, 0).where(F.col("seq_id") == seq_id))
+    size = chunks.agg(F.max("seq_len")).first()[0]
     most = min(most, size // 2)
     least = min(least, most)
-    places = [((i * 7919) % (size - most + 1), least + (i * 104729) % (most - least + 1)) for i in range(n)]
-    table = spark.createDataFrame([(i, s, m) for i, (s, m) in enumerate(places)], "i int, s int, m int")
-    rows = body.join(F.broadcast(table)).select("i", F.substring("body", F.col("s") + 1, F.col("m")).alias("q")).collect()  # n cuts
-    return [Query(f"q{r['i']:03d}", r["q"], None, k) for r in sorted(rows, key=lambda r: r["i"])]
+    places = [(f"q{i:03d}", seq_id, (i * 7919) % (size - most + 1), least + (i * 104729) % (most - least + 1)) for i in range(n)]
+    return [Query(name, q, None, k) for name, q in sorted(src.substrings(chunks, places).items())]
 
 
 def kept_index(spark: SparkSession, *args) -> BoxIndex:

@@ -1,15 +1,17 @@
-"""Sequences from the given tables: (seq_id, body), one row a string, in a total order.
+"""Sequences from the given tables, in a total order: chunks for every search, or whole strings (seq_id, body).
 
-The ordered concatenation sorts within each sequence.  For a few giant strings use ``positions``, which
-numbers symbols in two passes without a single-partition window.
+``load_sequences`` lays chunks out from sorted partitions, so a string of any length is never one row or one
+task's; the adapters' own (seq_id, body) puts each string together and is for strings that fit in a row.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import wraps
+from itertools import groupby
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from seqwave.functions.alphabet import DNA5, EVENTS, FLAGS, PRIORITY, QUARTILES, SEGMENTS, TEXT28, Alphabet
@@ -19,22 +21,40 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def joined(df: DataFrame, seq_id: Column, symbol: Column, *order: str) -> DataFrame:
-    """Symbols of each sequence joined in the given order."""
-    keyed = df.select(seq_id.cast("string").alias("seq_id"), F.struct(*order, symbol.alias("symbol")).alias("item"))
+def items(df: DataFrame, seq_id: Column, symbol: Column, *order: str) -> DataFrame:
+    """seq_id, the columns of the order, symbol (one letter or more; null counts as none)."""
+    return df.select(seq_id.cast("string").alias("seq_id"), *order, symbol.alias("symbol"))
+
+
+def joined(rows: DataFrame) -> DataFrame:
+    """Symbols of each sequence joined in their order; equal places are ordered by symbol."""
+    keyed = rows.select("seq_id", F.struct(*rows.columns[1:]).alias("item"))
     return keyed.groupBy("seq_id").agg(F.array_join(F.transform(F.sort_array(F.collect_list("item")), lambda x: x["symbol"]), "").alias("body"))
 
 
+#: Rows of the adapters whose strings are made of many rows.
+ORDERED: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+
+
+def ordered(rows: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
+    """Keeps an adapter of ``items`` for ``load_sequences`` and makes it give whole strings."""
+    ORDERED[rows.__name__] = rows
+    return wraps(rows)(lambda spark, d: joined(rows(spark, d)))
+
+
+@ordered
 def event_log(spark, d):
-    return joined(read_table(spark, d, "events"), F.lit("all"), F.substring("event_type", 1, 1), "ts", "event_id")
+    return items(read_table(spark, d, "events"), F.lit("all"), F.substring("event_type", 1, 1), "ts", "event_id")
 
 
+@ordered
 def event_user(spark, d):
-    return joined(read_table(spark, d, "events"), F.col("user_id"), F.substring("event_type", 1, 1), "ts", "event_id")
+    return items(read_table(spark, d, "events"), F.col("user_id"), F.substring("event_type", 1, 1), "ts", "event_id")
 
 
+@ordered
 def order_priority(spark, d):
-    return joined(read_table(spark, d, "orders"), F.col("o_orderstatus"), F.substring("o_orderpriority", 1, 1), "o_orderdate", "o_orderkey")
+    return items(read_table(spark, d, "orders"), F.col("o_orderstatus"), F.substring("o_orderpriority", 1, 1), "o_orderdate", "o_orderkey")
 
 
 #: Letter of each (return flag, line status).
@@ -49,8 +69,9 @@ def flag_letter() -> Column:
     return out
 
 
+@ordered
 def line_flags(spark, d):
-    return joined(read_table(spark, d, "lineitem"), F.pmod("l_suppkey", F.lit(4)), flag_letter(), "l_shipdate", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
+    return items(read_table(spark, d, "lineitem"), F.pmod("l_suppkey", F.lit(4)), flag_letter(), "l_shipdate", "l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
 
 
 #: Vowels and y to A, other letters to C, G, T by index mod 3 (a is 0).
@@ -83,12 +104,14 @@ def chat_turn(spark, d):
     return t.select(F.concat_ws("/", "conv_id", "turn").alias("seq_id"), fold28(F.col("text")).alias("body"))
 
 
+@ordered
 def chat_dialogue(spark, d):
-    return joined(read_table(spark, d, "conversations"), F.col("conv_id"), fold28(F.col("text")), "turn")
+    return items(read_table(spark, d, "conversations"), F.col("conv_id"), fold28(F.col("text")), "turn")
 
 
+@ordered
 def segment(spark, d):
-    return joined(read_table(spark, d, "customer"), F.col("c_nationkey"), F.substring("c_mktsegment", 1, 1), "c_custkey")
+    return items(read_table(spark, d, "customer"), F.col("c_nationkey"), F.substring("c_mktsegment", 1, 1), "c_custkey")
 
 
 def vec_symbols(spark, d):
@@ -189,10 +212,107 @@ def reaching(chunks: DataFrame, need: int) -> DataFrame:
     return halo_marked(made.select("seq_id", "chunk_no", "start", "body", "halo", "seq_len"), length, need)
 
 
+PARTS = "seq_id string, chunk_no long, behind boolean, at long, text string, seq_len long"
+
+
+def _layer(length: int, halo: int):
+    """Cuts sorted symbols at chunk borders in one pass, holding one batch."""
+    back = -(-halo // length)
+
+    def parts(seq_id: str | None, at: int, text: str) -> Iterator[tuple]:
+        end, start = at + len(text), at
+        while at < end:
+            no = at // length
+            part = text[at - start : (no + 1) * length - start]
+            yield seq_id, no, False, at, part, None
+            for k in range(1, min(back, no) + 1):
+                reach = (no - k + 1) * length + halo - at
+                if reach > 0:
+                    yield seq_id, no - k, True, at, part[:reach], None
+            at += len(part)
+
+    def ended(seq_id: str | None, first: int, at: int, total: int) -> Iterator[tuple]:
+        """The string's length for every chunk touched; a string without letters has chunk 0."""
+        for no in range(first // length, (at - 1) // length + 1) if at > first else (0,):
+            yield seq_id, no, False, no * length, "", max(total, at)
+
+    def batch(rows: list[tuple]) -> pa.RecordBatch:
+        types = (pa.string(), pa.int64(), pa.bool_(), pa.int64(), pa.string(), pa.int64())
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names=[c.split()[0] for c in PARTS.split(", ")])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now = None  # (seq_id, first, at, total) of the string under way
+        for b in batches:
+            out: list[tuple] = []
+            row = 0
+            names, symbols = b.column("seq_id").to_pylist(), b.column("symbol").to_pylist()
+            for name, same in groupby(names):
+                n = sum(1 for _ in same)
+                if now is None or now[0] != name:
+                    if now is not None:
+                        out += ended(*now)
+                    before = b.column("before")[row].as_py()
+                    now = (name, before, before, b.column("total")[row].as_py())
+                text = "".join(x for x in symbols[row : row + n] if x)
+                out += parts(name, now[2], text)
+                now = (name, now[1], now[2] + len(text), now[3])
+                row += n
+            if out:
+                yield batch(out)
+        if now is not None:
+            yield batch(list(ended(*now)))
+
+    return run
+
+
+def lay_out(rows: DataFrame, length: int, halo: int, ranges: int | None = None) -> DataFrame:
+    """The chunks of ``items``, as ``chunk(joined(rows), length, halo)`` gives them, without a whole string anywhere.
+
+    Rows are dealt to ``ranges`` sorted ranges (as many as the session's shuffle partitions) and settled, so a
+    recomputed range keeps its rows.  Only strings that go on over a range's border need to know what
+    lies before: at most two for each range, which is what is broadcast.  Each range is cut in one pass; a
+    second shuffle moves parts of chunks and halos, not rows.
+    """
+    from seqwave.plans.settling import settle
+
+    ranges = ranges or int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    keys = rows.columns
+    dealt = settle(rows.repartitionByRange(ranges, *keys).sortWithinPartitions(*keys).select("seq_id", "symbol", F.spark_partition_id().alias("part")))
+    counted = dealt.groupBy("part", "seq_id").agg(F.sum(F.coalesce(F.length("symbol"), F.lit(0))).cast("long").alias("n"))
+    whole = Window.partitionBy("seq_id")
+    earlier = F.sum("n").over(whole.orderBy("part").rowsBetween(Window.unboundedPreceding, -1))
+    known = counted.select("part", F.col("seq_id").alias("name"), F.coalesce(earlier, F.lit(0)).alias("before"), F.sum("n").over(whole).alias("total"), F.count("*").over(whole).alias("parts"))
+    known = known.where("parts > 1").select(F.col("part").alias("of"), "name", "before", "total")
+    placed = dealt.join(F.broadcast(known), (F.col("part") == F.col("of")) & F.col("seq_id").eqNullSafe(F.col("name")), "left")
+    zero = F.lit(0).cast("long")
+    cut = placed.select("seq_id", "symbol", F.coalesce("before", zero).alias("before"), F.coalesce("total", zero).alias("total")).mapInArrow(_layer(length, halo), PARTS)
+    text = lambda which: F.array_join(F.transform(F.sort_array(F.collect_list(F.when(which, F.struct("at", "text")))), lambda x: x["text"]), "")
+    made = cut.groupBy("seq_id", "chunk_no").agg(text(~F.col("behind")).alias("body"), text(F.col("behind")).alias("halo"), F.max("seq_len").alias("seq_len"))
+    return halo_marked(made.select("seq_id", "chunk_no", (F.col("chunk_no") * length).alias("start"), "body", "halo", "seq_len"), length, halo)
+
+
 def load_sequences(spark: SparkSession, sf_dir: str, adapter: str, chunk_len: int = 65536, halo: int = 16384) -> DataFrame:
+    if adapter in ORDERED:
+        return lay_out(ORDERED[adapter](spark, sf_dir), chunk_len, halo)
     return chunk(ADAPTERS[adapter][0](spark, sf_dir), chunk_len, halo)
 
 
+def substrings(chunks: DataFrame, places: list[tuple[str, str, int, int]]) -> dict[str, str]:
+    """The text of each (name, seq_id, start, length), put together from the chunks it lies in.
+
+    For cutting queries: a list of places that the caller holds.  Places outside their string come back
+    short, or not at all.
+    """
+    if not places:
+        return {}
+    table = chunks.sparkSession.createDataFrame(places, "name string, of string, at long, m long")
+    end, own = F.col("start") + F.length("body"), F.greatest("at", "start")
+    met = chunks.where(F.col("seq_id").isin(sorted({p[1] for p in places}))).join(F.broadcast(table), (F.col("seq_id") == F.col("of")) & (F.col("at") < end) & (F.col("at") + F.col("m") > F.col("start")))
+    part = F.substring("body", (own - F.col("start") + 1).cast("int"), (F.col("at") + F.col("m") - own).cast("int"))
+    got = met.groupBy("name").agg(F.array_join(F.transform(F.sort_array(F.collect_list(F.struct(own.alias("own"), part.alias("text")))), lambda x: x["text"]), "").alias("q"))
+    return {r["name"]: r["q"] for r in got.collect()}
+
+
 def positions(df: DataFrame, order: list[str], ranges: int = 64) -> DataFrame:
     """Rows numbered 0, 1, ... in the order of ``order``, for one huge sequence.
 

@@ -13,7 +13,7 @@ from seqwave.operators.range_search import box_distance_loose, candidate_regions
 from seqwave.plans.pieces import Query
 from seqwave.plans.planner import answer, choose
 from seqwave.plans.workloads import edited
-from seqwave.sources.adapters import chunk, chunk_positions
+from seqwave.sources.adapters import chunk, chunk_positions, items, joined, lay_out, substrings
 
 AL = Alphabet("ACGT")
 COLS = ["query_id", "seq_id", "start", "len", "distance"]
@@ -60,6 +60,23 @@ def test_chunks_from_positions(spark, data):
     assert sorted(map(tuple, a.select([F.col(c).cast("string") for c in key]).collect())) == sorted(map(tuple, b.select([F.col(c).cast("string") for c in key]).collect()))
 
 
+@pytest.mark.parametrize("length, halo, ranges", [(16, 0, 7), (16, 40, 7), (64, 5, 1), (1000, 1500, 3), (1, 2, 5)])
+def test_laid_out_chunks_equal_whole_strings(spark, length, halo, ranges):
+    """A string over all ranges, many short ones, symbols of no, one or many letters, ties, nulls, a string of nulls."""
+    rng = random.Random(5)
+    table = [("hot", rng.randrange(300), rng.choice(["", "a", "bc", None, "\u00e9\U0001f600x" * 9])) for _ in range(400)]
+    table += [(f"s{i % 60}", i, rng.choice("acgt")) for i in range(200)] + [(None, 1, "n"), (None, None, "m"), ("void", 1, None), ("void", 2, None), ("void", 2, "")]
+    rng.shuffle(table)
+    rows = items(spark.createDataFrame(table, "k string, t int, x string").repartition(3), F.col("k"), F.col("x"), "t")
+    told = lambda c: sorted(map(str, c.select("seq_id", "chunk_no", "start", "body", "halo", "seq_len").collect()))
+    out = lay_out(rows, length, halo, ranges)
+    assert told(out) == told(chunk(joined(rows), length, halo))
+    assert told(lay_out(rows.where("false"), length, halo, ranges)) == []
+    body = joined(rows).where("seq_id = 'hot'").first()["body"]
+    cuts = [("a", "hot", 0, 5), ("b", "hot", 13, 99), ("c", "hot", len(body) - 3, 9), ("d", "hot", len(body), 4), ("e", "none", 0, 4)]
+    assert substrings(out, cuts) == {"a": body[:5], "b": body[13:112], "c": body[-3:]}
+
+
 @pytest.mark.parametrize("how", [{}, {"plan": "progressive"}, {"plan": "progressive", "order": "desc"}, {"coefs": 1}])
 @pytest.mark.parametrize("mode", ["window", "all"])
 def test_range_equals_scan(data, index, how, mode):
