@@ -277,6 +277,40 @@ def test_classifier_on_held_out_rows(spark, docs, empty):
     assert quality_classifier.score(empty, l).count() == 0
 
 
+def test_labelled_rows_stay_within_their_bound(spark, monkeypatch):
+    labels = spark.createDataFrame([(i, float(i % 2)) for i in range(3000)] + [(7, 0.0), (None, 1.0), (8, None)], "doc_id long, quality double")
+    told = lambda: {r["doc_id"]: r["y"] for r in quality_classifier.known_labels(labels, "quality").collect()}
+    every = told()
+    assert set(every) == {i for i in range(3000) if zlib.crc32(str(i).encode()) % 3 != 1} and every.get(7, 0.5) == 0.5
+    for most in (0, 1, 500):
+        monkeypatch.setattr(quality_classifier, "LABELLED_MOST", most)
+        some = told()
+        assert most * 0.9 - 1 <= len(some) <= most and some.items() <= every.items()
+
+
+def test_ridge_fit_equals_a_direct_solve(spark):
+    """Weights by one dense solve over all labelled rows; calibration by the max-min form of isotonic regression."""
+    import numpy as np
+
+    d, l = labelled(spark)
+    known = quality_classifier.known_labels(l, "quality")
+    model = quality_classifier.fit(quality_classifier.measure(d), known)
+    texts = {r["doc_id"]: r["text"] for r in d.collect()}
+    rows = [(texts[r["doc_id"]] or "", r["y"]) for r in known.collect() if r["doc_id"] in texts]
+    x = np.array([np.array(quality_classifier.statistics(t), np.float32) for t, _ in rows], np.float64)
+    y = np.array([v for _, v in rows])
+    assert np.allclose(model.mean, x.mean(0)) and np.allclose(model.scale, np.sqrt(np.maximum(x.var(0), 1e-6)), atol=1e-6)
+    z = quality_classifier.lifted(x, model.mean, model.scale)
+    penalty = np.diag([1e-6] + [1.0] * (z.shape[1] - 1)) * 1e-3 * len(y)
+    assert np.allclose(z @ model.weights, z @ np.linalg.solve(z.T @ z + penalty, z.T @ y), atol=1e-6)
+    at = quality_classifier.bins(model.raw(x))
+    filled = sorted(set(at.tolist()))
+    n, total = [int((at == b).sum()) for b in filled], [float(y[at == b].sum()) for b in filled]
+    mean = lambda a, b: sum(total[a : b + 1]) / sum(n[a : b + 1])
+    for i, b in enumerate(filled):
+        assert abs(model.levels[b] - max(min(mean(a, e) for e in range(i, len(filled))) for a in range(i + 1))) < 1e-9
+
+
 def test_toxicity_on_held_out_rows(spark, docs, empty):
     d, l = labelled(spark)
     got = toxicity.score(d, l).join(l, "doc_id").where("held_out")
