@@ -7,7 +7,7 @@ rows, counted in bins, are calibrated by isotonic regression.
 
 Defined cases: null text counts as empty and is scored like any text; repeated rows score alike; a
 label given twice counts as its mean; the fit takes at most ``LABELLED_MOST`` labelled rows, those in the
-lowest of ``HASH_BINS`` equal bins of their id's hash that fit as a whole; without usable labels every score is 0.5; an empty table gives
+lowest equal bins of their id's hash that fit as a whole; without usable labels every score is 0.5; an empty table gives
 an empty result.  ``score`` ignores extra columns, ``keep_good`` keeps all columns as they are.
 """
 
@@ -18,7 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from seqwave.llm.common import settle, shared_weights, slices, texts_of
@@ -28,8 +28,7 @@ STATISTICS = 16
 FEATURES = 128
 BINS = 1024
 LABELLED_MOST = 200_000
-HASH_BITS = 20
-HASH_BINS = 1 << HASH_BITS
+BIN_BITS = 6
 DIGITS = b"0123456789"
 PUNCTUATION = b".,;:?'\"()-"
 _rng = np.random.default_rng(20240117)
@@ -138,14 +137,20 @@ def measure(docs: DataFrame) -> DataFrame:
 def known_labels(labels: DataFrame, target: str) -> DataFrame:
     """doc_id, y of the labels that may be learned from (crc32 of the id mod 3 is not 1), a bounded number.
 
-    Bins of the ids' hash are counted and the lowest ones kept, so no task sorts or holds all labelled rows.
+    The hashes fall into so many bins that about 2**``BIN_BITS`` of them make ``LABELLED_MOST`` rows; twice as many
+    are counted, and the lowest that fit are kept.  No task sorts or holds all labelled rows.
     """
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(target).cast("double").alias("y")).where("y is not null and doc_id is not null")
-    known = known.where(~held_out(F.col("doc_id"), 3, 1)).groupBy("doc_id").agg(F.avg("y").alias("y"))
-    known = settle(known.withColumn("bin", F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - HASH_BITS)))
-    counted = known.groupBy("bin").agg(F.count("*").alias("n")).withColumn("upto", F.sum("n").over(Window.orderBy("bin")))  # HASH_BINS rows at most
-    last = counted.where(F.col("upto") <= LABELLED_MOST).agg(F.max("bin")).first()[0]
-    return F.broadcast(known.where(F.col("bin") <= F.lit(-1 if last is None else last)).select("doc_id", "y"))
+    known = settle(known.where(~held_out(F.col("doc_id"), 3, 1)).groupBy("doc_id").agg(F.avg("y").alias("y")))
+    over = known.count() / max(1, LABELLED_MOST)
+    bits = BIN_BITS + math.ceil(math.log2(max(1.0, over)))
+    binned = known.withColumn("bin", F.shiftrightunsigned(F.xxhash64("doc_id"), 64 - bits)).where(F.col("bin") < 2 << BIN_BITS)
+    last, taken = -1, 0
+    for r in sorted(binned.groupBy("bin").agg(F.count("*").alias("n")).collect()):  # 2 << BIN_BITS rows at most
+        taken += r["n"]
+        if taken <= LABELLED_MOST:
+            last = r["bin"]
+    return F.broadcast(binned.where(F.col("bin") <= last).select("doc_id", "y"))
 
 
 def fit(stats: DataFrame, known: DataFrame, ridge: float = 1e-3) -> Model:
