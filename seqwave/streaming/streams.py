@@ -30,6 +30,18 @@ def once(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") ->
     return stream.sparkSession.table(name)
 
 
+def once_to_files(stream: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """Run to the end of the input into Parquet files and read those back: results of any size never pass the driver.
+
+    The folder gets an empty table first, so that a stream without any batch can be read too; the sink's own list of files
+    leaves that out again.
+    """
+    spark = stream.sparkSession
+    spark.createDataFrame([], stream.schema).write.parquet(path)
+    to_parquet(stream, path, checkpoint).awaitTermination()
+    return spark.read.schema(stream.schema).parquet(path)
+
+
 def to_parquet(stream: DataFrame, path: str, checkpoint: str):
     """Append-only Parquet sink; restarts go on where the checkpoint says."""
     return stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

@@ -88,3 +88,25 @@ def test_files(spark, tmp_path):
     assert read_queries(spark, str(tmp_path / "q.csv"), "csv").first()["radius"] == 1
     assert read_queries(spark, str(tmp_path / "q.json"), "json").first()["k"] == 3
     assert read_queries(spark, str(tmp_path / "q.txt"), "text").count() == 2
+
+
+def test_long_results_go_to_files(spark, tmp_path):
+    """Append-mode results are read back from files, also those of a stream without any batch."""
+    events(spark, tmp_path)
+    seen = streams.once_to_files(streams.distinct_events(streams.event_stream(spark, f"{tmp_path}/in/*")), f"{tmp_path}/rows", f"{tmp_path}/c")
+    assert seen.inputFiles() and seen.count() == seen.select("event_id").distinct().count() == 402
+    spark.createDataFrame([], streams.EVENT).limit(0).write.parquet(f"{tmp_path}/none/x")
+    none = spark.readStream.schema(streams.EVENT).option("pathGlobFilter", "*.nothing").parquet(f"{tmp_path}/none/x")
+    assert streams.once_to_files(streams.sessions(none), f"{tmp_path}/rows2", f"{tmp_path}/c2").collect() == []
+
+
+def test_registered_streams_leave_no_table_in_the_driver(spark, monkeypatch):
+    from seqwave.plans.registry import QUERIES
+    from seqwave.streaming import registered  # noqa: F401  (registers the queries)
+
+    def refused(*_):
+        raise AssertionError("a memory table")
+
+    monkeypatch.setattr(streams, "once", refused)
+    n = spark.read.parquet("/root/testdata/sf0.001/events.parquet").count()
+    assert QUERIES["stream_distinct"](spark, "/root/testdata/sf0.001").first()["n"] == n
