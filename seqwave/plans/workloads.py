@@ -11,7 +11,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqwave.operators import cost, knn
+from seqwave.operators import cost, knn, sweeps
 from seqwave.operators.index import BoxIndex, build_index
 from seqwave.operators.range_search import candidate_cells, regions
 from seqwave.plans.methods import cut_queries, index_of, range_sql
@@ -21,9 +21,9 @@ from seqwave.plans.settling import settle
 from seqwave.sources import adapters as src
 
 
-def cut_many(spark: SparkSession, d: str, name: str, n: int, least: int, most: int, seq_id: str, k: int | None = None) -> list[Query]:
-    """``n`` queries of ``least`` to ``most`` letters, cut at fixed places of one sequence."""
-    chunks = settle(src.load_sequences(spark, d, name, 16384, 0).where(F.col("seq_id") == seq_id))
+def cut_many(spark: SparkSession, d: str, name: str, n: int, least: int, most: int, seq_id: str, k: int | None = None, chunks: DataFrame | None = None) -> list[Query]:
+    """``n`` queries of ``least`` to ``most`` letters, cut at fixed places of one sequence (of ``chunks``, if they are there)."""
+    chunks = settle(src.load_sequences(spark, d, name, 16384, 0).where(F.col("seq_id") == seq_id)) if chunks is None else chunks.where(F.col("seq_id") == seq_id)
     size = chunks.agg(F.max("seq_len")).first()[0]
     most = min(most, size // 2)
     least = min(least, most)
@@ -75,6 +75,46 @@ def knn_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None) ->
     return knn_costs(index, queries, [queries[0].k], coefs)[0]
 
 
+def sweep_costs(chunks: DataFrame, alphabet, chunk_len: int, queries: list[Query], searches: list[tuple[int, int, int, int, int]]) -> DataFrame:
+    """``knn_costs`` of every (min_exp, levels, capacity, coefs, k), with these four numbers beside: two passes over the letters for all.
+
+    ``chunks``: settled, with a halo that holds the text of a seed cell; a multiple of every capacity long.  Seeds are
+    taken for the largest k of each index, as there.
+    """
+    spark = chunks.sparkSession
+    indexes = sorted({x[:4] for x in searches})
+    most = {i: max(x[4] for x in searches if x[:4] == i) for i in indexes}
+    seeking = [sweeps.Spec(no, [Query(x.query_id, x.q, None, most[i]) for x in queries], i[2], i[3], i[0], i[1]) for no, i in enumerate(indexes)]
+    seeds = settle(sweeps.closest_cells(chunks, chunk_len, alphabet, seeking))
+    specs, radius, runs = [], {}, []
+    for s, i in zip(seeking, indexes, strict=True):
+        own = seeds.where(F.col("spec") == s.no)
+        ix = build_index(chunks, alphabet, *i, chunk_len)
+        points = settle(knn.seed_points(ix, s.queries, verify_all="anchors", coefs=i[3], cells=own.drop("spec")))
+        for x in (x for x in searches if x[:4] == i):
+            r1 = knn.seed_radius(points, [Query(y.query_id, y.q, None, x[4]) for y in queries])
+            no = len(specs)
+            radius[no] = sum(r1.values()) / len(r1)
+            specs.append((x, sweeps.Spec(no, [Query(y.query_id, y.q, r1[y.query_id], x[4]) for y in queries], i[2], i[3], i[0], i[1])))
+            runs.append(sweeps.cell_runs(own.withColumn("spec", F.lit(no)), i[2]))
+    met = sweeps.pages_met(stacked([sweeps.kept_runs(chunks, chunk_len, alphabet, [s for _, s in specs]), *runs]))
+    table = spark.createDataFrame([(no, radius[no], *x) for no, (x, _) in enumerate(specs)], "spec int, mean_radius double, min_exp int, levels int, capacity int, coefs int, k int")
+    n = len(queries)
+    out = table.join(met, "spec", "left").na.fill(0, ["read", "cells_kept"]).crossJoin(cost.total_pages(chunks))
+    return out.select(
+        F.lit(n).alias("queries"), (F.col("read") / n).alias("pages"), "total_pages", (1 - F.col("read") / n / F.col("total_pages")).alias("pruned"),
+        (F.col("total_pages") * n / F.greatest(F.col("read"), F.lit(1))).alias("speedup"), "cells_kept", "mean_radius", "min_exp", "capacity", "coefs", "k",
+    )
+
+
+def sweep(spark: SparkSession, d: str, name: str, least: int, seq_id: str, searches: list[tuple[int, int, int, int, int]]) -> DataFrame:
+    """``sweep_costs`` of the queries cut from one string of a data set."""
+    alphabet = src.ADAPTERS[name][1]
+    chunks = settle(src.load_sequences(spark, d, name, CHUNK, HALO))
+    queries = cut_many(spark, d, name, N, least, MOST, seq_id, max(x[4] for x in searches), chunks)
+    return sweep_costs(chunks, alphabet, CHUNK, queries, searches)
+
+
 def stacked(parts: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
@@ -94,47 +134,31 @@ def both_coefs(run, index: BoxIndex) -> list[DataFrame]:
     return [run(coefs).withColumn("capacity", F.lit(index.capacity)).withColumn("coefs", F.lit(coefs)) for coefs in (1, 2)]
 
 
+COSTS = ["queries", "pages", "total_pages", "pruned", "speedup", "cells_kept", "mean_radius"]
+
+
 @query("w1_capacity")
 def w1_capacity(spark, d):
     """10-NN by box capacity, one and two coefficients."""
-    out = []
-    q = cut_many(spark, d, "line_flags", N, LEAST, MOST, "0", 10)
-    for c in CAPACITIES:
-        ix = kept_index(spark, d, "line_flags", 7, 4, c, 2, CHUNK, HALO)
-        out += both_coefs(lambda coefs: knn_cost(ix, q, coefs), ix)  # noqa: B023
-    return stacked(out)
+    return sweep(spark, d, "line_flags", LEAST, "0", [(7, 4, c, coefs, 10) for c in CAPACITIES for coefs in (1, 2)]).select(*COSTS, "capacity", "coefs")
 
 
 @query("w1_equal_memory")
 def w1_equal_memory(spark, d):
     """One coefficient at capacity c against two at 2c: the same memory."""
-    q = cut_many(spark, d, "line_flags", N, LEAST, MOST, "0", 10)
-    out = []
-    for c in (x for x in CAPACITIES if 2 * x <= max(CAPACITIES)):
-        for coefs in (1, 2):
-            out.append(knn_cost(kept_index(spark, d, "line_flags", 7, 4, c * coefs, coefs, CHUNK, HALO), q).withColumn("capacity", F.lit(c * coefs)).withColumn("coefs", F.lit(coefs)))
-    return stacked(out)
+    asked = [(7, 4, c * coefs, coefs, 10) for c in CAPACITIES if 2 * c <= max(CAPACITIES) for coefs in (1, 2)]
+    return sweep(spark, d, "line_flags", LEAST, "0", asked).select(*COSTS, "capacity", "coefs")
 
 
 @query("w2_window")
 def w2_window(spark, d):
     """10-NN with a single row of one window length."""
-    q = cut_many(spark, d, "line_flags", N, 1024, MOST, "0", 10)
-    out = []
-    for e in (7, 8, 9, 10):
-        ix = kept_index(spark, d, "line_flags", e, 1, CAPACITY, 2, CHUNK, HALO)
-        out += [x.withColumn("window", F.lit(1 << e)) for x in both_coefs(lambda coefs: knn_cost(ix, q, coefs), ix)]  # noqa: B023
-    return stacked(out)
+    out = sweep(spark, d, "line_flags", 1024, "0", [(e, 1, CAPACITY, coefs, 10) for e in (7, 8, 9, 10) for coefs in (1, 2)])
+    return out.select(*COSTS, "capacity", "coefs", F.expr("shiftleft(1, min_exp)").alias("window"))
 
 
 def _neighbors(spark, d, name: str, source: str) -> DataFrame:
-    ix = kept_index(spark, d, name, 7, 4, CAPACITY, 2, CHUNK, HALO)
-    q = cut_many(spark, d, name, N, LEAST, MOST, source, max(NEIGHBORS))
-    out = []
-    for coefs in (1, 2):
-        costs = knn_costs(ix, q, list(NEIGHBORS), coefs)
-        out += [x.withColumn("capacity", F.lit(CAPACITY)).withColumn("coefs", F.lit(coefs)).withColumn("k", F.lit(k)) for k, x in zip(NEIGHBORS, costs, strict=True)]
-    return stacked(out)
+    return sweep(spark, d, name, LEAST, source, [(7, 4, CAPACITY, coefs, k) for coefs in (1, 2) for k in NEIGHBORS]).select(*COSTS, "capacity", "coefs", "k")
 
 
 @query("w3_neighbors")
