@@ -1,32 +1,34 @@
-"""Similarity join of strings within an edit distance: pieces propose, letter counts prune, distances decide."""
+"""Similarity join of strings within an edit distance: pieces propose, distances decide."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from seqwave.functions.alphabet import Alphabet
-from seqwave.functions.vectors import fd1, freq_vector
 
-
-def similar_strings(strings: DataFrame, r: int, alphabet: Alphabet) -> DataFrame:
+def similar_strings(strings: DataFrame, r: int) -> DataFrame:
     """x, y, distance of all pairs of distinct strings (column ``s``, x < y) within ``r`` edits.
 
-    A string is cut into ``r + 1`` pieces: ``r`` edits leave one of them whole, shifted by at most ``r``
-    letters.  A string's pieces are sent once, each with its number and the length of its string; the other
-    side asks for its substrings where such a piece can stand (an equi-join on number, length and text).  Strings
-    of fewer than ``r + 1`` letters have an empty piece and so meet all strings of a near length, which are short too.
+    A string is cut into ``r + 1`` pieces.  Going over them from the left, edits are as many as pieces at the last place
+    where they are not fewer: the piece behind it is whole, with as many edits before it as pieces (its number), and at most
+    ``r`` less these behind it.  So a piece can only stand at the few places that both of these shifts allow.  A string's
+    pieces are sent once, each with its number and the length of its string; strings that are longer, or as long and
+    behind it, ask for their substrings at those places (an equi-join on number, length and text).  Distances are
+    taken before pairs that met at several pieces are made one, so only near pairs are moved.
     """
     n, k = F.length("s"), r + 1
     cut = lambda size, i: F.floor(size * i / k).cast("int")
     number = F.explode(F.sequence(F.lit(0), F.lit(r))).alias("no")
     sent = strings.select(F.col("s").alias("x"), n.alias("size"), number, F.col("s"))
     sent = sent.select("x", "size", "no", F.substring("s", cut(F.col("size"), F.col("no")) + 1, cut(F.col("size"), F.col("no") + 1) - cut(F.col("size"), F.col("no"))).alias("piece"))
-    asked = strings.select(F.col("s").alias("y"), "s", F.explode(F.sequence(F.greatest(n - r, F.lit(0)), n + r)).alias("size"))
-    asked = asked.select("y", "s", "size", number)
+    asked = strings.select(F.col("s").alias("y"), "s", n.alias("n"), F.explode(F.sequence(F.greatest(n - r, F.lit(0)), n)).alias("size"))
+    asked = asked.select("y", "s", "n", "size", number)
     lo, hi = cut(F.col("size"), F.col("no")), cut(F.col("size"), F.col("no") + 1)
-    at = F.array_distinct(F.transform(F.sequence(F.greatest(lo - r, F.lit(0)), F.greatest(lo, F.lit(0)) + r), lambda i: F.substring(F.col("s"), i + 1, hi - lo)))
-    asked = asked.select("y", "size", "no", F.explode(at).alias("piece"))
-    pairs = sent.join(asked, ["size", "no", "piece"]).where("x <> y").select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
-    near = pairs.where(fd1(freq_vector(F.col("x"), alphabet), freq_vector(F.col("y"), alphabet)) <= r)
-    return near.withColumn("distance", F.levenshtein("x", "y", r)).where("distance >= 0")
+    far, behind = F.col("n") - F.col("size"), F.lit(r) - F.col("no")
+    least = F.greatest(F.lit(0), lo - F.col("no"), lo + far - behind)
+    most = F.least(F.col("n") - (hi - lo), lo + F.col("no"), lo + far + behind)
+    at = F.when(least <= most, F.array_distinct(F.transform(F.sequence(least, F.greatest(least, most)), lambda i: F.substring(F.col("s"), i + 1, hi - lo))))
+    asked = asked.select("y", "n", "size", "no", F.explode(at).alias("piece"))
+    met = sent.join(asked, ["size", "no", "piece"]).where((F.col("size") < F.col("n")) | (F.col("x") < F.col("y")))
+    near = met.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y"), F.levenshtein("x", "y", r).alias("distance")).where("distance >= 0")
+    return near.distinct()
