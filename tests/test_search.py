@@ -320,3 +320,21 @@ def test_edited_queries_stay_in_reach():
         q = "".join(r.choice("ACGT") for _ in range(n))
         e = edited(q, rate, "ACGT")
         assert myers(q, e)[len(e)] <= int(rate * n) and (e != q) == (int(rate * n) > 0)
+
+
+@pytest.mark.parametrize("coefs", [1, 2])
+def test_wide_bounds_in_strips_equal_expressions(spark, monkeypatch, coefs):
+    """Array bounds, cut into strips of boxes, against the plain expressions; also for pieces without a radius."""
+    from seqwave.operators import range_search as rs
+    from seqwave.sources.adapters import TEXT28
+
+    r = random.Random(4)
+    body = "".join(r.choice("the quick#") for _ in range(900))
+    ix = build_index(chunk(spark.createDataFrame([("a", body), ("b", body[300:460])], "seq_id string, body string"), 96, 200), TEXT28, 5, 3, 16, coefs, 96)
+    for radius in (6, None):
+        q = [Query("x", body[100:260], radius), Query("y", body[500:580], radius)]
+        monkeypatch.setattr(rs, "STRIP", 7)
+        monkeypatch.setattr(rs, "WIDE_FROM", 16)
+        wide = sorted(map(tuple, rs.piece_bounds(ix, q).collect()))
+        monkeypatch.setattr(rs, "WIDE_FROM", 1000)
+        assert wide and wide == sorted(map(tuple, rs.piece_bounds(ix, q).collect()))
