@@ -11,9 +11,9 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from seqwave.operators import cost, knn, sweeps
+from seqwave.operators import cost, in_place, knn, sweeps
 from seqwave.operators.index import BoxIndex, build_index
-from seqwave.operators.range_search import candidate_cells, regions
+from seqwave.operators.range_search import WIDE_FROM, candidate_cells, regions
 from seqwave.plans.methods import cut_queries, index_of, range_sql
 from seqwave.plans.pieces import Query
 from seqwave.plans.registry import query
@@ -32,22 +32,41 @@ def cut_many(spark: SparkSession, d: str, name: str, n: int, least: int, most: i
 
 
 def kept_index(spark: SparkSession, *args) -> BoxIndex:
-    """An index whose boxes and chunks are settled: many searches read them again."""
+    """An index whose boxes and chunks are settled: many searches read them again.
+
+    Corners over a wide alphabet take several times the letters: such boxes are made where the chunks are read, and
+    nothing is settled.
+    """
     ix = index_of(spark, *args)
     n = spark.sparkContext.defaultParallelism  # a small table is one file and would be one task
+    if ix.coefs == 1 and len(ix.alphabet) > WIDE_FROM:
+        chunks = ix.chunks.repartition(4 * n, "seq_id", "chunk_no")
+        return replace(ix, boxes=build_index(chunks, ix.alphabet, ix.min_exp, ix.levels, ix.capacity, ix.coefs, ix.chunk_len).boxes, chunks=chunks, in_place=True)
     chunks = settle(ix.chunks.repartition(n, "seq_id", "chunk_no"))
     return replace(ix, boxes=settle(build_index(chunks, ix.alphabet, ix.min_exp, ix.levels, ix.capacity, ix.coefs, ix.chunk_len).boxes), chunks=chunks)
 
 
+def page_costs(index: BoxIndex, searches: list[list[Query]]) -> list[DataFrame]:
+    """``page_cost`` of several searches with a radius; an index made in place is passed over once for all of them."""
+    if not index.in_place:
+        return [page_cost(index, queries) for queries in searches]
+    spark = index.chunks.sparkSession
+    table = spark.createDataFrame([(no, len(queries)) for no, queries in enumerate(searches)], "spec int, n int")
+    met = settle(table.join(in_place.costs(index, searches), "spec", "left").na.fill(0, ["read", "cells_kept"]).crossJoin(cost.total_pages(index.chunks)))
+    return [_speedup(met.where(F.col("spec") == no), len(queries)) for no, queries in enumerate(searches)]
+
+
 def page_cost(index: BoxIndex, queries: list[Query], coefs: int | None = None, seeds: DataFrame | None = None) -> DataFrame:
     """queries, pages (mean over all queries), total_pages, pruned, speedup, cells_kept: the page model, without verification."""
     cells = settle(candidate_cells(index, queries, coefs=coefs).select("query_id", "seq_id", "cell", "m", "seq_len"))
     every = cells if seeds is None else cells.unionByName(seeds.select("query_id", "seq_id", "cell", "m", "seq_len"))
     read = cost.pages(regions(every, index.capacity, F.lit(0))).agg(F.count("*").alias("read"))
     kept = cells.agg(F.count("*").alias("cells_kept"))
-    out = cost.total_pages(index.chunks).crossJoin(read).crossJoin(kept)
-    n = len(queries)
-    return out.select(
+    return _speedup(cost.total_pages(index.chunks).crossJoin(read).crossJoin(kept), len(queries))
+
+
+def _speedup(met: DataFrame, n: int) -> DataFrame:
+    return met.select(
         F.lit(n).alias("queries"), (F.col("read") / n).alias("pages"), "total_pages", (1 - F.col("read") / n / F.col("total_pages")).alias("pruned"),
         (F.col("total_pages") * n / F.greatest(F.col("read"), F.lit(1))).alias("speedup"), "cells_kept",
     )
