@@ -236,7 +236,9 @@ def w7_phrases(spark, d):
     """
     ix = kept_index(spark, d, "doc_fold28", 6, 1, 64, 1, 16384, 1024)
     texts = [Query(str(r["item_id"]), r["q"]) for r in src.read_table(spark, d, "benchmark").select("item_id", src.fold28(F.col("text")).alias("q")).where("length(q) >= 64").collect()]  # a fixed, small table
-    return stacked([page_cost(ix, [Query.at_rate(x.query_id, x.q, e) for x in texts]).withColumn("error_rate", F.lit(e)) for e in (0.0, 0.01, 0.05)])
+    rates = (0.0, 0.01, 0.05)
+    costs = page_costs(ix, [[Query.at_rate(x.query_id, x.q, e) for x in texts] for e in rates])
+    return stacked([x.withColumn("error_rate", F.lit(e)) for x, e in zip(costs, rates, strict=True)])
 
 
 @query("w7_phrase_hits")

@@ -2,6 +2,7 @@
 
 import random
 from dataclasses import replace
+from pathlib import Path
 
 import pytest
 
@@ -43,3 +44,25 @@ def test_in_place_equals_box_searches(spark, monkeypatch, chunk_len, halo, e, le
         found = range_search.range_search(mine, asked(rate))
         assert sorted(map(tuple, found.collect())) == sorted(map(tuple, range_search.range_search(ix, asked(rate)).collect()))
     assert found.count() > 10
+
+
+def test_wide_index_keeps_no_boxes_on_disk(spark, tmp_path, monkeypatch):
+    from seqwave.functions.alphabet import TEXT28
+    from seqwave.operators.index import build_index
+    from seqwave.operators.range_search import range_search
+    from seqwave.plans import settling, workloads
+
+    chunks, asked = _wide(spark, 4096, 200)
+    monkeypatch.setattr(workloads, "index_of", lambda spark: build_index(chunks, TEXT28, 4, 1, 16, 1, 4096))
+    letters = chunks.agg({"seq_len": "sum"}).first()[0]
+    sc = spark.sparkContext
+    before = sc.getCheckpointDir() or settling.shared_folder(spark)
+    sc.setCheckpointDir(str(tmp_path))
+    try:
+        ix = workloads.kept_index(spark)
+        for x in workloads.page_costs(ix, [asked(0.0), asked(0.04)]):
+            x.collect()
+        range_search(ix, asked(0.04)).collect()
+        assert sum(f.stat().st_size for f in Path(tmp_path).rglob("part-*")) < letters
+    finally:
+        sc.setCheckpointDir(before.removeprefix("file:"))
