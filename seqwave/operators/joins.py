@@ -2,9 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from seqwave.functions.editing import codes
+from seqwave.plans.settling import settle
+
 
 def similar_strings(strings: DataFrame, r: int) -> DataFrame:
     """x, y, distance of all pairs of distinct strings (column ``s``, x < y) within ``r`` edits.
@@ -32,3 +39,107 @@ def similar_strings(strings: DataFrame, r: int) -> DataFrame:
     met = sent.join(asked, ["size", "no", "piece"]).where((F.col("size") < F.col("n")) | (F.col("x") < F.col("y")))
     near = met.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y"), F.levenshtein("x", "y", r).alias("distance")).where("distance >= 0")
     return near.distinct()
+
+
+#: Strings under this length are joined by their whole pieces, longer ones by landmarks of their pieces.
+SHORT = 256
+#: Letters of a landmark.
+GRAM = 32
+_WORD, _BASE, _MIX = (1 << 64) - 1, 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
+MARKS = "id binary, n int, sent array<long>, asked array<long>"
+
+
+class _Grams:
+    """A number for each substring of ``GRAM`` letters: equal ones have equal numbers, wherever they stand."""
+
+    def __init__(self):
+        self.up = self.down = np.ones(1, np.uint64)
+
+    def __call__(self, s: str) -> np.ndarray:
+        n = len(s)
+        if len(self.up) < n:
+            self.up, self.down = (np.cumprod(np.append(np.uint64(1), np.full(2 * n, x, np.uint64)), dtype=np.uint64) for x in (_BASE, pow(_BASE, -1, 1 << 64)))
+        sums = np.zeros(n + 1, np.uint64)
+        np.cumsum((codes(s).astype(np.uint64) + np.uint64(1)) * self.up[:n], out=sums[1:])
+        out = (sums[GRAM:] - sums[:-GRAM]) * self.down[: n - GRAM + 1]
+        out = (out ^ (out >> np.uint64(32))) * np.uint64(_MIX)
+        return out ^ (out >> np.uint64(29))
+
+
+def _marks(grams: np.ndarray, n: int, r: int) -> tuple[list[int], list[int]]:
+    """Keys of the landmarks that a string of ``n`` letters sends, and of those that it asks for."""
+    k = r + 1
+
+    def key(least: int, band: int, no: int) -> int:
+        x = (least ^ (band * k + no) * _BASE) & _WORD
+        return x - (1 << 64) if x >> 63 else x
+
+    band = n // k
+    starts = band - GRAM + 1  # of landmarks in a piece
+    sent = [key(int(grams[no * band : no * band + starts].min()), band, no) for no in range(k)]
+    asked = set()
+    for band in range((n - r) // k, n // k + 1):
+        starts = band - GRAM + 1
+        # how much shorter the other string can be
+        near, far = max(0, n - band * k - r), min(r, n - band * k)
+        for no in range(k):
+            lo = max(0, no * band + max(-no, near - (r - no)))
+            hi = min(n - band, no * band + min(no, far + r - no))
+            if lo > hi:
+                continue
+            each = grams[lo : hi + starts]
+            at = int(each.argmin())
+            if hi - lo <= at < starts:  # in the piece, whichever place it has
+                asked.add(key(int(each[at]), band, no))
+            else:
+                asked |= {key(int(each[i : i + starts].min()), band, no) for i in range(hi - lo + 1)}
+    return sent, sorted(asked)
+
+
+def _marker(r: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        numbers = _Grams()
+        for b in batches:
+            for first in range(0, b.num_rows, 256):
+                part = b.slice(first, 256)
+                sizes, sent, asked = [], [], []
+                for s in part.column("s").to_pylist():
+                    x, y = _marks(numbers(s), len(s), r)
+                    sizes.append(len(s))
+                    sent.append(x)
+                    asked.append(y)
+                kinds = (pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays([part.column("id"), *(pa.array(v, t) for v, t in zip((sizes, sent, asked), kinds, strict=True))], names=["id", "n", "sent", "asked"])
+
+    return run
+
+
+#: Digests up to this number are sent to the texts; more of them are joined by a shuffle.
+DIGESTS_SENT = 200_000
+
+
+def similar_texts(texts: DataFrame, r: int) -> DataFrame:
+    """``similar_strings`` of texts (column ``s``, equal ones count once) of any length; ``r`` is 6 at most.
+
+    A long text is known by its digest and sends one number for each piece: the least of all numbers of ``GRAM`` letters in it, its
+    landmark.  A piece that is left whole has the same landmark in the other text, at one of the places that
+    ``similar_strings`` names; a text asks for the landmarks of all of these places, which are one or two.  Pieces are
+    those of the shortest text in a band of ``r + 1`` lengths; what is left at the end counts as behind them.  Texts
+    move only if their digest is in a proposed pair, and distances decide.
+    """
+    if r > SHORT // (GRAM + 1) - 1:
+        raise ValueError(f"texts are joined within {SHORT // (GRAM + 1) - 1} edits at most")
+    n = F.length("s")
+    short = similar_strings(texts.where(n < SHORT).select("s").distinct(), r)
+    long = texts.where(n >= SHORT - r).select(F.unhex(F.md5("s")).alias("id"), "s")
+    marks = settle(long.mapInArrow(_marker(r), MARKS).dropDuplicates(["id"]))
+    sent = marks.select(F.col("id").alias("x"), F.col("n").alias("size"), F.explode("sent").alias("mark"))
+    asked = marks.where(F.col("n") >= SHORT).select(F.col("id").alias("y"), "n", F.explode("asked").alias("mark"))
+    met = sent.join(asked, "mark").where((F.col("n") - F.col("size")).between(0, r) & ((F.col("size") < F.col("n")) | (F.col("x") < F.col("y"))))
+    pairs = settle(met.select("x", "y").distinct())
+    ids = pairs.select(F.explode(F.array("x", "y")).alias("id")).distinct()
+    few = ids.limit(DIGESTS_SENT + 1).count() <= DIGESTS_SENT
+    held = long.join(F.broadcast(ids) if few else ids, "id", "left_semi").dropDuplicates(["id"])
+    a, b = held.select(F.col("id").alias("x"), F.col("s").alias("a")), held.select(F.col("id").alias("y"), F.col("s").alias("b"))
+    far = pairs.join(a, "x").join(b, "y").select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"), F.levenshtein("a", "b", r).alias("distance"))
+    return short.unionByName(far.where("distance >= 0"))
