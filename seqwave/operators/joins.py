@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -46,7 +47,17 @@ SHORT = 256
 #: Letters of a landmark.
 GRAM = 32
 _WORD, _BASE, _MIX = (1 << 64) - 1, 0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93
-MARKS = "id binary, n int, sent array<long>, asked array<long>"
+MARKS = "id binary, n int, sent array<long>, asked array<long>, sketch array<long>"
+#: Words of 64 bits in a sketch.
+SKETCH = 4
+
+
+def _sketch(s: str) -> list[int]:
+    """Whether each of 64 * ``SKETCH`` groups of neighbouring two letters is odd in number: an edit turns four bits at most."""
+    c = codes(s).astype(np.uint64)
+    group = ((c[:-1] * np.uint64(0x10FFFF) + c[1:]) * np.uint64(_MIX)) >> np.uint64(40)
+    odd = np.bincount((group % np.uint64(64 * SKETCH)).astype(np.int64), minlength=64 * SKETCH) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64).tolist()
 
 
 class _Grams:
@@ -102,14 +113,15 @@ def _marker(r: int):
         for b in batches:
             for first in range(0, b.num_rows, 256):
                 part = b.slice(first, 256)
-                sizes, sent, asked = [], [], []
+                sizes, sent, asked, sketches = [], [], [], []
                 for s in part.column("s").to_pylist():
                     x, y = _marks(numbers(s), len(s), r)
                     sizes.append(len(s))
                     sent.append(x)
                     asked.append(y)
-                kinds = (pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([part.column("id"), *(pa.array(v, t) for v, t in zip((sizes, sent, asked), kinds, strict=True))], names=["id", "n", "sent", "asked"])
+                    sketches.append(_sketch(s))
+                kinds = (pa.int32(), *[pa.list_(pa.int64())] * 3)
+                yield pa.RecordBatch.from_arrays([part.column("id"), *(pa.array(v, t) for v, t in zip((sizes, sent, asked, sketches), kinds, strict=True))], names=["id", "n", "sent", "asked", "sketch"])
 
     return run
 
@@ -124,8 +136,9 @@ def similar_texts(texts: DataFrame, r: int) -> DataFrame:
     A long text is known by its digest and sends one number for each piece: the least of all numbers of ``GRAM`` letters in it, its
     landmark.  A piece that is left whole has the same landmark in the other text, at one of the places that
     ``similar_strings`` names; a text asks for the landmarks of all of these places, which are one or two.  Pieces are
-    those of the shortest text in a band of ``r + 1`` lengths; what is left at the end counts as behind them.  Texts
-    move only if their digest is in a proposed pair, and distances decide.
+    those of the shortest text in a band of ``r + 1`` lengths; what is left at the end counts as behind them.  Pairs whose
+    sketches differ by more bits than ``r`` edits turn are not proposed.  Texts move only if their digest is in a
+    proposed pair, and distances decide.
     """
     if r > SHORT // (GRAM + 1) - 1:
         raise ValueError(f"texts are joined within {SHORT // (GRAM + 1) - 1} edits at most")
@@ -133,9 +146,11 @@ def similar_texts(texts: DataFrame, r: int) -> DataFrame:
     short = similar_strings(texts.where(n < SHORT).select("s").distinct(), r)
     long = texts.where(n >= SHORT - r).select(F.unhex(F.md5("s")).alias("id"), "s")
     marks = settle(long.mapInArrow(_marker(r), MARKS).dropDuplicates(["id"]))
-    sent = marks.select(F.col("id").alias("x"), F.col("n").alias("size"), F.explode("sent").alias("mark"))
-    asked = marks.where(F.col("n") >= SHORT).select(F.col("id").alias("y"), "n", F.explode("asked").alias("mark"))
-    met = sent.join(asked, "mark").where((F.col("n") - F.col("size")).between(0, r) & ((F.col("size") < F.col("n")) | (F.col("x") < F.col("y"))))
+    bits = lambda v: [F.col("sketch")[i].alias(f"{v}{i}") for i in range(SKETCH)]
+    sent = marks.select(F.col("id").alias("x"), F.col("n").alias("size"), *bits("u"), F.explode("sent").alias("mark"))
+    asked = marks.where(F.col("n") >= SHORT).select(F.col("id").alias("y"), "n", *bits("v"), F.explode("asked").alias("mark"))
+    turned = reduce(lambda x, y: x + y, [F.bit_count(F.col(f"u{i}").bitwiseXOR(F.col(f"v{i}"))) for i in range(SKETCH)])
+    met = sent.join(asked, "mark").where((F.col("n") - F.col("size")).between(0, r) & ((F.col("size") < F.col("n")) | (F.col("x") < F.col("y"))) & (turned <= 4 * r))
     pairs = settle(met.select("x", "y").distinct())
     ids = pairs.select(F.explode(F.array("x", "y")).alias("id")).distinct()
     few = ids.limit(DIGESTS_SENT + 1).count() <= DIGESTS_SENT

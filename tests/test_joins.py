@@ -68,6 +68,19 @@ def test_grams_tell_substrings_apart():
         assert len(set(by_text.values())) == len(by_text) and max(by_text.values()) >> 60
 
 
+def test_an_edit_turns_four_bits_of_a_sketch_at_most():
+    from seqwave.operators.joins import SKETCH, _sketch
+
+    r = random.Random(12)
+    turned = lambda a, b: sum(((x ^ y) & (1 << 64) - 1).bit_count() for x, y in zip(_sketch(a), _sketch(b), strict=True))
+    text = "".join(r.choice("abcdefgh #") for _ in range(900))
+    for _ in range(200):
+        x, at = list(text), r.choice([0, len(text) - 1, r.randrange(len(text))])
+        x[at : at + 1] = r.choice(["", r.choice("abc "), r.choice("abc ") + x[at]])
+        assert turned(text, "".join(x)) <= 4
+    assert len(_sketch(text)) == SKETCH and turned(text, text[::-1]) > 24
+
+
 def test_near_copies_differ_behind_their_openings(spark, tmp_path):
     """Whole documents are compared: those that open alike and go on apart are no near copies."""
     import __spark_entry__
